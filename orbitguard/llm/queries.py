@@ -7,8 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orbitguard.llm import fingerprints, line_dedup, media, mixing, token_counts
-from orbitguard.llm.common import small_batches, table, whole
+from orbitguard.llm import fingerprints, line_dedup, media, mixing, packing, token_counts, token_ids, tokens, toxicity
+from orbitguard.llm.common import held_out, shared_folder, table, whole
 
 
 def _vocabulary(name: str) -> str:
@@ -21,6 +21,16 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(table(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op2_pack_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(table(spark, sf_dir), _vocabulary("word_bpe_49k.json"))
+
+
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir).select("doc_id", "text", "lang")
+    scored = toxicity.score_documents(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "score", "predicted", "threshold", "rejected")
+
+
 def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.fingerprint_documents(table(spark, sf_dir))
 
@@ -30,6 +40,14 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(docs, _vocabulary("piece_bpe_32k.model")).drop("text")
 
 
+def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every sequence of at most 1024 ids, as read back from the written shards."""
+    sequences = tokens.token_pieces(table(spark, sf_dir), _vocabulary("word_bpe_49k.json"), limit=1024, with_ids=True)
+    path = shared_folder(spark, "shards")
+    token_ids.materialise(sequences, path, width=1024, id_bytes=2)
+    return token_ids.read_slots(spark, path, width=1024, id_bytes=2).drop("ids")
+
+
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir).select("doc_id", "text")
     return line_dedup.dedup_lines(docs).select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
@@ -43,7 +61,7 @@ def op9_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op4_fingerprints, op5_token_counts, op8_line_dedup, op9_media_columns)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_pack_documents, op3_toxicity, op4_fingerprints, op5_token_counts, op6_training_order, op8_line_dedup, op9_media_columns)}
 
 
 def oracle_sql() -> dict[str, str]:
