@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orbitguard.llm import fingerprints, line_dedup, media, mixing, packing, token_counts, token_ids, tokens, toxicity
+from orbitguard.llm import fingerprints, line_dedup, media, mixing, near_dedup, packing, token_counts, token_ids, tokens, toxicity
 from orbitguard.llm.common import held_out, shared_folder, table, whole
 
 
@@ -48,6 +48,10 @@ def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_ids.read_slots(spark, path, width=1024, id_bytes=2).drop("ids")
 
 
+def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(table(spark, sf_dir).select("doc_id", "text"))
+
+
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir).select("doc_id", "text")
     return line_dedup.dedup_lines(docs).select("doc_id", "n_lines", "n_dropped", F.sha2("kept_text", 256).alias("kept_sha256"))
@@ -61,7 +65,7 @@ def op9_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_pack_documents, op3_toxicity, op4_fingerprints, op5_token_counts, op6_training_order, op8_line_dedup, op9_media_columns)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_pack_documents, op3_toxicity, op4_fingerprints, op5_token_counts, op6_training_order, op7_near_dedup, op8_line_dedup, op9_media_columns)}
 
 
 def oracle_sql() -> dict[str, str]:
