@@ -20,9 +20,11 @@ from pyspark.sql import functions as F
 
 from orbitguard.llm.common import small_batches, whole
 
-REMEMBERED = 200_000
+#: Chunks and bare words that a Python worker remembers; further ones are put together again in each batch.
+REMEMBERED, REMEMBERED_WORDS = 300_000, 500_000
 #: Python's split() takes these for white space, the tokenizer does not.
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
+_TAILS = frozenset(".,;:!?")
 
 
 @lru_cache(maxsize=4)
@@ -34,18 +36,59 @@ def tokenizer(path: str):
 
 
 class ChunkEncoder:
-    """Texts to little-endian unsigned 32-bit ids."""
+    """Texts to little-endian unsigned 32-bit ids.
 
-    def __init__(self, path: str, remembered: int = REMEMBERED):
-        self.tok, self.remembered, self.known = tokenizer(path), remembered, {}
+    A new chunk of letters, with or without one mark behind them, is put together from its word in lower case and the mark,
+    which the tokenizer parts as well. New words are encoded in one call and told apart by the tokens that end a word.
+    """
+
+    def __init__(self, path: str, remembered: int = REMEMBERED, remembered_words: int = REMEMBERED_WORDS):
+        self.tok, self.remembered, self.remembered_words = tokenizer(path), remembered, remembered_words
+        self.known: dict[str, bytes] = {}
+        self.words: dict[str, bytes] = {}
+        vocab = self.tok.get_vocab()
+        self.ends = np.zeros(max(vocab.values()) + 1, bool)
+        self.ends[[i for t, i in vocab.items() if t.endswith("</w>")]] = True
+        self.marks = dict(zip(_TAILS, self._ids(list(_TAILS))))
 
     def _ids(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch(texts, add_special_tokens=False)]
+        return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _words(self, new: list[str]) -> list[bytes]:
+        ids = np.array(self.tok.encode_batch_fast([" ".join(new)], add_special_tokens=False)[0].ids, "<u4")
+        cut = 4 * (np.flatnonzero(self.ends[ids]) + 1)
+        if len(cut) != len(new):  # some word is parted
+            return self._ids(new)
+        raw = ids.tobytes()
+        return [raw[i:j] for i, j in zip([0, *cut[:-1].tolist()], cut.tolist())]
+
+    def _learn(self, new: list[str]) -> None:
+        plain: list[tuple[str, str, str]] = []
+        odd = []
+        for c in new:
+            if c.isalpha():
+                plain.append((c, c.lower(), ""))
+            elif c[-1] in _TAILS and c[:-1].isalpha():
+                plain.append((c, c[:-1].lower(), c[-1]))
+            else:
+                odd.append(c)
+                continue
+            if "Σ" in c:  # its lower case depends on where it stands
+                odd.append(plain.pop()[0])
+        self.known.update(zip(odd, self._ids(odd)))
+        words = list({w for _, w, _ in plain}.difference(self.words))
+        if words:
+            self.words.update(zip(words, self._words(words)))
+        own, marks = self.words, self.marks
+        self.known.update((c, own[w] + marks[m] if m else own[w]) for c, w, m in plain)
+        if len(own) > self.remembered_words:
+            for w in words:
+                del own[w]
 
     def __call__(self, texts: list[str]) -> list[bytes]:
         cut = [None if _ODD_SPACE.search(t) else t.split() for t in texts]
         new = list(set(chain.from_iterable(c for c in cut if c)).difference(self.known))
-        self.known.update(zip(new, self._ids(new)))
+        self._learn(new)
         get = self.known.__getitem__
         out = [self._ids([t])[0] if c is None else b"".join(map(get, c)) for t, c in zip(texts, cut)]
         if len(self.known) > self.remembered:
