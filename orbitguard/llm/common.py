@@ -7,7 +7,7 @@ import zlib
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orbitguard.plans.iterate import broadcast_if_small, checkpointed, partitions_for, shared_folder  # noqa: F401
+from orbitguard.plans.iterate import broadcast_if_small, checkpointed, partitions_for, shared_folder, tabled  # noqa: F401
 
 #: The ASCII white space that the text contracts name: \x20 and \x09-\x0D.
 ASCII_SPACE = " \t\n\x0b\x0c\r"

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orbitguard.llm import fingerprints, line_dedup, media, mixing, near_dedup, packing, token_counts, token_ids, tokens, toxicity
+from orbitguard.llm import fingerprints, line_dedup, media, mixing, near_dedup, packing, suffix_dedup, token_counts, token_ids, tokens, toxicity
 from orbitguard.llm.common import held_out, shared_folder, table, whole
 
 
@@ -64,8 +64,13 @@ def op9_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read.select("doc_id", F.octet_length(whole()).cast("long").alias("n_bytes"), *info, F.octet_length("media").cast("long").alias("media_bytes"), F.sha2("media", 256).alias("media_sha256"), F.col("media_info")["feature"].alias("feature"))
 
 
+def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = suffix_dedup.remove_repeats(table(spark, sf_dir).select("doc_id", "text"))
+    return found.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_pack_documents, op3_toxicity, op4_fingerprints, op5_token_counts, op6_training_order, op7_near_dedup, op8_line_dedup, op9_media_columns)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_pack_documents, op3_toxicity, op4_fingerprints, op5_token_counts, op6_training_order, op7_near_dedup, op8_line_dedup, op9_media_columns, op10_suffix_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
