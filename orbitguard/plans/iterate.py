@@ -43,3 +43,10 @@ def partitions_for(df: DataFrame, mb: int = 16) -> int:
 def broadcast_if_small(df: DataFrame, most_rows: int, rows: int | None = None) -> DataFrame:
     """A broadcast hint behind a count; beyond the bound the join shuffles. df should be checkpointed."""
     return F.broadcast(df) if (df.count() if rows is None else rows) <= most_rows else df
+
+
+def tabled(df: DataFrame, name: str) -> DataFrame:
+    """The table written to the shared folder as Parquet and read again: a smaller lineage cut than a checkpoint."""
+    path = shared_folder(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
