@@ -42,7 +42,7 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every sequence of at most 1024 ids, as read back from the written shards."""
-    sequences = tokens.token_pieces(table(spark, sf_dir), _vocabulary("word_bpe_49k.json"), limit=1024, with_ids=True)
+    sequences = tokens.token_pieces(table(spark, sf_dir), _vocabulary("word_bpe_49k.json"), limit=1024, with_ids=True, id_bytes=2)
     path = shared_folder(spark, "shards")
     token_ids.materialise(sequences, path, width=1024, id_bytes=2)
     return token_ids.read_slots(spark, path, width=1024, id_bytes=2).drop("ids")

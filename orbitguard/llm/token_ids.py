@@ -70,7 +70,7 @@ def numbered(rows: DataFrame) -> tuple[DataFrame, int]:
 
 
 def materialise(sequences: DataFrame, path: str, width: int, per_shard: int = 256, key: int = 20240229, pad_id: int = 0, id_bytes: int = 4) -> int:
-    """Writes sequences (doc_id, piece, length, ids as unsigned 32-bit) as Parquet rows of one shard each; returns their number.
+    """Writes sequences (doc_id, piece, length, ids of id_bytes bytes each) as Parquet rows of one shard each; returns their number.
 
     Columns: shard, first_slot, n, data (n rows of width ids of id_bytes bytes each, padded with pad_id), doc_ids, pieces, lengths. An
     empty table writes no shard. A retried task writes the same shards, since slots depend on the written input alone.
@@ -81,15 +81,7 @@ def materialise(sequences: DataFrame, path: str, width: int, per_shard: int = 25
     parts = max(1, min(shards, shuffle_partitions(spark)))
     kind = {2: "<u2", 4: "<u4"}[id_bytes]
     placed = rows.withColumn("slot", slot_of(F.col("index"), total, key)).withColumn("shard", F.expr(f"slot div {per_shard}"))
-    narrow = F.col("ids")
-    if id_bytes == 2:
-
-        @F.pandas_udf("binary")
-        def halved(ids: pd.Series) -> pd.Series:
-            return pd.Series([np.frombuffer(b, "<u4").astype("<u2").tobytes() for b in ids], dtype=object)
-
-        narrow = halved("ids")
-    placed = placed.select("slot", "shard", "doc_id", "piece", "length", narrow.alias("ids"))
+    placed = placed.select("slot", "shard", "doc_id", "piece", "length", "ids")
     dealt = placed.repartitionById(parts, (F.col("shard") * parts / F.lit(max(1, shards))).cast("int")).sortWithinPartitions("slot")
     stride = width * id_bytes
     filler = np.array([pad_id], kind).tobytes()

@@ -36,13 +36,14 @@ def tokenizer(path: str):
 
 
 class ChunkEncoder:
-    """Texts to little-endian unsigned 32-bit ids.
+    """Texts to little-endian unsigned ids, of 32 bits or as kind says.
 
     A new chunk of letters, with or without one mark behind them, is put together from its word in lower case and the mark,
     which the tokenizer parts as well. New words are encoded in one call and told apart by the tokens that end a word.
     """
 
-    def __init__(self, path: str, remembered: int = REMEMBERED, remembered_words: int = REMEMBERED_WORDS):
+    def __init__(self, path: str, kind: str = "<u4", remembered: int = REMEMBERED, remembered_words: int = REMEMBERED_WORDS):
+        self.kind = kind
         self.tok, self.remembered, self.remembered_words = tokenizer(path), remembered, remembered_words
         self.known: dict[str, bytes] = {}
         self.words: dict[str, bytes] = {}
@@ -52,11 +53,11 @@ class ChunkEncoder:
         self.marks = dict(zip(_TAILS, self._ids(list(_TAILS))))
 
     def _ids(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+        return [np.array(e.ids, self.kind).tobytes() for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _words(self, new: list[str]) -> list[bytes]:
-        ids = np.array(self.tok.encode_batch_fast([" ".join(new)], add_special_tokens=False)[0].ids, "<u4")
-        cut = 4 * (np.flatnonzero(self.ends[ids]) + 1)
+        ids = np.array(self.tok.encode_batch_fast([" ".join(new)], add_special_tokens=False)[0].ids, self.kind)
+        cut = ids.itemsize * (np.flatnonzero(self.ends[ids]) + 1)
         if len(cut) != len(new):  # some word is parted
             return self._ids(new)
         raw = ids.tobytes()
@@ -97,39 +98,48 @@ class ChunkEncoder:
         return out
 
 
-_ENCODERS: dict[str, ChunkEncoder] = {}
+_ENCODERS: dict[tuple[str, str], ChunkEncoder] = {}
 
 
-def token_pieces(docs: DataFrame, path: str, limit: int = 4096, end_id: int = 1, id_col: str = "doc_id", text: str = "text", with_ids: bool = False) -> DataFrame:
-    """One row a piece: id, piece (from 0), start, length, ids_crc32 and, if asked for, ids (unsigned 32-bit, little-endian).
+def _encoder(path: str, kind: str) -> ChunkEncoder:
+    if (path, kind) not in _ENCODERS:
+        _ENCODERS[path, kind] = ChunkEncoder(path, kind)
+    return _ENCODERS[path, kind]
+
+
+def token_pieces(docs: DataFrame, path: str, limit: int = 4096, end_id: int = 1, id_col: str = "doc_id", text: str = "text", with_ids: bool = False, id_bytes: int = 4) -> DataFrame:
+    """One row a piece: id, piece (from 0), start, length, ids_crc32 (of 32-bit ids) and, if asked for, ids (little-endian, of id_bytes
+    bytes each: 2 if the vocabulary has at most 65536 entries, else 4).
 
     A document's ids are its tokens and then end_id; only documents of more than limit ids are cut. Null and empty texts
     are one piece of the end id; repeated rows give their pieces each; an empty table gives no rows. Scan only.
     """
     small_batches(docs.sparkSession)
-    end = np.array([end_id], "<u4").tobytes()
-    kind = docs.schema[id_col].dataType.simpleString()
+    kind = {2: "<u2", 4: "<u4"}[id_bytes]
+    if id_bytes == 2 and tokenizer(path).get_vocab_size() > 1 << 16:
+        raise ValueError("this vocabulary needs 4 bytes an id")
+    end = np.array([end_id], kind).tobytes()
+    id_type = docs.schema[id_col].dataType.simpleString()
 
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = _ENCODERS.setdefault(path, None) or _ENCODERS.update({path: ChunkEncoder(path)}) or _ENCODERS[path]
+        encode = _encoder(path, kind)
         for batch in batches:
-            ids = encode(batch.column(1).to_pylist())
             row, piece, start, length, crcs, raw = [], [], [], [], [], []
-            for i, own in enumerate(ids):
+            for i, own in enumerate(encode(batch.column(1).to_pylist())):
                 own += end
-                n = len(own) // 4
+                n = len(own) // id_bytes
                 for p, at in enumerate(range(0, n, limit)):
-                    part = own[4 * at : 4 * min(n, at + limit)]
+                    part = own[id_bytes * at : id_bytes * min(n, at + limit)]
                     row.append(i)
                     piece.append(p)
                     start.append(at)
-                    length.append(len(part) // 4)
-                    crcs.append(zlib.crc32(part))
+                    length.append(len(part) // id_bytes)
+                    crcs.append(zlib.crc32(part if id_bytes == 4 else np.frombuffer(part, kind).astype("<u4")))
                     if with_ids:
                         raw.append(part)
             cols = [batch.column(0).take(pa.array(row, pa.int64())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crcs, pa.int64())]
             names = [id_col, "piece", "start", "length", "ids_crc32"]
             yield pa.RecordBatch.from_arrays(cols + ([pa.array(raw, pa.binary())] if with_ids else []), names + ["ids"] * with_ids)
 
-    schema = f"`{id_col}` {kind}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
+    schema = f"`{id_col}` {id_type}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
     return docs.select(F.col(id_col), whole(text)).mapInArrow(pieces, schema)
