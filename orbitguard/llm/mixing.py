@@ -56,18 +56,18 @@ def source_targets(sizes: DataFrame, cycle: tuple[int, ...] = (1, 2, 3), share:
     return t.withColumn("target", F.least("cap", F.coalesce(level, F.col("at_cap")) * F.col("weight"))).select("source", F.col("rank").alias("source_no"), "source_size", "n_rows", "target")
 
 
-def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: str = "text", quality: Column | None = None, seed: str = "mix", **targets) -> DataFrame:
-    """For each row its size, its source's size and target, and the words taken (a multiple of its size).
+def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: str = "text", quality: Column | None = None, seed: str = "mix", keep: tuple[str, ...] = (), **targets) -> DataFrame:
+    """For each row its size, its source's size and target, how many copies the mix takes and their words (taken).
 
     The document that crosses the budget is taken if the sum then comes nearer to it. Null texts have size 0 and take
     nothing; null is a source of its own, the last; rows that repeat an id draw the same key and are ordered by size;
-    an empty table gives no rows. quality may use the columns of docs and size.
+    an empty table gives no rows. Other columns of docs that keep names stay. quality may use the columns of docs and size.
     """
-    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), words(F.col(text)).alias("size"), *([quality.alias("quality")] if quality is not None else []))
+    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), words(F.col(text)).alias("size"), *keep, *([quality.alias("quality")] if quality is not None else []))
     if quality is None:
         sized = sized.withColumn("quality", quality_weight(F.col("size")))
     key = -F.log(uniform(seed, F.coalesce(F.col("doc_id").cast("string"), F.lit("")))) / F.col("quality")
-    sized = checkpointed(sized.select("doc_id", "source", "size", key.alias("key")))
+    sized = checkpointed(sized.select("doc_id", "source", "size", *keep, key.alias("key")))
     found = checkpointed(source_targets(sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n_rows")), **targets))
     found = found.withColumnRenamed("source", "its_source")
     few = found if found.count() > BROADCAST_SOURCES else F.broadcast(found)
@@ -84,5 +84,15 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source",
     epochs = F.coalesce(F.floor(F.try_divide("target", "source_size")), F.lit(0))
     rest = F.col("target") - epochs * F.col("source_size")
     more = F.when(2 * rest >= 2 * upto - F.col("size"), 1).otherwise(0)
-    # a sum of sizes that is reached in full is never left short by rounding
-    return d.select(F.col("doc_id").alias(id_col), "source", "size", "source_size", "target", (F.col("size") * F.least(epochs + more, F.lit(3))).cast("long").alias("taken"))
+    d = d.withColumn("copies", F.least(epochs + more, F.lit(3)).cast("int"))
+    return d.select(F.col("doc_id").alias(id_col), "source", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"), "copies", *keep)
+
+
+def mixed_documents(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: str = "text", **mix) -> DataFrame:
+    """The rows of docs as often as the mix takes them, with the columns of docs. Equal rows are told apart by nothing:
+    together they occur as often as the mix takes all of them."""
+    keyed = docs.withColumn("_v", F.xxhash64(F.coalesce(F.col(text), F.lit("")), F.coalesce(F.col(source), F.lit("\0"))))
+    taken = mix_sources(keyed, id_col, source, text, keep=("_v",), **mix).filter("copies > 0").groupBy(F.col(id_col).alias("_id"), F.col("_v").alias("_w")).agg(F.sum("copies").alias("_copies"))
+    met = keyed.join(taken, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_v") == F.col("_w")))
+    one = met.withColumn("_row", F.row_number().over(Window.partitionBy("_id", "_w").orderBy(F.lit(1)))).filter("_row = 1")
+    return one.withColumn("_again", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)

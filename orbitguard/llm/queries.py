@@ -11,7 +11,7 @@ from orbitguard.llm import fingerprints, line_dedup, media, mixing, near_dedup,
 from orbitguard.llm.common import held_out, shared_folder, table, whole
 
 
-def _vocabulary(name: str) -> str:
+def vocabulary(name: str) -> str:
     from orbitguard import _tokenizer_assets
 
     return str(_tokenizer_assets.path(name))
@@ -22,7 +22,7 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_pack_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack_documents(table(spark, sf_dir), _vocabulary("word_bpe_49k.json"))
+    return packing.pack_documents(table(spark, sf_dir), vocabulary("word_bpe_49k.json"))
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -37,12 +37,12 @@ def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir).select("doc_id", "text")
-    return token_counts.count_tokens(docs, _vocabulary("piece_bpe_32k.model")).drop("text")
+    return token_counts.count_tokens(docs, vocabulary("piece_bpe_32k.model")).drop("text")
 
 
 def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every sequence of at most 1024 ids, as read back from the written shards."""
-    sequences = tokens.token_pieces(table(spark, sf_dir), _vocabulary("word_bpe_49k.json"), limit=1024, with_ids=True, id_bytes=2)
+    sequences = tokens.token_pieces(table(spark, sf_dir), vocabulary("word_bpe_49k.json"), limit=1024, with_ids=True, id_bytes=2)
     path = shared_folder(spark, "shards")
     token_ids.materialise(sequences, path, width=1024, id_bytes=2)
     return token_ids.read_slots(spark, path, width=1024, id_bytes=2).drop("ids")
