@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orbitguard.llm.common import ASCII_SPACE, LOWER, UPPER, shuffle_partitions, whole
+from orbitguard.llm.common import ASCII_SPACE, LOWER, UPPER, shuffle_partitions, tabled, whole
 
 
 def line_key(line: Column) -> Column:
@@ -51,8 +51,10 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lea
     none; an empty table stays empty.
     """
     plain = docs.select(F.col(id_col).alias("id"), whole(text).alias("text")).filter(F.col("id").isNotNull())
-    lines = hashed_lines(plain, least_chars)
-    marks = dropped_bitmaps(lines, repeated_lines(lines, least_docs)).withColumnRenamed("id", "_id").withColumnRenamed("v", "_v")
+    # both are read again below; as tables of known size they let Spark broadcast a short list or split a hot hash
+    lines = tabled(hashed_lines(plain, least_chars), "lines")
+    repeated = tabled(repeated_lines(lines, least_docs), "repeated")
+    marks = dropped_bitmaps(lines, repeated).withColumnRenamed("id", "_id").withColumnRenamed("v", "_v")
     own = [c for c in docs.columns if c not in ("n_lines", "n_dropped", "dropped", "kept_text")]
     d = docs.select(*own, F.xxhash64(whole(text)).alias("_text_v"))
     d = d.join(marks, (F.col(id_col) == F.col("_id")) & (F.col("_text_v") == F.col("_v")), "left").drop("_id", "_v", "_text_v")
