@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from orbitguard.llm.common import small_batches, whole
 
 #: Chunks and bare words that a Python worker remembers; further ones are put together again in each batch.
-REMEMBERED, REMEMBERED_WORDS = 300_000, 500_000
+REMEMBERED, REMEMBERED_WORDS = 600_000, 700_000
 #: Python's split() takes these for white space, the tokenizer does not.
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
 _TAILS = frozenset(".,;:!?")
@@ -64,24 +64,19 @@ class ChunkEncoder:
         return [raw[i:j] for i, j in zip([0, *cut[:-1].tolist()], cut.tolist())]
 
     def _learn(self, new: list[str]) -> None:
-        plain: list[tuple[str, str, str]] = []
-        odd = []
-        for c in new:
-            if c.isalpha():
-                plain.append((c, c.lower(), ""))
-            elif c[-1] in _TAILS and c[:-1].isalpha():
-                plain.append((c, c[:-1].lower(), c[-1]))
-            else:
-                odd.append(c)
-                continue
-            if "Σ" in c:  # its lower case depends on where it stands
-                odd.append(plain.pop()[0])
+        bare = [c for c in new if c.isalpha() and "Σ" not in c]  # whose lower case depends on where it stands
+        rest = set(new).difference(bare)
+        marked = [c for c in rest if c[-1] in _TAILS and c[:-1].isalpha() and "Σ" not in c]
+        odd = list(rest.difference(marked))
         self.known.update(zip(odd, self._ids(odd)))
-        words = list({w for _, w, _ in plain}.difference(self.words))
+        lower = [c.lower() for c in bare]
+        cut = [c[:-1].lower() for c in marked]
+        words = list({*lower, *cut}.difference(self.words))
         if words:
             self.words.update(zip(words, self._words(words)))
         own, marks = self.words, self.marks
-        self.known.update((c, own[w] + marks[m] if m else own[w]) for c, w, m in plain)
+        self.known.update(zip(bare, map(own.__getitem__, lower)))
+        self.known.update(zip(marked, [own[w] + marks[c[-1]] for c, w in zip(marked, cut)]))
         if len(own) > self.remembered_words:
             for w in words:
                 del own[w]
