@@ -32,3 +32,62 @@ def contracted_components(edges: DataFrame) -> DataFrame:
     if found is None:
         return left.select(F.col("src").alias("id"), F.col("dst").alias("comp"))
     return checkpointed(found)
+
+
+def connected_components(g) -> DataFrame:
+    """id, comp for all vertices; an isolated vertex is its own component."""
+    found = contracted_components(g.edges)
+    return g.vertices.join(found, "id", "left").select("id", F.coalesce("comp", "id").alias("comp"))
+
+
+def component_sizes(g) -> DataFrame:
+    return connected_components(g).groupBy("comp").agg(F.count("*").alias("size"))
+
+
+def largest_component(g):
+    """The subgraph of the largest component; of equal ones, that of the least id."""
+    from orbitguard.sources.graph import Graph
+
+    comp = checkpointed(connected_components(g))
+    top = comp.groupBy("comp").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "comp").limit(1)
+    ids = comp.join(F.broadcast(top), "comp").select("id")
+    return Graph(ids, g.edges.join(ids.withColumnRenamed("id", "src"), "src", "left_semi"))
+
+
+def induced(g, ids: DataFrame):
+    """The subgraph of some vertices: two semi-joins."""
+    from orbitguard.sources.graph import Graph
+
+    e = g.edges.join(ids.select(F.col("id").alias("src")), "src", "left_semi").join(ids.select(F.col("id").alias("dst")), "dst", "left_semi")
+    return Graph(g.vertices.join(ids.select("id"), "id", "left_semi"), e.select("src", "dst"))
+
+
+def bfs(arcs: DataFrame, sources: DataFrame, max_depth: int | None = None) -> DataFrame:
+    """Hop distances from sources, whose columns beside id are keys that run apart: keys, id, depth.
+
+    One frontier join and one anti-join a level; arcs may have the same keys (then they are joined on as well).
+    """
+    keys = [c for c in sources.columns if c != "id"]
+    shared = [c for c in keys if c in arcs.columns]
+    seen = front = checkpointed(sources.withColumn("depth", F.lit(0)))
+    depth = 0
+    while max_depth is None or depth < max_depth:
+        depth += 1
+        step = front.withColumnRenamed("id", "src").drop("depth").join(arcs, ["src", *shared]).select(*keys, F.col("dst").alias("id")).distinct()
+        front = checkpointed(step.join(seen, [*keys, "id"], "left_anti").withColumn("depth", F.lit(depth)).select(*sources.columns, "depth"))
+        if front.isEmpty():
+            break
+        seen = checkpointed(seen.unionByName(front)) if depth % 4 == 0 else seen.unionByName(front)
+    return seen
+
+
+def k_hop(g, v: int, k: int) -> DataFrame:
+    """Vertices within k hops of v, with their distance."""
+    return bfs(g.arcs, g.vertices.filter(F.col("id") == v), k)
+
+
+def complement_degree(g) -> DataFrame:
+    """Degrees in the complement graph, without building it."""
+    n = g.vertices.count()
+    d = g.arcs.groupBy(F.col("src").alias("id")).agg(F.count("*").alias("degree"))
+    return g.vertices.join(d, "id", "left").select("id", (F.lit(n - 1) - F.coalesce("degree", F.lit(0))).alias("degree"))
