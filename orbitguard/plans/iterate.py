@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -50,3 +50,14 @@ def tabled(df: DataFrame, name: str) -> DataFrame:
     path = shared_folder(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def dense_rank_by(df: DataFrame, order: list[str], name: str) -> DataFrame:
+    """Rows numbered 0 .. n-1 in a total order: a range sort, then each partition's rows behind those of the ones before."""
+    rows = checkpointed(df.orderBy(*order)).withColumn("_at", F.monotonically_increasing_id())
+    part = F.shiftrightunsigned("_at", 33)
+    sizes = checkpointed(rows.groupBy(part.alias("_part")).agg(F.count("*").alias("_n")))
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    sizes = sizes.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    rows = rows.withColumn("_part", part).join(broadcast_if_small(sizes, 1_000_000), "_part")
+    return rows.withColumn(name, (F.col("_before") + F.col("_at").bitwiseAND((1 << 33) - 1)).cast("long")).drop("_part", "_before", "_at")
