@@ -45,7 +45,7 @@ def op6_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     sequences = tokens.token_pieces(table(spark, sf_dir), vocabulary("word_bpe_49k.json"), limit=1024, with_ids=True, id_bytes=2)
     path = shared_folder(spark, "shards")
     token_ids.materialise(sequences, path, width=1024, id_bytes=2)
-    return token_ids.read_slots(spark, path, width=1024, id_bytes=2).drop("ids")
+    return token_ids.read_slots(spark, path, width=1024, id_bytes=2, with_ids=False)
 
 
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

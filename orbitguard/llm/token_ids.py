@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from orbitguard.llm.common import checkpointed, shuffle_partitions
+from orbitguard.llm.common import checkpointed, shuffle_partitions, tabled
 
 ROUNDS = 6
 #: Partitions up to which their offsets are broadcast; beyond it the join shuffles.
@@ -56,9 +56,10 @@ def slot_of(index: Column, n: int, key: int) -> Column:
 def numbered(rows: DataFrame) -> tuple[DataFrame, int]:
     """rows, written to the shared folder, with a dense column index, and how many there are.
 
-    A row's number is its place in its written partition plus the rows of the partitions before: no shuffle of the rows.
+    A row's number is its place in the partition that wrote it plus the rows of the partitions before: no shuffle of the rows.
+    The place is written with the row, so it does not depend on how the table is read.
     """
-    rows = checkpointed(rows).withColumn("_at", F.monotonically_increasing_id())
+    rows = tabled(rows.withColumn("_at", F.monotonically_increasing_id()), "sequences", compression="zstd")
     part = F.shiftrightunsigned("_at", 33)
     sizes = checkpointed(rows.groupBy(part.alias("_part")).agg(F.count("*").alias("_n")))
     total = sizes.agg(F.sum("_n")).first()[0] or 0
@@ -83,36 +84,45 @@ def materialise(sequences: DataFrame, path: str, width: int, per_shard: int = 25
     placed = rows.withColumn("slot", slot_of(F.col("index"), total, key)).withColumn("shard", F.expr(f"slot div {per_shard}"))
     placed = placed.select("slot", "shard", "doc_id", "piece", "length", "ids")
     dealt = placed.repartitionById(parts, (F.col("shard") * parts / F.lit(max(1, shards))).cast("int")).sortWithinPartitions("slot")
-    stride = width * id_bytes
-    filler = np.array([pad_id], kind).tobytes()
 
-    def block(shard: int, own: list[tuple]) -> pa.RecordBatch:
-        data = b"".join(ids + filler * ((stride - len(ids)) // id_bytes) for *_, ids in own)
-        if len(data) != stride * len(own) or [r[0] for r in own] != list(range(own[0][0], own[0][0] + len(own))):
-            raise ValueError("slots are not dense or a sequence is too long")
-        cols = [[shard], [own[0][0]], [len(own)], [data], [[r[2] for r in own]], [[r[3] for r in own]], [[r[4] for r in own]]]
-        types = [pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.int64())]
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], names=["shard", "first_slot", "n", "data", "doc_ids", "pieces", "lengths"])
+    def blocks(slot, shard, doc, piece, length, rows) -> pa.RecordBatch:
+        """Whole shards, in order of slot."""
+        first = np.flatnonzero(np.diff(shard, prepend=-1))
+        last = np.append(first[1:], len(slot))
+        if len(slot) and (np.diff(slot) != 1).any() and not (np.diff(slot)[np.diff(shard) == 0] == 1).all():
+            raise ValueError("slots are not dense")
+        spans = list(zip(first.tolist(), last.tolist()))
+        cols = [pa.array(shard[first]), pa.array(slot[first]), pa.array(last - first), pa.array([rows[a:b].tobytes() for a, b in spans], pa.binary())]
+        cols += [pa.array([x[a:b] for a, b in spans], t) for x, t in ((doc, pa.list_(pa.int64())), (piece, pa.list_(pa.int32())), (length, pa.list_(pa.int64())))]
+        return pa.RecordBatch.from_arrays(cols, names=["shard", "first_slot", "n", "data", "doc_ids", "pieces", "lengths"])
 
     def shard_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own: list[tuple] = []
+        held: list[tuple] = []
         for batch in batches:
-            for row in zip(*(c.to_pylist() for c in batch.columns)):
-                if own and row[1] != own[0][1]:
-                    yield block(own[0][1], own)
-                    own = []
-                own.append(row)
-        if own:
-            yield block(own[0][1], own)
+            if not batch.num_rows:
+                continue
+            slot, shard, doc, piece, length = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(5))
+            if length.max() > width:
+                raise ValueError("a sequence is longer than a row")
+            rows = np.full((len(slot), width), pad_id, kind)
+            rows[np.arange(width) < length[:, None]] = np.frombuffer(b"".join(batch.column(5).to_pylist()), kind)
+            held.append((slot, shard, doc, piece, length, rows))
+            if shard[-1] != held[0][1][0]:
+                cols = [np.concatenate(c) for c in zip(*held)]
+                stop = int(np.searchsorted(cols[1], cols[1][-1]))  # the last shard may go on
+                yield blocks(*(c[:stop] for c in cols))
+                held = [tuple(c[stop:] for c in cols)]
+        if held:
+            yield blocks(*(np.concatenate(c) for c in zip(*held)))
 
     schema = "shard long, first_slot long, n long, data binary, doc_ids array<long>, pieces array<int>, lengths array<long>"
-    dealt.mapInArrow(shard_rows, schema).write.mode("overwrite").parquet(path)
+    dealt.mapInArrow(shard_rows, schema).write.mode("overwrite").options(compression="zstd", **{"parquet.block.size": 16 << 20}).parquet(path)
     return total
 
 
-def read_slots(spark: SparkSession, path: str, width: int, id_bytes: int = 4, first: int = 0, count: int | None = None) -> DataFrame:
+def read_slots(spark: SparkSession, path: str, width: int, id_bytes: int = 4, first: int = 0, count: int | None = None, with_ids: bool = True) -> DataFrame:
     """The sequences of slots first .. first + count - 1 (or all), cut from the shards: slot, shard, byte_offset, doc_id, piece, length,
-    ids (as stored, without padding) and ids_crc32 (of the ids as unsigned 32-bit). Whole shards outside the range are not read."""
+    ids_crc32 (of the ids as unsigned 32-bit) and ids (as stored, without padding). Whole shards outside the range are not read."""
     shards = spark.read.parquet(path)
     if first or count is not None:
         shards = shards.filter((F.col("first_slot") + F.col("n") > first) & (F.col("first_slot") < (first + count if count is not None else 1 << 62)))
@@ -121,12 +131,13 @@ def read_slots(spark: SparkSession, path: str, width: int, id_bytes: int = 4, fi
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for shard, slot, n, data, docs, pieces, lengths in zip(*(c.to_pylist() for c in batch.columns)):
-                ids = [data[i * stride : i * stride + lengths[i] * id_bytes] for i in range(n)]
-                crcs = [zlib.crc32(np.frombuffer(x, kind).astype("<u4").tobytes()) for x in ids]
-                cols = [range(slot, slot + n), [shard] * n, [i * stride for i in range(n)], docs, pieces, lengths, ids, crcs]
-                types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.int64()]
-                out = pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types)], names=["slot", "shard", "byte_offset", "doc_id", "piece", "length", "ids", "ids_crc32"])
+                ids = [data[i * stride : i * stride + lengths[i] * id_bytes] for i in range(n)] if with_ids else []
+                wide = np.frombuffer(data, kind).reshape(n, width).astype("<u4")
+                crcs = [zlib.crc32(wide[i, :k]) for i, k in enumerate(lengths)]
+                cols = [range(slot, slot + n), [shard] * n, [i * stride for i in range(n)], docs, pieces, lengths, crcs, *([ids] * with_ids)]
+                types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()]
+                out = pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types)], names=["slot", "shard", "byte_offset", "doc_id", "piece", "length", "ids_crc32"] + ["ids"] * with_ids)
                 yield out.slice(max(0, first - slot), max(0, min(last, slot + n) - max(first, slot)))
 
-    schema = "slot long, shard long, byte_offset long, doc_id long, piece int, length long, ids binary, ids_crc32 long"
+    schema = "slot long, shard long, byte_offset long, doc_id long, piece int, length long, ids_crc32 long" + ", ids binary" * with_ids
     return shards.select("shard", "first_slot", "n", "data", "doc_ids", "pieces", "lengths").mapInArrow(cut, schema)
