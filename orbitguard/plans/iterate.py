@@ -45,10 +45,10 @@ def broadcast_if_small(df: DataFrame, most_rows: int, rows: int | None = None) -
     return F.broadcast(df) if (df.count() if rows is None else rows) <= most_rows else df
 
 
-def tabled(df: DataFrame, name: str) -> DataFrame:
+def tabled(df: DataFrame, name: str, **options) -> DataFrame:
     """The table written to the shared folder as Parquet and read again: a smaller lineage cut than a checkpoint."""
     path = shared_folder(df.sparkSession, name)
-    df.write.parquet(path)
+    df.write.options(**options).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
