@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from orbitguard.llm.common import small_batches, whole
 
 #: Chunks and words that a Python worker remembers; further ones are put together again in each batch.
-REMEMBERED, REMEMBERED_WORDS = 400_000, 400_000
+REMEMBERED, REMEMBERED_WORDS = 300_000, 300_000
 #: Bytes of text that are encoded together: more share new chunks, fewer take less memory.
 TOGETHER = 12 << 20
 _TAILS = ".,;:!?"

@@ -60,7 +60,7 @@ class Model:
     thresholds: dict[str, float] = field(default_factory=dict)
 
     def ready(self) -> None:
-        self.index = np.zeros(1 << HASH_BITS, np.int32)
+        self.index = np.zeros(1 << HASH_BITS, np.uint16)  # MAX_FEATURES fit
         self.index[self.rows] = np.arange(1, len(self.rows) + 1)
         # what each embedding adds to each filter at each place of its window
         self.parts = np.concatenate([self.embed @ w[j] for w in self.filters for j in range(len(w))], axis=1).astype(np.float32)
@@ -114,12 +114,15 @@ def layout(docs: list[list[bytes]], index: np.ndarray) -> tuple[np.ndarray, np.n
 def _features(docs: list[list[bytes]], y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes found in at least three training texts, most uneven first, and how uneven they are."""
     seen = [np.unique(hashed(d)) if d else np.zeros(0, np.int64) for d in docs]
-    size = 1 << HASH_BITS
-    pos = np.bincount(np.concatenate([s for s, t in zip(seen, y) if t] or [np.zeros(0, np.int64)]), minlength=size)
-    every = np.bincount(np.concatenate(seen), minlength=size)
-    rows = np.flatnonzero(every >= 3)
-    expected = every[rows] * y.mean()
-    z = (pos[rows] - expected) / np.sqrt(expected * (1 - y.mean()) + 1)
+    rows, every = np.unique(np.concatenate(seen), return_counts=True)
+    often = every >= 3
+    rows, every = rows[often], every[often]
+    toxic = np.concatenate([s for s, t in zip(seen, y) if t] or [rows[:0]])
+    at = np.searchsorted(rows, toxic)
+    at = at[(at < len(rows)) & (rows[np.minimum(at, len(rows) - 1)] == toxic)] if len(rows) else at[:0]
+    pos = np.bincount(at, minlength=len(rows))
+    expected = every * y.mean()
+    z = (pos - expected) / np.sqrt(expected * (1 - y.mean()) + 1)
     order = np.argsort(-np.abs(z), kind="stable")[:MAX_FEATURES]
     order = order[np.argsort(rows[order])]
     return rows[order], z[order]
@@ -242,6 +245,8 @@ def toxicity_score(text: Column, model: Model) -> Column:
 
     @F.pandas_udf("double")
     def scored(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        if key not in _MODELS:
+            _MODELS.clear()  # a worker holds the tables of one model only
         own = _MODELS.setdefault(key, model)
         for texts in batches:
             yield pd.Series(own.scores(texts.tolist()), dtype="float64")
