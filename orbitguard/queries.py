@@ -183,8 +183,8 @@ def orbit_bound(w):
 def _power_sql(n: str, i: int) -> str:
     x = f"g{i}"
     return f"""{S.base(n, x)},
-{x}{S.TRIANGLES.replace(' v ', f' {x}v ').replace('FROM v', f'FROM {x}v v').replace(' e ', f' {x}e ')},
-{x}{S.SEQUENCE.replace('FROM v', f'FROM {x}v v').replace('arcs a', f'{x}arcs a').replace('JOIN dg', f'JOIN {x}dg')},
+{S.triangles(x)},
+{S.sequence(x)},
 {x}f AS MATERIALIZED (SELECT 'degree' AS measure, id, min(id) OVER (PARTITION BY f) AS cell FROM {x}dg UNION ALL SELECT 'triangles', id, min(id) OVER (PARTITION BY f) FROM {x}tri
 UNION ALL SELECT 'sequence', id, min(id) OVER (PARTITION BY f) FROM {x}seq UNION ALL SELECT 'combined', s.id, min(s.id) OVER (PARTITION BY s.f, t.f) FROM {x}seq s JOIN {x}tri t ON s.id = t.id),
 {x}m AS (SELECT measure, sum(CASE WHEN n = 1 THEN 1 ELSE 0 END) AS u, sum(n * (n - 1)) AS q FROM (SELECT measure, cell, count(*) AS n FROM {x}f GROUP BY measure, cell) GROUP BY measure),

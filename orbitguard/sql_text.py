@@ -84,9 +84,15 @@ BACKBONE = """cls AS MATERIALIZED (SELECT id, cell, min(id) OVER (PARTITION BY c
 bb AS MATERIALIZED (SELECT id, cell FROM cls WHERE id = comp_class),
 bs AS MATERIALIZED (SELECT p.cell, count(*) AS v_size, (SELECT count(*) FROM bb WHERE bb.cell = p.cell) AS b_size FROM p GROUP BY p.cell)"""
 
-TRIANGLES = "tri AS MATERIALIZED (SELECT v.id, coalesce(t.f, 0) AS f FROM v LEFT JOIN (SELECT id, count(*) AS f FROM (SELECT unnest([x.src, x.dst, y.dst]) AS id FROM e x JOIN e y ON x.dst = y.src JOIN e z ON z.src = x.src AND z.dst = y.dst) GROUP BY id) t ON v.id = t.id)"
+def triangles(x: str = "") -> str:
+    return f"{x}tri AS MATERIALIZED (SELECT v.id, coalesce(t.f, 0) AS f FROM {x}v v LEFT JOIN (SELECT id, count(*) AS f FROM (SELECT unnest([a.src, a.dst, b.dst]) AS id FROM {x}e a JOIN {x}e b ON a.dst = b.src JOIN {x}e c ON c.src = a.src AND c.dst = b.dst) GROUP BY id) t ON v.id = t.id)"
 
-SEQUENCE = "seq AS MATERIALIZED (SELECT v.id, coalesce(s.f, []) AS f FROM v LEFT JOIN (SELECT a.src AS id, list_sort(list(d.f)) AS f FROM arcs a JOIN dg d ON a.dst = d.id GROUP BY a.src) s ON v.id = s.id)"
+
+def sequence(x: str = "") -> str:
+    return f"{x}seq AS MATERIALIZED (SELECT v.id, coalesce(s.f, []) AS f FROM {x}v v LEFT JOIN (SELECT a.src AS id, list_sort(list(d.f)) AS f FROM {x}arcs a JOIN {x}dg d ON a.dst = d.id GROUP BY a.src) s ON v.id = s.id)"
+
+
+TRIANGLES, SEQUENCE = triangles(), sequence()
 
 
 def uniform(seed: str, *parts: str) -> str:
