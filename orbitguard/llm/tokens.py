@@ -10,7 +10,7 @@ import os
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import chain
+from itertools import chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -21,9 +21,9 @@ from pyspark.sql import functions as F
 from orbitguard.llm.common import small_batches, whole
 
 #: Chunks and words that a Python worker remembers; further ones are put together again in each batch.
-REMEMBERED, REMEMBERED_WORDS = 300_000, 300_000
+REMEMBERED, REMEMBERED_WORDS = 350_000, 350_000
 #: Bytes of text that are encoded together: more share new chunks, fewer take less memory.
-TOGETHER = 12 << 20
+TOGETHER = 16 << 20
 _TAILS = ".,;:!?"
 
 
@@ -133,12 +133,14 @@ class ChunkEncoder:
         parts = pc.ascii_split_whitespace(texts)
         coded = parts.flatten().dictionary_encode()
         found = coded.dictionary.to_pylist()
-        new = [c for c in found if c not in self.chunks and c]
-        before = self.of_chunk.rows
         self.chunks.setdefault("", -1)
+        code = np.fromiter(map(self.chunks.get, found, repeat(-2)), np.int64, len(found))
+        unknown = np.flatnonzero(code == -2)
+        new = [found[i] for i in unknown.tolist()]
+        before = self.of_chunk.rows
         if new:
             self._learn(new)
-        code = np.fromiter(map(self.chunks.__getitem__, found), np.int64, len(found))
+            code[unknown] = np.fromiter(map(self.chunks.__getitem__, new), np.int64, len(new))
         size = np.where(code < 0, 0, self.of_chunk.size[code]).astype(np.int64)
         each = coded.indices.to_numpy(zero_copy_only=False)
         sizes = size[each]
