@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orbitguard.llm.common import broadcast_if_small, checkpointed, partitions_for, small_batches, tabled, whole
+from orbitguard.llm.common import broadcast_if_small, checkpointed, partitions_for, small_batches, tabled, trim, whole
 from orbitguard.llm.suffix_sort import deep_shallow_sort
 
 SPAN, GRAM = 50, 20
@@ -211,6 +211,8 @@ def entries(docs: DataFrame, parts: int, span: int, gram: int) -> DataFrame:
                 held, ids, vs, docs_held, n = [], [], [], 0, 0
         if n:
             yield from flush()
+        held.clear()
+        trim()
 
     return docs.mapInArrow(scan, _ROW)
 

@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orbitguard.llm.common import small_batches, whole
+from orbitguard.llm.common import small_batches, trim, whole
 
 #: Chunks and words that a Python worker remembers; further ones are put together again in each batch.
 REMEMBERED, REMEMBERED_WORDS = 350_000, 350_000
@@ -214,6 +214,7 @@ def token_pieces(docs: DataFrame, path: str, limit: int = 4096, end_id: int = 1,
                 narrow = all_ids.astype(kind).tobytes()
                 cols.append(pa.Array.from_buffers(pa.large_binary(), len(row), [None, pa.py_buffer(ends), pa.py_buffer(narrow)]).cast(pa.binary()))
             yield pa.RecordBatch.from_arrays(cols, names=[id_col, "piece", "start", "length", "ids_crc32"] + ["ids"] * with_ids)
+            trim()
 
     schema = f"`{id_col}` {id_type}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
     return docs.select(F.col(id_col), whole(text)).mapInArrow(pieces, schema)

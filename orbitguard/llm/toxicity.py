@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orbitguard.llm.common import checkpointed, held_out, small_batches, whole
+from orbitguard.llm.common import checkpointed, held_out, small_batches, trim, whole
 
 WIDTHS, FILTERS, DIM, PAD = (1, 2, 3), 8, 12, 3
 HASH_BITS, MAX_FEATURES = 24, 30_000
@@ -250,6 +250,7 @@ def toxicity_score(text: Column, model: Model) -> Column:
         own = _MODELS.setdefault(key, model)
         for texts in batches:
             yield pd.Series(own.scores(texts.tolist()), dtype="float64")
+        trim()
 
     return scored(whole(text))
 
