@@ -16,7 +16,6 @@ from __future__ import annotations
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass, field
-from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -65,7 +64,7 @@ class Model:
         # what each embedding adds to each filter at each place of its window
         self.parts = np.concatenate([self.embed @ w[j] for w in self.filters for j in range(len(w))], axis=1).astype(np.float32)
 
-    def pooled(self, docs: list[list[bytes]]) -> np.ndarray:
+    def pooled(self, docs: list[np.ndarray]) -> np.ndarray:
         ids, starts = layout(docs, self.index)
         y = self.parts[ids[:, 0]]
         y += self.parts[ids[:, 1]]
@@ -88,7 +87,7 @@ class Model:
             self.ready()
         out, part, n = [], [], 0
         for i, t in enumerate(texts):
-            part.append(split_words(t))
+            part.append(hashed(split_words(t)))
             n += len(part[-1])
             if n >= BLOCK or i == len(texts) - 1:
                 out.append(np.maximum(self.pooled(part) + self.bias, 0) @ self.out[:-1] + self.out[-1] + self.shift)
@@ -99,21 +98,21 @@ class Model:
         return {k: v for k, v in self.__dict__.items() if k not in ("index", "parts")}
 
 
-def layout(docs: list[list[bytes]], index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Embedding rows of all words, each text followed by PAD empty places, and where each text starts."""
+def layout(docs: list[np.ndarray], index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Embedding rows of hashed texts, each followed by PAD empty places, and where each text starts."""
     sizes = np.array([len(d) + PAD for d in docs])
     starts = np.concatenate(([0], np.cumsum(sizes)[:-1]))
     ids = np.zeros((sizes.sum(), 3), np.int32)
-    words = list(chain.from_iterable(docs))
-    if words:
-        place = np.arange(len(words)) + np.repeat(np.arange(len(docs)) * PAD, sizes - PAD)
-        ids[place] = index[hashed(words)]
+    n = int(sizes.sum()) - PAD * len(docs)
+    if n:
+        place = np.arange(n) + np.repeat(np.arange(len(docs)) * PAD, sizes - PAD)
+        ids[place] = index[np.concatenate(docs)]
     return ids, starts
 
 
-def _features(docs: list[list[bytes]], y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def _features(docs: list[np.ndarray], y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes found in at least three training texts, most uneven first, and how uneven they are."""
-    seen = [np.unique(hashed(d)) if d else np.zeros(0, np.int64) for d in docs]
+    seen = [np.unique(d) for d in docs]
     rows, every = np.unique(np.concatenate(seen), return_counts=True)
     often = every >= 3
     rows, every = rows[often], every[often]
@@ -134,7 +133,7 @@ def train(texts: list[str], labels: list[int], langs: list[str | None] | None =
     if len(set(labels)) < 2:
         return Model(np.zeros(0, np.int64), np.zeros((1, DIM), np.float32), [], np.zeros(0), np.zeros(1), 0.0, float(y.mean()) if len(y) else 0.0)
     rng = np.random.default_rng(seed)
-    docs = [split_words(t) for t in texts]
+    docs = [hashed(split_words(t)).astype(np.int32) for t in texts]  # an eighth of the memory of the words
     order = rng.permutation(len(docs))
     check = order[: len(docs) // 5]
     learn = order[len(docs) // 5 :]
@@ -234,7 +233,10 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 4000, max_chars: int
     part = [known.filter(F.col("toxic") == t).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows // 2) for t in (0, 1)]
     chosen = checkpointed(part[0].unionByName(part[1]))
     found = docs.select("doc_id", whole().alias("text"), "lang").join(F.broadcast(chosen), "doc_id").filter(F.char_length("text") <= max_chars).dropDuplicates(["doc_id"]).toPandas().sort_values("doc_id")
-    return train(found["text"].tolist(), found["toxic"].astype(int).tolist(), [x if isinstance(x, str) else None for x in found["lang"]])
+    model = train(found["text"].tolist(), found["toxic"].astype(int).tolist(), [x if isinstance(x, str) else None for x in found["lang"]])
+    del found
+    trim()
+    return model
 
 
 _MODELS: dict[int, Model] = {}
