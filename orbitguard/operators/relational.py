@@ -57,7 +57,7 @@ def asof_events(spark: SparkSession, d: str) -> DataFrame:
     """Each purchase-like event with the user's last earlier event of another kind."""
     e = load(spark, d, "events", "event_id", "ts", "user_id", "event_type")
     out = asof(e.filter("event_type <> 'click'").select("user_id", "ts", "event_id"), e.filter("event_type = 'click'").select("user_id", "ts", F.col("event_id").alias("last_click")), "user_id", "ts", "last_click")
-    return out.select("event_id", "last_click")
+    return out.select("event_id", F.coalesce("last_click", F.lit(-1)).alias("last_click"))
 
 
 def interval_events(spark: SparkSession, d: str) -> DataFrame:
@@ -82,7 +82,7 @@ def events_props(spark: SparkSession, d: str) -> DataFrame:
 def window_lag(spark: SparkSession, d: str) -> DataFrame:
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
     e = load(spark, d, "events", "event_id", "ts", "user_id")
-    return e.select("event_id", F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"))
+    return e.select("event_id", F.lag("event_id", 1, -1).over(w).alias("before"), F.lead("event_id", 1, -1).over(w).alias("after"))
 
 
 def window_ntile(spark: SparkSession, d: str) -> DataFrame:
@@ -104,11 +104,11 @@ TABLE_QUERIES = {
     "join_anti": (join_anti, "SELECT p_partkey FROM part WHERE p_partkey NOT IN (SELECT l_partkey FROM lineitem WHERE l_quantity >= 49)"),
     "join_full": (join_full, "SELECT k, customers, suppliers FROM (SELECT c_nationkey AS k, count(*) AS customers FROM customer GROUP BY 1) FULL JOIN (SELECT s_nationkey AS k, count(*) AS suppliers FROM supplier GROUP BY 1) USING (k)"),
     "join_range": (join_range, "SELECT CAST(CASE WHEN l_quantity < 10 THEN 0 WHEN l_quantity < 25 THEN 1 ELSE 2 END AS INTEGER) AS band, count(*) AS n FROM lineitem GROUP BY 1"),
-    "asof_events": (asof_events, "SELECT event_id, last_click FROM (SELECT * FROM events WHERE event_type <> 'click') a ASOF LEFT JOIN (SELECT user_id, ts, event_id AS last_click FROM events WHERE event_type = 'click') b ON a.user_id = b.user_id AND a.ts >= b.ts"),
+    "asof_events": (asof_events, "SELECT event_id, coalesce(last_click, -1) AS last_click FROM (SELECT * FROM events WHERE event_type <> 'click') a ASOF LEFT JOIN (SELECT user_id, ts, event_id AS last_click FROM events WHERE event_type = 'click') b ON a.user_id = b.user_id AND a.ts >= b.ts"),
     "interval_events": (interval_events, "SELECT x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.user_id = y.user_id AND y.ts >= x.ts AND y.ts <= x.ts + INTERVAL 5 MINUTE AND x.event_id <> y.event_id"),
     "events_hourly": (events_hourly, "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:00') AS hour, event_type, count(*) AS n FROM events GROUP BY 1, 2"),
     "events_props": (events_props, "SELECT event_type, CAST(sum(k) AS BIGINT) AS k_sum, min(k) AS k_min, max(k) AS k_max, count(k) AS n FROM (SELECT event_type, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events) GROUP BY 1"),
-    "window_lag": (window_lag, "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"),
+    "window_lag": (window_lag, "SELECT event_id, lag(event_id, 1, -1) OVER w AS before, lead(event_id, 1, -1) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"),
     "window_ntile": (window_ntile, "SELECT n_nationkey, CAST(ntile(2) OVER w AS INTEGER) AS half, percent_rank() OVER w AS place FROM nation WINDOW w AS (PARTITION BY n_regionkey ORDER BY n_nationkey)"),
     "window_range": (window_range, "SELECT l_orderkey, l_partkey, l_quantity, count(*) OVER (PARTITION BY l_partkey ORDER BY l_quantity RANGE BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS near FROM lineitem"),
 }
@@ -126,7 +126,7 @@ def _grouped(kind: str):
     def run(g: Graph, cells: DataFrame) -> DataFrame:
         t = _tagged(g, cells)
         by = {"rollup": t.rollup, "cube": t.cube}[kind]("tag", "bucket") if kind != "sets" else t.groupingSets([["tag"], ["bucket"]], "tag", "bucket")
-        return by.agg(F.count("*").alias("n"))
+        return by.agg(F.count("*").alias("n")).select(F.coalesce("tag", F.lit(-1)).alias("tag"), F.coalesce("bucket", F.lit("all")).alias("bucket"), "n")
 
     return run
 
@@ -154,9 +154,9 @@ def percentiles(g: Graph, cells: DataFrame) -> DataFrame:
 _TAGGED = "(SELECT CAST(p.id % 16 AS INTEGER) AS tag, CASE WHEN st.size = 1 THEN 'single' WHEN st.size < 5 THEN 'small' ELSE 'large' END AS bucket FROM p JOIN st ON p.cell = st.cell)"
 
 CELL_QUERIES = {
-    "rollup_cells": (_grouped("rollup"), f"SELECT tag, bucket, count(*) AS n FROM {_TAGGED} GROUP BY ROLLUP (tag, bucket)"),
-    "cube_cells": (_grouped("cube"), f"SELECT tag, bucket, count(*) AS n FROM {_TAGGED} GROUP BY CUBE (tag, bucket)"),
-    "grouping_sets_cells": (_grouped("sets"), f"SELECT tag, bucket, count(*) AS n FROM {_TAGGED} GROUP BY GROUPING SETS ((tag), (bucket))"),
+    "rollup_cells": (_grouped("rollup"), f"SELECT coalesce(tag, -1) AS tag, coalesce(bucket, 'all') AS bucket, n FROM (SELECT tag, bucket, count(*) AS n FROM {_TAGGED} GROUP BY ROLLUP (tag, bucket))"),
+    "cube_cells": (_grouped("cube"), f"SELECT coalesce(tag, -1) AS tag, coalesce(bucket, 'all') AS bucket, n FROM (SELECT tag, bucket, count(*) AS n FROM {_TAGGED} GROUP BY CUBE (tag, bucket))"),
+    "grouping_sets_cells": (_grouped("sets"), f"SELECT coalesce(tag, -1) AS tag, coalesce(bucket, 'all') AS bucket, n FROM (SELECT tag, bucket, count(*) AS n FROM {_TAGGED} GROUP BY GROUPING SETS ((tag), (bucket)))"),
     "window_rank": (window_rank, "SELECT cell, CAST(rank() OVER (ORDER BY size DESC) AS INTEGER) AS rank, CAST(dense_rank() OVER (ORDER BY size DESC) AS INTEGER) AS dense FROM st"),
     "window_cumsum": (window_cumsum, "SELECT size, count(*) AS cells, CAST(sum(count(*)) OVER (ORDER BY size) AS BIGINT) AS upto FROM st GROUP BY size"),
     "colour_count": (colour_count, "SELECT count(DISTINCT cell) AS cells, count(*) AS vertices FROM p"),

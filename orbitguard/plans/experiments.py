@@ -99,16 +99,16 @@ def ks_of_samples(w: Workload, name: str, k: int, samples: int, how: str = "exac
     return utility.ks(utility.degree_distribution(v, e), utility.degree_distribution(g.vertices, g.edges), ["sample_id"])
 
 
-def hub_utility_curve(w: Workload, name: str = "trade_network", ks=(5, 10), shares=(0.0, 0.01, 0.05), samples: int = 20, how: str = "dfs") -> DataFrame:
+def hub_utility_curve(w: Workload, name: str = "trade_network", ks=(5, 10), shares=(0.0, 0.01, 0.05), samples: int = 100, how: str = "dfs", pairs: int = 500) -> DataFrame:
     """Mean KS on degree and path length over samples, as more of the hubs are exempt."""
     g = w.graph(name)
-    own = four_properties(g.vertices, g.edges)
+    own = {"degree": utility.degree_distribution(g.vertices, g.edges), "path": utility.path_length_distribution(g.vertices, g.edges, pairs)[0]}
     out = []
     for k in ks:
         for s in shares:
             v, e = drawn(w, name, k, samples, how, share=s)
             d = utility.ks(utility.degree_distribution(v, e), own["degree"], ["sample_id"]).agg(F.round(F.avg("ks"), 6).alias("degree_ks"))
-            paths, _ = utility.path_length_distribution(v, e)
+            paths, _ = utility.path_length_distribution(v, e, pairs)
             p = utility.ks(paths, own["path"], ["sample_id"]).agg(F.round(F.avg("ks"), 6).alias("path_ks"))
             out.append(d.crossJoin(p).select(F.lit(k).alias("k"), F.lit(float(s)).alias("share"), "degree_ks", "path_ks"))
     return union(out)

@@ -282,7 +282,7 @@ def fsym_steps(w):
     return anonymize.f_symmetrize(w.graph(T), w.cells(T), anonymize.need_steps(stats, [(1, 10), (8, 5)])).edges
 
 
-@query(" UNION ALL ".join(f"(WITH {S.base(T)},\n{_NEED.format(need=str(k) if not s else f'CASE WHEN degree > {_DELTA.format(share=s)} THEN 1 ELSE {k} END')}, full_m AS (SELECT cell, greatest(1, CAST(ceil({k} / size) AS BIGINT)) AS m FROM st), c AS ({S.COST}), z AS ({S.COST.replace(' m ', ' full_m m ').replace('JOIN m ms', 'JOIN full_m ms').replace('JOIN m md', 'JOIN full_m md')}) SELECT c.new_vertices, c.new_edges, c.new_vertices + c.new_edges AS total, round(1 - CAST(c.new_edges AS DOUBLE) / z.new_edges, 6) AS saving, {k} AS k, CAST({s} AS DOUBLE) AS share FROM c, z)" for k in (5, 10) for s in (0.0, 0.01, 0.02, 0.05, 0.1)))
+@query(" UNION ALL ".join(f"(WITH {S.base(T)},\n{_NEED.format(need=str(k) if not s else f'CASE WHEN degree > {_DELTA.format(share=s)} THEN 1 ELSE {k} END')}, full_m AS (SELECT cell, greatest(1, CAST(ceil({k} / size) AS BIGINT)) AS m FROM st), c AS ({S.COST}), z AS ({S.cost('full_m')}) SELECT c.new_vertices, c.new_edges, c.new_vertices + c.new_edges AS total, round(1 - CAST(c.new_edges AS DOUBLE) / z.new_edges, 6) AS saving, {k} AS k, CAST({s} AS DOUBLE) AS share FROM c, z)" for k in (5, 10) for s in (0.0, 0.01, 0.02, 0.05, 0.1)))
 def hub_cost_curve(w):
     return _longs(experiments.hub_cost_curve(w), "new_vertices", "new_edges", "total")
 
@@ -629,7 +629,7 @@ def ks_convergence_dfs(w):
 
 @query()
 def hub_utility_curve(w):
-    return experiments.hub_utility_curve(w, T, (5,), (0.0, 0.01, 0.05), 5)
+    return experiments.hub_utility_curve(w, T, (5,), (0.0, 0.05), 3, pairs=60)
 
 
 # ---------------------------------------------------------------- graph primitives

@@ -73,8 +73,13 @@ FROM e JOIN p ps ON e.src = ps.id JOIN p pd ON e.dst = pd.id JOIN m ms ON ms.cel
 LATERAL (SELECT unnest(range(ms.m)) AS copy) s, LATERAL (SELECT unnest(range(md.m)) AS copy) d
 WHERE ps.cell <> pd.cell OR s.copy = d.copy"""
 
-COST = """SELECT CAST((SELECT sum(m.m - 1) FROM p JOIN m ON p.cell = m.cell) AS BIGINT) AS new_vertices,
-CAST((SELECT sum(CASE WHEN ps.cell = pd.cell THEN ms.m ELSE ms.m * md.m END - 1) FROM e JOIN p ps ON e.src = ps.id JOIN p pd ON e.dst = pd.id JOIN m ms ON ms.cell = ps.cell JOIN m md ON md.cell = pd.cell) AS BIGINT) AS new_edges"""
+def cost(m: str = "m") -> str:
+    """New vertices and edges from a table of instances."""
+    return f"""SELECT CAST((SELECT sum(m.m - 1) FROM p JOIN {m} m ON p.cell = m.cell) AS BIGINT) AS new_vertices,
+CAST((SELECT sum(CASE WHEN ps.cell = pd.cell THEN ms.m ELSE ms.m * md.m END - 1) FROM e JOIN p ps ON e.src = ps.id JOIN p pd ON e.dst = pd.id JOIN {m} ms ON ms.cell = ps.cell JOIN {m} md ON md.cell = pd.cell) AS BIGINT) AS new_edges"""
+
+
+COST = cost()
 
 #: sig(id, cell, sig): neighbours outside the cell.
 OUTSIDE = """sig AS MATERIALIZED (SELECT p.id, p.cell, coalesce(o.sig, []) AS sig FROM p LEFT JOIN (SELECT a.src AS id, list_sort(list(a.dst)) AS sig FROM arcs a JOIN p ps ON a.src = ps.id JOIN p pd ON a.dst = pd.id WHERE ps.cell <> pd.cell GROUP BY a.src) o ON p.id = o.id)"""
