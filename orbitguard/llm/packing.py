@@ -91,6 +91,6 @@ def pack_pieces(pieces: DataFrame, capacity: int = 4096, order: tuple[str, ...]
     return both.select(*keep, seq.cast("long").alias("sequence_id"), "offset")
 
 
-def pack_documents(docs: DataFrame, tokenizer_file: str, capacity: int = 4096, end_id: int = 1, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def pack_documents(docs: DataFrame, tokenizer_file: str, capacity: int = 4096, end_id: int = 1, id_col: str = "doc_id", text: str = "text", **encoding) -> DataFrame:
     """Pieces of all documents (see token_pieces) with the sequence and the offset of each. Texts are not shuffled."""
-    return pack_pieces(token_pieces(docs, tokenizer_file, capacity, end_id, id_col, text), capacity, (id_col, "piece"))
+    return pack_pieces(token_pieces(docs, tokenizer_file, capacity, end_id, id_col, text, **encoding), capacity, (id_col, "piece"))

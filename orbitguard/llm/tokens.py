@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from orbitguard.llm.common import small_batches, trim, whole
 
 #: Chunks and words that a Python worker remembers; further ones are put together again in each batch.
-REMEMBERED, REMEMBERED_WORDS = 350_000, 350_000
+REMEMBERED = 350_000
 #: Bytes of text that are encoded together: more share new chunks, fewer take less memory.
 TOGETHER = 16 << 20
 _TAILS = ".,;:!?"
@@ -73,7 +73,7 @@ class ChunkEncoder:
     which the tokenizer parts as well. New words are encoded in one call and told apart by the tokens that end a word.
     """
 
-    def __init__(self, path: str, remembered: int = REMEMBERED, remembered_words: int = REMEMBERED_WORDS):
+    def __init__(self, path: str, remembered: int = REMEMBERED, remembered_words: int = REMEMBERED):
         self.tok, self.remembered, self.remembered_words = tokenizer(path), remembered, remembered_words
         self.chunks: dict[str, int] = {}
         self.words: dict[str, int] = {}
@@ -154,36 +154,38 @@ class ChunkEncoder:
         return ids, upto[offsets]
 
 
-_ENCODERS: dict[str, ChunkEncoder] = {}
+_ENCODERS: dict[tuple[str, int], ChunkEncoder] = {}
 
 
-def _encoder(path: str) -> ChunkEncoder:
-    if path not in _ENCODERS:
-        _ENCODERS[path] = ChunkEncoder(path)
-    return _ENCODERS[path]
+def _encoder(path: str, remembered: int) -> ChunkEncoder:
+    if (path, remembered) not in _ENCODERS:
+        _ENCODERS.clear()  # a worker keeps one
+        _ENCODERS[path, remembered] = ChunkEncoder(path, remembered, remembered)
+    return _ENCODERS[path, remembered]
 
 
-def _together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Batches joined up to TOGETHER bytes."""
+def _together(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[pa.RecordBatch]:
+    """Batches joined up to so many bytes."""
     held: list[pa.RecordBatch] = []
     size = 0
     for batch in batches:
         if batch.num_rows:
             held.append(batch)
             size += batch.nbytes
-        if size >= TOGETHER:
+        if size >= most:
             yield from pa.Table.from_batches(held).combine_chunks().to_batches()
             held, size = [], 0
     if held:
         yield from pa.Table.from_batches(held).combine_chunks().to_batches()
 
 
-def token_pieces(docs: DataFrame, path: str, limit: int = 4096, end_id: int = 1, id_col: str = "doc_id", text: str = "text", with_ids: bool = False, id_bytes: int = 4) -> DataFrame:
+def token_pieces(docs: DataFrame, path: str, limit: int = 4096, end_id: int = 1, id_col: str = "doc_id", text: str = "text", with_ids: bool = False, id_bytes: int = 4, together: int = TOGETHER, remembered: int = REMEMBERED) -> DataFrame:
     """One row a piece: id, piece (from 0), start, length, ids_crc32 (of 32-bit ids) and, if asked for, ids (little-endian, of id_bytes
     bytes each: 2 if the vocabulary has at most 65536 entries, else 4).
 
     A document's ids are its tokens and then end_id; only documents of more than limit ids are cut. Null and empty texts
     are one piece of the end id; repeated rows give their pieces each; an empty table gives no rows. Scan only.
+    A worker encodes together bytes of text at once and remembers so many chunks: less memory for more time.
     """
     small_batches(docs.sparkSession)
     kind = {2: "<u2", 4: "<u4"}[id_bytes]
@@ -192,8 +194,8 @@ def token_pieces(docs: DataFrame, path: str, limit: int = 4096, end_id: int = 1,
     id_type = docs.schema[id_col].dataType.simpleString()
 
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = _encoder(path)
-        for batch in _together(batches):
+        encode = _encoder(path, remembered)
+        for batch in _together(batches, together):
             ids, offsets = encode(batch.column(1))
             sizes = np.diff(offsets) + 1
             last = np.cumsum(sizes) - 1
