@@ -32,7 +32,8 @@ def mix_to_weights(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack_documents(docs, vocabulary("word_bpe_49k.json"))
+    # other stages hold memory in the same workers: encode less at once than a job of its own
+    return packing.pack_documents(docs, vocabulary("word_bpe_49k.json"), together=3 << 20, remembered=100_000)
 
 
 STAGES = [
