@@ -69,13 +69,13 @@ def pack_pieces(pieces: DataFrame, capacity: int = 4096, order: tuple[str, ...]
     shards = -(-n // SHARD) or 1
     schema = rows.schema
 
-    def first(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def first(frame: pd.DataFrame) -> pd.DataFrame:
         out = _packed(frame, capacity)
         filled = out.groupby("_seq")["length"].transform("sum")
         out["_done"] = filled >= WELL_FILLED * capacity
         return out[names + ["_shard", "_seq", "offset", "_done"]]
 
-    def second(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def second(frame: pd.DataFrame) -> pd.DataFrame:
         return _packed(frame, capacity)[names + ["_shard", "_seq", "offset"]]
 
     names = schema.names
