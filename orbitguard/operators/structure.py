@@ -19,7 +19,6 @@ def contracted_components(edges: DataFrame) -> DataFrame:
     while not left.isEmpty():
         arcs = left.unionByName(left.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
         up = arcs.groupBy("src").agg(F.min("dst").alias("n")).select(F.col("src").alias("id"), F.least("src", "n").alias("up"))
-        up = checkpointed(up)  # plain on both sides of the next join, so that Spark can split a hub's followers
         for _ in range(2):
             over = up.select(F.col("id").alias("up"), F.col("up").alias("further"))
             up = up.join(over, "up", "left").select("id", F.coalesce("further", "up").alias("up"))
