@@ -67,6 +67,33 @@ def test_near_components(spark, data, percent):
     assert all(r.n_shingles == sizes[r.doc_id] for r in got)
 
 
+def pairs_of_texts(seed=4, pairs=40):
+    """Texts that each link with one other only."""
+    rng = random.Random(seed)
+    out = []
+    for p in range(pairs):
+        base = words(rng, 60, 100_000).split(" ")
+        out += [(2 * p, " ".join(base), "en", "a", 1), (2 * p + 1, " ".join([*base, "more"]), "en", "a", 1)]
+    return out
+
+
+def many_of_one_id():
+    """Ids that repeat with other texts, with empty texts and with the least and greatest numbers."""
+    own = pairs_of_texts(8, 12)
+    out = [*own, *own[:6]]
+    out += [(own[0][0], own[5][1], "en", "a", 1), (own[0][0], None, "en", "a", 1), (2**63 - 1, own[8][1], "en", "a", 1), (2**63 - 1, own[10][1], "en", "a", 1)]
+    out += [(-(2**63), own[13][1] + " x y", "en", "a", 1), (-(2**63), own[15][1], "en", "a", 1), (-5, "", "en", "a", 1), (-5, "", "en", "a", 1)]
+    return out
+
+
+@pytest.mark.parametrize("data, percent, bands", [(pairs_of_texts() * 2, 85, 48), (many_of_one_id(), 80, 64), (families(3) * 2, 80, 64)])
+def test_near_components_of_repeated_rows(spark, data, percent, bands):
+    got = near_dedup.near_duplicates(with_extra(frame(spark, data)), percent, bands).collect()
+    want = components(data, percent)
+    assert len(got) == len(data)
+    assert sorted((r.doc_id, r.component_id, r.kept) for r in got) == sorted((r[0], want[r[0]], want[r[0]] == r[0]) for r in data)
+
+
 def test_estimate_is_corrected():
     rng = np.random.default_rng(3)
     errors = []
