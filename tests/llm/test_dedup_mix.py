@@ -94,6 +94,40 @@ def test_near_components_of_repeated_rows(spark, data, percent, bands):
     assert sorted((r.doc_id, r.component_id, r.kept) for r in got) == sorted((r[0], want[r[0]], want[r[0]] == r[0]) for r in data)
 
 
+def short_pairs(percent, seed=6, pairs=60):
+    """Short texts, each with a copy that has a word more or another one at an end and is just within the threshold."""
+    rng = random.Random(seed)
+    out = []
+    for p in range(pairs):
+        least = 4 if percent == 80 else 6
+        w = [f"s{rng.randrange(10**9)}" for _ in range(4 + least + p % 3)]
+        out += [(2 * p, " ".join(w), "en", "a", 1), (2 * p + 1, " ".join([*w, "end"] if p % 2 else ["start", *w]), "en", "a", 1)]
+    for p in range(pairs):
+        w = [f"t{rng.randrange(10**9)}" for _ in range(4 + (9 if percent == 80 else 13))]
+        out += [(1000 + 2 * p, " ".join(w), "en", "a", 1), (1001 + 2 * p, " ".join([*w[:-1], "end"]), "en", "a", 1)]
+    return out
+
+
+@pytest.mark.parametrize("percent, bands", [(85, 48), (80, 64)])
+def test_near_components_of_short_texts(spark, percent, bands):
+    data = short_pairs(percent)
+    got = near_dedup.near_duplicates(frame(spark, data), percent, bands).collect()
+    want = components(data, percent)
+    assert len(set(want.values())) == len(data) // 2
+    assert {r.doc_id: r.component_id for r in got} == want
+
+
+@pytest.mark.parametrize("bands, sets", [(48, (6, 7, 6)), (48, (7, 8, 7)), (48, (13, 13, 12)), (64, (4, 5, 4)), (64, (5, 6, 5)), (64, (9, 9, 8)), (64, (8, 10, 8))])
+def test_small_sets_share_a_band(bands, sets):
+    rng, (n, m, both), sketches = np.random.default_rng(11), sets, ([], [])
+    for _ in range(1000):
+        u = rng.integers(0, 2**64, n + m - both, dtype=np.uint64)
+        for x, s in zip(sketches, (u[:n], u[n - both :])):
+            x.append(near_dedup.registers(np.sort(s)))
+    a, b = (near_dedup.band_keys(np.stack(x), bands) for x in sketches)
+    assert (a == b).any(axis=1).sum() >= 999
+
+
 def test_estimate_is_corrected():
     rng = np.random.default_rng(3)
     errors = []
