@@ -629,7 +629,8 @@ def ks_convergence_dfs(w):
 
 @query()
 def hub_utility_curve(w):
-    return experiments.hub_utility_curve(w, T, (5,), (0.0, 0.05), 3, pairs=60)
+    """k = 5 and 10, without 0, 1 and 5 % of the hubs: mean KS over 100 samples and 500 pairs each."""
+    return experiments.hub_utility_curve(w, T)
 
 
 # ---------------------------------------------------------------- graph primitives

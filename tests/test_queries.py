@@ -1,11 +1,13 @@
 """Queries against their SQL in a second engine, on the smallest tables."""
 
+import inspect
 import os
 
 import duckdb
 import pytest
 
 from orbitguard import queries as q
+from orbitguard.plans import experiments
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 SOME = ["graph_trade_network", "tdp_trade_network", "cell_stats", "triangles", "candidate_sizes", "ksym_edges_k5", "anon_cost_k10", "fsym_fraction", "backbone_vertices", "quotient_edges", "alloc_exact", "ks_degree", "path_length_dist", "resilience", "asof_events", "interval_events", "rollup_cells"]
@@ -41,3 +43,13 @@ def test_cost_falls_and_power_is_bounded(spark, sf):
         assert edges == sorted(edges, reverse=True)
     sweep = {r.k: r.new_edges for r in q.queries()["anon_cost_sweep"](spark, sf).collect()}
     assert sweep[1] == 0 and list(sweep[k] for k in (1, 2, 3, 5, 10)) == sorted(sweep.values())
+
+
+def test_hub_utility_curve_is_whole(spark, sf, monkeypatch):
+    asked = inspect.signature(experiments.hub_utility_curve)
+    calls = []
+    monkeypatch.setattr(experiments, "hub_utility_curve", lambda *a, **b: calls.append(asked.bind(*a, **b)) or spark.range(0))
+    q.queries()["hub_utility_curve"](spark, sf)
+    calls[0].apply_defaults()
+    got = calls[0].arguments
+    assert (got["ks"], got["shares"], got["samples"], got["pairs"]) == ((5, 10), (0.0, 0.01, 0.05), 100, 500)
