@@ -112,10 +112,16 @@ def resilience(vertices: DataFrame, edges: DataFrame, fractions: list[float]) ->
     return every.join(best, [*keys, "fraction"], "left").withColumn("share", F.coalesce("share", F.lit(0.0)))
 
 
-def resilience_adaptive(vertices: DataFrame, edges: DataFrame, steps: int) -> list[float]:
-    """As resilience for one small graph, with degrees taken anew after each removal: the shares after 0, 1 .. steps removals."""
-    around: dict[int, set] = {r.id: set() for r in vertices.limit(100_000).collect()}
-    for r in edges.limit(1_000_000).collect():
+def resilience_adaptive(vertices: DataFrame, edges: DataFrame, steps: int, max_vertices: int = 100_000, max_edges: int = 1_000_000) -> list[float]:
+    """As resilience for one small graph, with degrees taken anew after each removal: the shares after 0, 1 .. steps removals.
+
+    A graph beyond the bounds raises ValueError.
+    """
+    ids, pairs = vertices.limit(max_vertices + 1).collect(), edges.limit(max_edges + 1).collect()
+    if len(ids) > max_vertices or len(pairs) > max_edges:
+        raise ValueError(f"more than {max_vertices} vertices or {max_edges} edges")
+    around: dict[int, set] = {r.id: set() for r in ids}
+    for r in pairs:
         around[r.src].add(r.dst)
         around[r.dst].add(r.src)
     total, out = max(1, len(around)), []

@@ -7,6 +7,7 @@ import duckdb
 import pytest
 
 from orbitguard import queries as q
+from orbitguard.operators import utility
 from orbitguard.plans import experiments
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -53,3 +54,12 @@ def test_hub_utility_curve_is_whole(spark, sf, monkeypatch):
     calls[0].apply_defaults()
     got = calls[0].arguments
     assert (got["ks"], got["shares"], got["samples"], got["pairs"]) == ((5, 10), (0.0, 0.01, 0.05), 100, 500)
+
+
+def test_resilience_adaptive_refuses_large_graphs(spark):
+    v = spark.range(5)
+    e = spark.createDataFrame([(0, 1), (1, 2), (3, 4)], "src long, dst long")
+    assert utility.resilience_adaptive(v, e, 1, 5, 3) == [0.6, 0.4]
+    for most in ((4, 3), (5, 2)):
+        with pytest.raises(ValueError):
+            utility.resilience_adaptive(v, e, 1, *most)
