@@ -1,8 +1,8 @@
 """Line dedup across documents, in DataFrame operations alone.
 
 Lines become 128-bit hashes of their keys. They are partitioned by range on (hash, document,
-position) and sorted, so that a hash which a third of the documents holds spreads over
-many partitions; one pass over the sorted lines keeps the first occurrence in each document, and
+position), so that a hash which a third of the documents holds spreads over many partitions; there a
+hash aggregate counts it once in each document (it stands in for the sort, which Spark drops below it), and
 counts meet per hash only after that. What comes back to a document is a compressed bitmap of
 its dropped lines (64-line words, those without a dropped line left out), never text.
 """
