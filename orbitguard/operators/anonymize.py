@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from orbitguard.functions.hashing import copies_needed, keyed
 from orbitguard.operators.partition import cell_stats
-from orbitguard.plans.iterate import checkpointed, dense_rank_by
+from orbitguard.plans.iterate import checkpointed, dense_rank_by, running_sum_by
 from orbitguard.sources.graph import Graph
 
 
@@ -23,13 +23,23 @@ class AnonGraph:
 
     vertices: DataFrame
     edges: DataFrame
+    _bases: DataFrame | None = None
 
-    def flat(self, most: int = 1 << 20) -> tuple[Graph, DataFrame]:
-        """One id a vertex (id * most + copy), and its partition. The copy number shows: publish() hides it."""
-        one = lambda i, c: (F.col(i) * most + F.col(c)).cast("long")
-        e = self.edges.select(one("src", "src_copy").alias("a"), one("dst", "dst_copy").alias("b")).select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"))
-        cells = self.vertices.select(one("id", "copy").alias("id"), (F.col("cell") * most).alias("cell"))
-        return Graph(cells.select("id"), e), cells
+    def bases(self) -> DataFrame:
+        """id, base: with the instances of all smaller ids before it, base + copy is a dense number."""
+        if self._bases is None:
+            m = self.vertices.groupBy("id").agg(F.count("*").alias("m"))
+            self._bases = checkpointed(running_sum_by(m, [], ["id"], F.col("m"), "base").select("id", F.col("base").cast("long").alias("base")))
+        return self._bases
+
+    def flat(self) -> tuple[Graph, DataFrame]:
+        """One id a vertex, 0 .. n - 1 in the order of (id, copy), and its partition under least ids. publish() hides the order."""
+        base = self.bases()
+        e = self.edges.join(base.withColumnsRenamed({"id": "src", "base": "sb"}), "src").join(base.withColumnsRenamed({"id": "dst", "base": "db"}), "dst")
+        a, b = F.col("sb") + F.col("src_copy"), F.col("db") + F.col("dst_copy")
+        v = self.vertices.join(base, "id").select("cell", (F.col("base") + F.col("copy")).alias("id"))
+        cells = v.join(v.groupBy("cell").agg(F.min("id").alias("name")), "cell").select("id", F.col("name").alias("cell"))
+        return Graph(cells.select("id"), e.select(F.least(a, b).alias("src"), F.greatest(a, b).alias("dst"))), cells
 
 
 def naive_anonymize(g: Graph, seed: str = "anon") -> tuple[Graph, DataFrame]:
@@ -71,17 +81,18 @@ def exclude_hubs(stats: DataFrame, k: int, delta: int) -> DataFrame:
     return stats.select("cell", F.when(F.col("degree") > delta, 1).otherwise(k).cast("int").alias("need"))
 
 
-def hub_threshold(stats: DataFrame, share: float) -> int:
-    """The degree of the vertex at rank floor(share * n) + 1 in falling order: cells above it are exempt, ties at it are not."""
-    from math import floor
-
+def hub_thresholds(stats: DataFrame, shares: list[float]) -> dict[float, int]:
+    """By share, the degree of the vertex at rank floor(share * n) + 1 in falling order: cells above it are exempt, ties at it are not."""
     from pyspark.sql import Window
 
     hist = stats.groupBy("degree").agg(F.sum("size").alias("n"))  # one row a degree
-    total = stats.agg(F.sum("size")).first()[0] or 0
-    upto = hist.withColumn("upto", F.sum("n").over(Window.orderBy(F.desc("degree"))))
-    hit = upto.filter(F.col("upto") > floor(share * total)).agg(F.max("degree")).first()[0]
-    return int(hit) if hit is not None else 0
+    upto = hist.select("degree", F.sum("n").over(Window.orderBy(F.desc("degree"))).alias("upto"), F.sum("n").over(Window.partitionBy()).alias("total"))
+    hit = upto.agg(*[F.max(F.when(F.col("upto") > F.floor(F.lit(float(s)) * F.col("total")), F.col("degree"))) for s in shares]).first() if shares else ()
+    return {s: int(d) if d is not None else 0 for s, d in zip(shares, hit)}
+
+
+def hub_threshold(stats: DataFrame, share: float) -> int:
+    return hub_thresholds(stats, [share])[share]
 
 
 def exclude_top_fraction(stats: DataFrame, k: int, share: float) -> DataFrame:
@@ -127,7 +138,7 @@ def f_symmetrize(g: Graph, cells: DataFrame, need: DataFrame) -> AnonGraph:
 
 def k_symmetrize(g: Graph, cells: DataFrame, k: int) -> AnonGraph:
     """Every cell gets at least k members: the constant requirement."""
-    return copy_cells(g, cells, checkpointed(cells.groupBy("cell").agg(F.count("*").alias("size")).select("cell", copies_needed("size", k).cast("int").alias("m"))))
+    return copy_cells(g, cells, checkpointed(ksym_instances(cells, k)))
 
 
 def k_symmetrize_minimal(g: Graph, cells: DataFrame, k: int) -> tuple[AnonGraph, DataFrame]:
@@ -145,23 +156,44 @@ def k_symmetrize_minimal(g: Graph, cells: DataFrame, k: int) -> tuple[AnonGraph,
 
 # ---------------------------------------------------------------- cost and checks
 
+def predict_costs(g: Graph, cells: DataFrame, plans: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, new_vertices, new_edges and total of many plans (keys, cell, m), exact, without making any of them.
+
+    The edges are counted once by the pair of their cells; plans meet those counts. A cell that a plan does not name has one instance.
+    """
+    dec = lambda c: c.cast("decimal(38,0)")
+    m = plans.select(*keys, "cell", dec(F.col("m")).alias("m"))
+    which = plans.select(*keys).distinct() if keys else None
+    every = lambda df: df.crossJoin(F.broadcast(which)) if keys else df  # noqa: E731  # as many as there are plans
+    one = dec(F.lit(1))
+    size = every(cells.groupBy("cell").agg(F.count("*").alias("size")))
+    v = size.join(m, [*keys, "cell"], "left").withColumn("new", dec(F.col("size") * (F.coalesce("m", one) - 1)))
+    e = g.edges.join(cells.withColumnsRenamed({"id": "src", "cell": "sc"}), "src").join(cells.withColumnsRenamed({"id": "dst", "cell": "dc"}), "dst")
+    e = every(e.groupBy("sc", "dc").agg(F.count("*").alias("n")))
+    e = e.join(m.withColumnsRenamed({"cell": "sc", "m": "sm"}), [*keys, "sc"], "left").join(m.withColumnsRenamed({"cell": "dc", "m": "dm"}), [*keys, "dc"], "left")
+    sm, dm = F.coalesce("sm", one), F.coalesce("dm", one)
+    e = e.withColumn("new", dec(F.col("n") * dec(F.when(F.col("sc") == F.col("dc"), sm).otherwise(dec(sm * dm)) - 1)))
+    zero = dec(F.lit(0))
+    total = lambda df, name: (df.groupBy(*keys) if keys else df).agg(dec(F.coalesce(F.sum("new"), zero)).alias(name))
+    v, e = total(v, "new_vertices"), total(e, "new_edges")
+    if keys:
+        both = which.join(v, keys, "left").join(e, keys, "left").select(*keys, *[F.coalesce(c, zero).alias(c) for c in ("new_vertices", "new_edges")])
+    else:
+        both = v.crossJoin(e)
+    return both.withColumn("total", dec(F.col("new_vertices") + F.col("new_edges")))
+
+
 def predict_cost(g: Graph, cells: DataFrame, instances: DataFrame) -> DataFrame:
     """One row: new_vertices, new_edges and total, exact, without making any of them."""
-    m = instances.select("cell", F.col("m").cast("decimal(38,0)").alias("m"))
-    one = F.lit(1).cast("decimal(38,0)")
-    v = cells.join(m, "cell", "left").select(F.sum(F.coalesce("m", one) - 1).alias("new_vertices"))
-    at = cells.join(m, "cell", "left").select("id", "cell", F.coalesce("m", one).alias("m"))
-    e = g.edges.join(at.withColumnsRenamed({"id": "src", "cell": "sc", "m": "sm"}), "src").join(at.withColumnsRenamed({"id": "dst", "cell": "dc", "m": "dm"}), "dst")
-    kinds = e.groupBy("sc", "dc", "sm", "dm").agg(F.count("*").cast("decimal(38,0)").alias("n"))
-    made = F.when(F.col("sc") == F.col("dc"), F.col("sm")).otherwise((F.col("sm") * F.col("dm")).cast("decimal(38,0)")) - 1
-    e = kinds.select(F.sum((F.col("n") * made).cast("decimal(38,0)")).alias("new_edges"))
-    zero = F.lit(0).cast("decimal(38,0)")
-    both = v.crossJoin(e).select(F.coalesce("new_vertices", zero).cast("decimal(38,0)").alias("new_vertices"), F.coalesce("new_edges", zero).cast("decimal(38,0)").alias("new_edges"))
-    return both.withColumn("total", (F.col("new_vertices") + F.col("new_edges")).cast("decimal(38,0)"))
+    return predict_costs(g, cells, instances, [])
+
+
+def ksym_instances_of_sizes(sizes: DataFrame, k: int) -> DataFrame:
+    return sizes.select("cell", copies_needed("size", k).cast("int").alias("m"))
 
 
 def ksym_instances(cells: DataFrame, k: int) -> DataFrame:
-    return cells.groupBy("cell").agg(F.count("*").alias("size")).select("cell", copies_needed("size", k).cast("int").alias("m"))
+    return ksym_instances_of_sizes(cells.groupBy("cell").agg(F.count("*").alias("size")), k)
 
 
 def symmetry_level(cells: DataFrame) -> int:

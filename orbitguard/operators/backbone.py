@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-from collections import defaultdict
 from dataclasses import dataclass
 
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orbitguard.functions.hashing import multiset_hash
+from orbitguard.operators.matching import represented
 from orbitguard.operators.structure import contracted_components, induced
 from orbitguard.plans.iterate import checkpointed
 from orbitguard.sources.graph import Graph
@@ -21,9 +20,9 @@ def _with_cells(g: Graph, cells: DataFrame) -> DataFrame:
     return a.join(cells.select(F.col("id").alias("dst"), F.col("cell").alias("dc")), "dst")
 
 
-def outside_signature(g: Graph, cells: DataFrame, exact: bool = False) -> DataFrame:
+def outside_signature(g: Graph, cells: DataFrame, exact: bool = False, met: DataFrame | None = None) -> DataFrame:
     """id, cell and a signature of the neighbours outside the own cell: two hashes (a, b), or exactly their sorted list (sig)."""
-    out = _with_cells(g, cells).filter("sc <> dc")
+    out = (_with_cells(g, cells) if met is None else met).filter("sc <> dc")
     if exact:
         s = out.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("sig"))
         return cells.join(s, cells["id"] == s["src"], "left").select("id", "cell", F.coalesce("sig", F.array().cast("array<long>")).alias("sig"))
@@ -32,45 +31,34 @@ def outside_signature(g: Graph, cells: DataFrame, exact: bool = False) -> DataFr
     return cells.join(s, cells["id"] == s["src"], "left").select("id", "cell", F.coalesce("a", zero).alias("a"), F.coalesce("b", zero).alias("b"))
 
 
-def cell_components(g: Graph, cells: DataFrame) -> DataFrame:
+def cell_components(g: Graph, cells: DataFrame, met: DataFrame | None = None) -> DataFrame:
     """id, cell, comp: components of the subgraph inside each cell, under their least id. Only edges inside cells are iterated over."""
-    inside = _with_cells(g, cells).filter("sc = dc and src < dst").select("src", "dst")
+    inside = (_with_cells(g, cells) if met is None else met).filter("sc = dc and src < dst").select("src", "dst")
     comp = contracted_components(inside)
     return cells.join(comp, "id", "left").select("id", "cell", F.coalesce("comp", "id").alias("comp"))
 
 
-def _isomorphic(frame: pd.DataFrame) -> pd.DataFrame:
-    """Among components of one candidate group: comp, the least comp that it is a copy of."""
+def _is_copy(own, other) -> bool | None:
+    """Whether two components are isomorphic by a map that keeps the outside neighbours."""
     from orbitguard.operators.exact import isomorphism
 
-    by: dict = defaultdict(dict)
-    colour: dict = defaultdict(dict)
     names: dict = {}
-    for r in frame.itertuples(index=False):
-        by[r.comp][r.id] = [int(w) for w in r.around]
-        colour[r.comp][r.id] = names.setdefault((r.a, r.b), len(names))
-    heads, out = [], []
-    for c in sorted(by):
-        for h in heads:
-            if isomorphism(by[h], by[c], colour[h], colour[c]) is not None:
-                out.append((c, h))
-                break
-        else:
-            heads.append(c)
-            out.append((c, c))
-    return pd.DataFrame(out, columns=["comp", "comp_class"])
-
-
-def copy_classes(g: Graph, cells: DataFrame, exact: bool = True) -> DataFrame:
+    adj = [{int(r["id"]): [int(w) for w in r["around"]] for r in p} for p in (own, other)]
+    colour = [{int(r["id"]): names.setdefault((r["a"], r["b"]), len(names)) for r in p} for p in (own, other)]
+    return True if isomorphism(*adj, *colour) is not None else None
+
+
+def copy_classes(g: Graph, cells: DataFrame, exact: bool = True, comp: DataFrame | None = None) -> DataFrame:
     """cell, comp, size, comp_class: components of a cell that are copies of each other, named by the least.
 
     Copies are isomorphic by a map that keeps the outside neighbours of each vertex. Single vertices need only equal
     signatures. Larger components are grouped by size, signatures and one round of refinement; within
-    a group the isomorphism is decided in Python, or with exact=False taken for granted.
+    a group each is compared with the least in Python, or with exact=False the isomorphism is taken for granted.
     """
-    comp = checkpointed(cell_components(g, cells))
-    at = checkpointed(comp.join(outside_signature(g, cells).drop("cell"), "id"))
-    inside = _with_cells(g, cells).filter("sc = dc").select("src", "dst")
+    met = checkpointed(_with_cells(g, cells))
+    comp = cell_components(g, cells, met) if comp is None else comp
+    at = checkpointed(comp.join(outside_signature(g, cells, met=met).drop("cell"), "id"))
+    inside = met.filter("sc = dc").select("src", "dst")
     near = inside.join(at.select(F.col("id").alias("dst"), F.xxhash64("a", "b").alias("h")), "dst").groupBy("src", "h").agg(F.count("*").alias("k"))
     near = near.groupBy(F.col("src").alias("id")).agg(multiset_hash("h", "k").alias("near"))
     each = at.join(near, "id", "left").select("cell", "comp", F.xxhash64("a", "b", "near").alias("h")).groupBy("cell", "comp", "h").agg(F.count("*").alias("k"))
@@ -82,10 +70,12 @@ def copy_classes(g: Graph, cells: DataFrame, exact: bool = True) -> DataFrame:
         return by_hash.select("cell", "comp", "size", "comp_class")
     simple = by_hash.filter("size = 1").select("cell", "comp", "size", "comp_class")
     rest = kind.filter("size > 1")
-    around = inside.groupBy(F.col("src").alias("id")).agg(F.collect_list("dst").alias("around"))
+    around = inside.groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list("dst")).alias("around"))
     rows = at.join(rest.select("comp", "size", "x", "y"), "comp").join(around, "id")
-    found = rows.select("id", "comp", "a", "b", "around", "cell", "size", "x", "y").groupBy("cell", "size", "x", "y").applyInPandas(_isomorphic, "comp long, comp_class long")
-    return simple.unionByName(rest.join(found, "comp").select("cell", "comp", "size", "comp_class"))
+    rows = rows.groupBy(F.col("comp").alias("name"), "cell", "size", "x", "y").agg(F.array_sort(F.collect_list(F.struct("id", "a", "b", "around"))).alias("payload"))
+    found = represented(rows, ["cell", "size", "x", "y"], F.size("payload"), _is_copy, "boolean")
+    found = rest.join(found.select(F.col("name").alias("comp"), F.col("rep").alias("comp_class")), "comp")
+    return simple.unionByName(found.select("cell", "comp", "size", "comp_class"))
 
 
 @dataclass
@@ -100,8 +90,8 @@ class Backbone:
 
 def backbone(g: Graph, cells: DataFrame, exact: bool = True) -> Backbone:
     """All cells at once: of each class of copies the component of least id stays."""
-    classes = checkpointed(copy_classes(g, cells, exact))
-    comp = cell_components(g, cells)
+    comp = checkpointed(cell_components(g, cells))
+    classes = checkpointed(copy_classes(g, cells, exact, comp))
     kept = checkpointed(comp.join(classes.filter("comp = comp_class").select("comp"), "comp", "left_semi").select("id", "cell"))
     stats = cells.groupBy("cell").agg(F.count("*").alias("v_size")).join(kept.groupBy("cell").agg(F.count("*").alias("b_size")), "cell")
     stats = checkpointed(stats.select("cell", "b_size", "v_size", F.expr("v_size div b_size").alias("mu")))
@@ -153,8 +143,9 @@ def lattice_join(a: DataFrame, b: DataFrame) -> DataFrame:
 def backbone_difference(anon, g: Graph, cells: DataFrame, exact: bool = True) -> DataFrame:
     """Vertices that only one of the backbones of a graph and of its copied form has (empty: the backbone is preserved)."""
     own = backbone(g, cells, exact).cells.select("id")
-    flat, flat_cells = anon.flat()
-    other = backbone(flat, flat_cells, exact).cells.select((F.col("id") / (1 << 20)).cast("long").alias("id"), (F.col("id") % (1 << 20)).alias("copy"))
+    other = backbone(*anon.flat(), exact).cells.select(F.col("id").alias("flat"))
+    names = anon.vertices.join(anon.bases(), "id").select((F.col("base") + F.col("copy")).alias("flat"), "id", "copy")
+    other = checkpointed(names.join(other, "flat", "left_semi"))
     only = other.join(own, "id", "left_anti").unionByName(other.filter("copy > 0")).select("id", F.lit("copied").alias("side"))
     return only.unionByName(own.join(other, "id", "left_anti").select("id", F.lit("original").alias("side")))
 

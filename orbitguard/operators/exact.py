@@ -6,16 +6,18 @@ whose search takes more steps than it may, keeps its colouring cells, and the re
 
 from __future__ import annotations
 
-from collections import Counter, defaultdict
+from collections import defaultdict
+from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from orbitguard.operators.matching import represented
 from orbitguard.operators.structure import contracted_components
 from orbitguard.plans.iterate import checkpointed
 
-#: Refinement steps (vertices recoloured) that the search of one component may take.
+#: Steps (neighbours looked at, classes chosen from, edges verified) that the search of one component may take.
 MAX_STEPS = 30_000_000
 
 Adjacency = dict[int, list[int]]
@@ -27,53 +29,163 @@ class TooHard(Exception):
 
 
 class Matcher:
-    """Searches colour-preserving isomorphisms between two graphs (or one and itself)."""
+    """Colour-preserving isomorphisms between two graphs (or one and itself).
 
-    def __init__(self, a: Adjacency, b: Adjacency, most: int = MAX_STEPS):
-        self.adj, self.left = (a, b), most
+    Both sides are refined together under common class names, from the classes that have changed only. What a branch
+    changes is on a trail and taken back from there; the branches are a stack of their own, so depth is bounded by memory alone.
+    """
 
-    def refined(self, colours: tuple[Colours, Colours]) -> tuple[Colours, Colours] | None:
-        """Stable colours of both sides under common names, or None if their counts differ."""
-        cells = -1
-        while True:
-            self.left -= sum(map(len, colours))
-            if self.left < 0:
-                raise TooHard
-            seen = tuple({v: (c[v], tuple(sorted([c[w] for w in ws]))) for v, ws in adj.items()} for adj, c in zip(self.adj, colours))
-            if Counter(seen[0].values()) != Counter(seen[1].values()):
+    def __init__(self, a: Adjacency, b: Adjacency, ca: Colours, cb: Colours, most: int = MAX_STEPS):
+        self.adj, self.left, self.trail = (a, b), most, []
+        self.colour = (dict(ca), dict(cb))
+        self.members: tuple[dict, dict] = ({}, {})
+        for colours, members in zip(self.colour, self.members):
+            for v, c in colours.items():
+                members.setdefault(c, []).append(v)
+        self.fresh = max((*ca.values(), 0)) + 1
+        sizes = [{c: len(vs) for c, vs in m.items()} for m in self.members]
+        self.possible = sizes[0] == sizes[1] and self._refine(list(self.members[0]))
+
+    def _spend(self, n: int) -> None:
+        self.left -= n
+        if self.left < 0:
+            raise TooHard
+
+    def _split(self, side: int, old: int, parts: list[tuple[int, list[int]]], rest: list[int]) -> None:
+        """Class old keeps rest; each part (name, vertices) becomes a class."""
+        members, colour = self.members[side], self.colour[side]
+        self.trail.append((side, old, members[old], [name for name, _ in parts]))
+        members[old] = rest
+        for name, vs in parts:
+            members[name] = vs
+            for v in vs:
+                colour[v] = name
+
+    def _undo(self, mark: int) -> None:
+        while len(self.trail) > mark:
+            side, old, vs, names = self.trail.pop()
+            for name in names:
+                for v in self.members[side].pop(name):
+                    self.colour[side][v] = old
+            self.members[side][old] = vs
+
+    def _refine(self, queue: list[int]) -> bool:
+        """Splits classes until all members of a class have equally many neighbours in every class; False if the sides differ."""
+        waiting = set(queue)
+        while queue:
+            c = queue.pop()
+            waiting.discard(c)
+            seen: list[dict] = []
+            for side in (0, 1):
+                counts: dict[int, int] = {}
+                adj = self.adj[side]
+                for v in self.members[side][c]:
+                    self._spend(1 + len(adj[v]))
+                    for w in adj[v]:
+                        counts[w] = counts.get(w, 0) + 1
+                by: dict = {}
+                colour = self.colour[side]
+                for v, n in counts.items():
+                    by.setdefault(colour[v], {}).setdefault(n, []).append(v)
+                seen.append(by)
+            if {d: {n: len(vs) for n, vs in x.items()} for d, x in seen[0].items()} != {d: {n: len(vs) for n, vs in x.items()} for d, x in seen[1].items()}:
+                return False
+            for d in sorted(seen[0]):
+                kinds = sorted(seen[0][d])
+                touched = sum(len(vs) for vs in seen[0][d].values())
+                whole = touched == len(self.members[0][d])
+                if whole and len(kinds) == 1:
+                    continue
+                moved = kinds[1:] if whole else kinds  # one part keeps the name
+                names = [self.fresh + i for i in range(len(moved))]
+                self.fresh += len(moved)
+                for side in (0, 1):
+                    parts = [(name, sorted(seen[side][d][n])) for name, n in zip(names, moved)]
+                    gone = {v for _, vs in parts for v in vs}
+                    self._split(side, d, parts, [v for v in self.members[side][d] if v not in gone])
+                for name in names:
+                    queue.append(name)
+                    waiting.add(name)
+        return True
+
+    def _alone(self, v: int, w: int) -> bool:
+        """v on the one side and w on the other get a class of their own; False if that cannot be."""
+        c = self.colour[0][v]
+        if self.colour[1].get(w) != c:
+            return False
+        if len(self.members[0][c]) > 1:
+            name, self.fresh = self.fresh, self.fresh + 1
+            for side, x in ((0, v), (1, w)):
+                self._split(side, c, [(name, [x])], [y for y in self.members[side][c] if y != x])
+            return self._refine([name])
+        return True
+
+    def _verified(self, f: dict[int, int]) -> dict[int, int] | None:
+        a, b = self.adj
+        self._spend(sum(map(len, a.values())))
+        return f if all(sorted([f[w] for w in ws]) == sorted(b[f[v]]) for v, ws in a.items()) else None
+
+    def _map(self) -> dict[int, int] | None:
+        """The map that the classes fix; where they fix nothing, a vertex stays if it is in the same class on both sides."""
+        f = {}
+        for c, vs in self.members[0].items():
+            ws = self.members[1][c]
+            if len(vs) == 1:
+                f[vs[0]] = ws[0]
+            elif set(vs) != set(ws):
                 return None
-            names = {s: i for i, s in enumerate(sorted(set(seen[0].values())))}
-            colours = tuple({v: names[s] for v, s in side.items()} for side in seen)
-            if len(names) == cells:
-                return colours
-            cells = len(names)
-
-    def search(self, colours: tuple[Colours, Colours]) -> dict[int, int] | None:
-        """An isomorphism that keeps colours, as a map, or None."""
-        stable = self.refined(colours)
-        if stable is None:
-            return None
-        classes: tuple[dict, dict] = (defaultdict(list), defaultdict(list))
-        for side, found in zip(stable, classes):
-            for v, c in side.items():
-                found[c].append(v)
-        open_ = [c for c, vs in classes[0].items() if len(vs) > 1]
-        if not open_:
-            image = {c: vs[0] for c, vs in classes[1].items()}
-            f = {v: image[c] for v, c in stable[0].items()}
-            a, b = self.adj
-            return f if all(sorted(f[w] for w in ws) == sorted(b[f[v]]) for v, ws in a.items()) else None
-        c = min(open_, key=lambda x: (len(classes[0][x]), x))
-        v, fresh = min(classes[0][c]), len(stable[0]) + 1
-        for w in sorted(classes[1][c]):
-            f = self.search(({**stable[0], v: fresh}, {**stable[1], w: fresh}))
+            else:
+                f.update((v, v) for v in vs)
+        return self._verified(f)
+
+    def _choice(self, open_: list[int]) -> tuple[int, list[int]]:
+        """The vertex to map next and where it may go: of one graph with itself one that cannot stay, to those that are left without a
+        source, so that what is exchanged closes and all else stays."""
+        if self.adj[0] is self.adj[1]:
+            for c in open_:
+                here, there = set(self.members[0][c]), set(self.members[1][c])
+                self._spend(len(here))
+                if here != there:
+                    return min(here - there), sorted(there, key=lambda w: (w in here, w))
+        return min(self.members[0][open_[0]]), sorted(self.members[1][open_[0]])
+
+    def _found(self) -> dict[int, int] | None:
+        """Depth first over the choices that are left, from the classes as they are."""
+        stack: list[tuple] = []
+        while True:
+            self._spend(len(self.members[0]))
+            open_ = [(len(vs), c) for c, vs in self.members[0].items() if len(vs) > 1]
+            f = self._map() if not open_ or self.adj[0] is self.adj[1] else None
             if f is not None:
                 return f
-        return None
+            if open_:
+                v, choices = self._choice([c for _, c in sorted(open_)])
+                stack.append((len(self.trail), v, iter(choices)))
+            ok = False
+            while stack and not ok:
+                mark, v, choices = stack[-1]
+                self._undo(mark)
+                w = next(choices, None)
+                if w is None:
+                    stack.pop()
+                else:
+                    ok = self._alone(v, w)
+            if not ok:
+                return None
+
+    def isomorphism(self, v: int | None = None, w: int | None = None) -> dict[int, int] | None:
+        """A map that keeps colours, v going to w if they are given, or None. The matcher is as before afterwards."""
+        if not self.possible:
+            return None
+        mark = len(self.trail)
+        try:
+            return self._found() if v is None or self._alone(v, w) else None
+        finally:
+            self._undo(mark)
 
 
 def isomorphism(a: Adjacency, b: Adjacency, ca: Colours, cb: Colours, most: int = MAX_STEPS) -> dict[int, int] | None:
-    return Matcher(a, b, most).search((ca, cb)) if len(a) == len(b) else None
+    return Matcher(a, b, ca, cb, most).isomorphism() if len(a) == len(b) else None
 
 
 class Union:
@@ -116,62 +228,64 @@ def local_orbits(adj: Adjacency, colour: Colours, most: int = MAX_STEPS) -> dict
     keep = {v: [w for w in ws if w not in gone] for v, ws in adj.items() if v not in gone}
     names = {k: i for i, k in enumerate(sorted({(colour[v], len(kinds[v]), any(kinds[v])) for v in keep}))}
     start = {v: names[colour[v], len(kinds[v]), any(kinds[v])] for v in keep}
-    matcher = Matcher(keep, keep, most)
-    stable = matcher.refined((start, start))[0]
-    cells: dict = defaultdict(list)
-    for v, c in stable.items():
-        cells[c].append(v)
-    for cell in sorted(cells.values()):
+    matcher = Matcher(keep, keep, start, start, most)
+    for cell in sorted(sorted(vs) for vs in matcher.members[0].values()):
         heads: list[int] = []
-        for w in sorted(cell):
+        for w in cell:
             if any(union.find(w) == union.find(h) for h in heads):
                 continue
             for h in heads:
-                f = matcher.search(({**stable, h: -1}, {**stable, w: -1}))
+                f = matcher.isomorphism(h, w)
                 if f is not None:
                     for x, y in f.items():
-                        union.join(x, y)
+                        if x != y:
+                            union.join(x, y)
                     break
             else:
                 heads.append(w)
     return {v: union.find(v) for v in adj}
 
 
-def _searched(frame: pd.DataFrame) -> pd.DataFrame:
-    """Orbits of components that may be isomorphic (one group): id, cell of its orbit, exact."""
-    by: dict = defaultdict(list)
-    for row in frame.itertuples(index=False):
-        by[row.comp].append(row)
-    kinds: list[tuple] = []
-    out = []
-    for comp in sorted(by):
-        adj = {r.id: [int(w) for w in r.around] for r in by[comp]}
-        colour = {r.id: int(r.cell) for r in by[comp]}
-        try:
-            for a, ca, orbit in kinds:
-                f = isomorphism(a, adj, ca, colour)
-                if f is not None:
-                    out += [(w, orbit[v], True) for v, w in f.items()]
-                    break
-            else:
-                orbit = local_orbits(adj, colour)
-                kinds.append((adj, colour, orbit))
-                out += [(v, c, True) for v, c in orbit.items()]
-        except TooHard:
-            out += [(r.id, r.cell, False) for r in by[comp]]
-    return pd.DataFrame(out, columns=["id", "orbit", "exact"])
+def _graph(payload) -> tuple[Adjacency, Colours]:
+    return {int(r["id"]): [int(w) for w in r["around"]] for r in payload}, {int(r["id"]): int(r["cell"]) for r in payload}
+
+
+def _mapped(own, other) -> list[tuple] | None:
+    """The map from the representative's vertices; an empty one if the search took too long."""
+    a, ca = _graph(own)
+    b, cb = _graph(other)
+    if a == b:
+        return [(v, v) for v in a]
+    try:
+        f = isomorphism(a, b, ca, cb)
+    except TooHard:
+        return []
+    return None if f is None else list(f.items())
+
+
+def _own_orbits(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for f in frames:
+        for name, payload in zip(f["name"], f["payload"]):
+            adj, colour = _graph(payload)
+            try:
+                rows = [(name, v, c, True) for v, c in local_orbits(adj, colour).items()]
+            except TooHard:
+                rows = [(name, v, c, False) for v, c in colour.items()]
+            yield pd.DataFrame(rows, columns=["rep", "v", "orbit", "exact"])
 
 
-def exact_orbits(g, max_component: int = 20_000, init: DataFrame | None = None) -> tuple[DataFrame, bool]:
+def exact_orbits(g, max_component: int = 20_000, init: DataFrame | None = None, stable: DataFrame | None = None) -> tuple[DataFrame, bool]:
     """id, cell (least id of the orbit), and whether all of it is proved.
 
     Settled without search: trees (the colouring is exact on forests, among trees), and components all of whose cells are
-    single. The rest is grouped by size and multiset of colours; only within such a group can components be isomorphic.
+    single. The rest is grouped by size and multiset of colours; only within such a group can components be isomorphic. Each is
+    compared with its group's representative in a row of its own, and orbits are searched in representatives only. stable is the
+    stable colouring, if it is known already.
     """
     from orbitguard.operators.partition import named, refine
 
     g = g.stored()
-    cells = refine(g, init)
+    cells = refine(g, init) if stable is None else stable
     comp = contracted_components(g.edges)
     v = checkpointed(cells.join(comp, "id", "left").select("id", "cell", F.coalesce("comp", "id").alias("comp")))
     size = v.groupBy("cell").agg(F.count("*").alias("cell_size"))
@@ -180,12 +294,19 @@ def exact_orbits(g, max_component: int = 20_000, init: DataFrame | None = None)
     kind = tally.join(size, "cell").groupBy("comp").agg(F.sum("k").alias("n"), F.max("cell_size").alias("most"), F.bit_xor(F.xxhash64("cell", "k")).alias("x"))
     kind = kind.join(edges, "comp", "left").withColumn("e", F.coalesce("e", F.lit(0)))
     hard = checkpointed(kind.filter("e >= n and most > 1"))
-    large = hard.filter(F.col("n") > max_component)
-    complete = large.isEmpty()
+    complete = hard.filter(F.col("n") > max_component).isEmpty()
     todo = v.join(hard.filter(F.col("n") <= max_component).select("comp", "n", "x"), "comp")
-    around = g.arcs.groupBy(F.col("src").alias("id")).agg(F.collect_list("dst").alias("around"))
-    rows = todo.join(around, "id").select("id", "cell", "comp", "around", "n", "x")
-    found = checkpointed(rows.groupBy("n", "x").applyInPandas(_searched, "id long, orbit long, exact boolean"))
-    complete = complete and found.filter("not exact").isEmpty()
+    around = g.arcs.groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list("dst")).alias("around"))
+    rows = todo.join(around, "id").groupBy(F.col("comp").alias("name"), "n", "x").agg(F.array_sort(F.collect_list(F.struct("id", "cell", "around"))).alias("payload"))
+    rows = checkpointed(rows)
+    if rows.isEmpty():
+        return checkpointed(named(v.select("id", F.col("cell").alias("c")), "c")), complete
+    met = checkpointed(represented(rows, ["n", "x"], F.size("payload"), _mapped, "array<struct<v: long, w: long>>"))
+    heads = rows.join(met.select(F.col("rep").alias("name")).distinct(), "name", "left_semi")
+    own = heads.repartition("name").select("name", "payload").mapInPandas(_own_orbits, "rep long, v long, orbit long, exact boolean")
+    own = checkpointed(own)
+    maps = met.select("rep", F.explode("result").alias("m")).select("rep", "m.v", "m.w")
+    found = maps.join(own, ["rep", "v"]).select(F.col("w").alias("id"), "orbit")
+    complete = complete and own.filter("not exact").isEmpty() and met.filter("size(result) = 0").isEmpty()
     both = v.join(found, "id", "left").select("id", F.coalesce("orbit", "cell").alias("c"))
     return checkpointed(named(both, "c")), complete

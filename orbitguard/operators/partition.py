@@ -40,7 +40,7 @@ def _exact_round(g, cells: DataFrame) -> DataFrame:
 def refine(g, start: DataFrame | None = None, max_rounds: int | None = None, exact: bool = False) -> DataFrame:
     """The coarsest equitable partition finer than start (id, cell; default: all in one cell), or its state after max_rounds.
 
-    Colours are 128-bit hashes. A round never joins cells again, so it is over when their number stays the same.
+    Colours are 128-bit hashes. A round never joins cells again, so it is over when their number stays the same over two rounds.
     """
     g = g.stored()
     cells = start.select("id", "cell") if start is not None else g.vertices.select("id", F.lit(0).cast("long").alias("cell"))
@@ -54,12 +54,14 @@ def refine(g, start: DataFrame | None = None, max_rounds: int | None = None, exa
                 break
             count, max_rounds = n, None if max_rounds is None else max_rounds - 1
         return now
-    now = checkpointed(cells.select("id", F.xxhash64(F.lit(5), "cell").alias("a"), F.xxhash64(F.lit(6), "cell").alias("b")))
-    count = now.select("a", "b").distinct().count()
-    rounds = 0
+    now = cells.select("id", F.xxhash64(F.lit(5), "cell").alias("a"), F.xxhash64(F.lit(6), "cell").alias("b"))
+    count, rounds = 1 if start is None else 0, 0
     while max_rounds is None or rounds < max_rounds:
-        now = checkpointed(_round(g, now))
-        rounds += 1
+        # two rounds a checkpoint: further rounds change nothing once the colouring is stable
+        for _ in range(2 if max_rounds is None else min(2, max_rounds - rounds)):
+            now = _round(g, now)
+            rounds += 1
+        now = checkpointed(now)
         n = now.select("a", "b").distinct().count()
         if n == count:
             break

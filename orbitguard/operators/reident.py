@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from collections import defaultdict
-
-import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from orbitguard.functions.hashing import multiset_hash
+from orbitguard.operators.matching import represented
 from orbitguard.operators.partition import named
+from orbitguard.plans.iterate import checkpointed
 
 
 def degree(g) -> DataFrame:
@@ -17,9 +17,9 @@ def degree(g) -> DataFrame:
     return g.vertices.join(d, "id", "left").select("id", F.coalesce("f", F.lit(0)).cast("long").alias("f"))
 
 
-def triangles(g) -> DataFrame:
+def triangles(g, degrees: DataFrame | None = None) -> DataFrame:
     """id, f: triangles through the vertex. Edges point to the end of larger degree, so no vertex has many of them."""
-    d = degree(g)
+    d = degree(g) if degrees is None else degrees
     e = g.edges.join(d.withColumnsRenamed({"id": "src", "f": "ds"}), "src").join(d.withColumnsRenamed({"id": "dst", "f": "dd"}), "dst")
     up = (F.col("ds") < F.col("dd")) | ((F.col("ds") == F.col("dd")) & (F.col("src") < F.col("dst")))
     o = e.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("a"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("b"))
@@ -34,8 +34,6 @@ def degree_sequence(g, desc: bool = False, as_hash: bool = False) -> DataFrame:
     d = degree(g).withColumnsRenamed({"id": "dst", "f": "d"})
     met = g.arcs.join(d, "dst")
     if as_hash:
-        from orbitguard.functions.hashing import multiset_hash
-
         s = met.groupBy("src", "d").agg(F.count("*").alias("n")).groupBy("src").agg(multiset_hash("d", "n").alias("f"))
         return g.vertices.join(s, g.vertices["id"] == s["src"], "left").select("id", F.coalesce("f", F.lit(0)).alias("f"))
     s = met.groupBy("src").agg(F.sort_array(F.collect_list("d"), asc=not desc).alias("f"))
@@ -94,11 +92,39 @@ def reid_power(features: DataFrame, cells: DataFrame) -> DataFrame:
     """One row: unique vertices and exchangeable pairs by the measure and by the cells; r and s, their ratios (null where undefined)."""
     a = _sizes(measure_partition(features)).withColumnsRenamed({"singles": "unique_by_measure", "pairs": "pairs_by_measure"})
     b = _sizes(cells).withColumnsRenamed({"singles": "unique_by_cell", "pairs": "pairs_by_cell"})
-    both = a.crossJoin(b)  # one row each
+    return _ratios(a.crossJoin(b))  # one row each
+
+
+def _ratios(both: DataFrame) -> DataFrame:
     ratio = lambda x, y: F.round(F.try_divide(F.col(x).cast("double"), F.col(y).cast("double")), 6)
     return both.withColumns({"r": ratio("unique_by_measure", "unique_by_cell"), "s": ratio("pairs_by_cell", "pairs_by_measure")})
 
 
+def feature_table(g) -> DataFrame:
+    """id, degree, triangles and sequence (128 bits that stand for the neighbours' degrees): all measures from one table of degrees."""
+    d = checkpointed(degree(g))
+    met = g.arcs.join(d.withColumnsRenamed({"id": "dst", "f": "d"}), "dst").groupBy("src", "d").agg(F.count("*").alias("n"))
+    s = met.groupBy(F.col("src").alias("id")).agg(F.concat_ws(":", multiset_hash("d", "n", salt=1), multiset_hash("d", "n", salt=2)).alias("sequence"))
+    t = triangles(g, d).withColumnRenamed("f", "triangles")
+    return d.withColumnRenamed("f", "degree").join(t, "id").join(s, "id", "left").withColumn("sequence", F.coalesce("sequence", F.lit("")))
+
+
+def measure_sizes(features: DataFrame) -> DataFrame:
+    """measure, n: for degree, triangles, sequence and combined (sequence and triangles) the size of each class of equal values."""
+    text = lambda c: F.col(c).cast("string")
+    kinds = {"degree": text("degree"), "triangles": text("triangles"), "sequence": F.col("sequence"), "combined": F.concat_ws("/", "sequence", text("triangles"))}
+    each = features.select(F.explode(F.array(*[F.struct(F.lit(m).alias("measure"), v.alias("f")) for m, v in kinds.items()])).alias("x")).select("x.*")
+    return each.groupBy("measure", "f").agg(F.count("*").alias("n"))
+
+
+def reid_powers(features: DataFrame, cells: DataFrame) -> DataFrame:
+    """As reid_power, a row for each measure of a feature_table, in one pass."""
+    singles = F.sum((F.col("n") == 1).cast("long")).alias("unique_by_measure")
+    pairs = F.sum(F.col("n").cast("decimal(38,0)") * (F.col("n") - 1)).cast("decimal(38,0)").alias("pairs_by_measure")
+    a = measure_sizes(features).groupBy("measure").agg(singles, pairs)
+    return _ratios(a.crossJoin(_sizes(cells).withColumnsRenamed({"singles": "unique_by_cell", "pairs": "pairs_by_cell"})))  # one row
+
+
 # ---------------------------------------------------------------- neighbourhoods
 
 def ego_signature(g, exact: bool = False) -> DataFrame:
@@ -116,31 +142,33 @@ def ego_signature(g, exact: bool = False) -> DataFrame:
     sig = g.vertices.join(each, "id", "left").select("id", F.xxhash64(F.coalesce("n", F.lit(0)), F.coalesce("x", F.lit(0))).alias("f"))
     if not exact:
         return sig
-    pairs = rim.groupBy("id").agg(F.collect_list(F.struct("v", "w")).alias("rim"))
-    rows = sig.join(spoke.groupBy("id").agg(F.collect_list("v").alias("spokes")), "id", "left").join(pairs, "id", "left")
-    return rows.groupBy("f").applyInPandas(_same_ego, "id long, f long")
-
-
-def _same_ego(frame: pd.DataFrame) -> pd.DataFrame:
+    # neighbourhoods without a rim are stars, alike if they are equally large: settled without a search
+    some = rim.select("id").distinct()
+    plain = sig.join(some, "id", "left_anti")
+    named_stars = named(plain, "f").withColumnRenamed("cell", "f")
+    ego = spoke.join(some, "id", "left_semi").groupBy("id").agg(F.array_sort(F.collect_list("v")).alias("spokes"))
+    ego = ego.join(rim.groupBy("id").agg(F.array_sort(F.collect_list(F.struct("v", "w"))).alias("rim")), "id").join(sig, "id")
+    rows = ego.select(F.col("id").alias("name"), "f", F.struct("spokes", "rim").alias("payload"))
+    found = represented(rows, ["f"], F.size("payload.rim"), _same_ego, "boolean")
+    return named_stars.unionByName(found.select(F.col("name").alias("id"), F.col("rep").alias("f")))
+
+
+def _ego(payload) -> tuple[dict, dict]:
+    """The neighbourhood with its centre as -1."""
+    adj: dict = {-1: [int(v) for v in payload["spokes"]]}
+    for v in adj[-1]:
+        adj[v] = [-1]
+    for p in payload["rim"]:
+        adj[int(p["v"])].append(int(p["w"]))
+    return adj, {v: int(v == -1) for v in adj}
+
+
+def _same_ego(own, other) -> bool | None:
     from orbitguard.operators.exact import isomorphism
 
-    kinds, out = [], []
-    for row in frame.sort_values("id").itertuples(index=False):
-        adj: dict = defaultdict(list)
-        adj[row.id] = [int(v) for v in row.spokes] if row.spokes is not None else []
-        for v in adj[row.id]:
-            adj[v].append(row.id)
-        for p in row.rim if row.rim is not None else []:
-            adj[p["v"]].append(p["w"])
-        colour = {v: int(v == row.id) for v in adj}
-        for first, a, c in kinds:
-            if isomorphism(a, dict(adj), c, colour) is not None:
-                out.append((row.id, first))
-                break
-        else:
-            kinds.append((row.id, dict(adj), colour))
-            out.append((row.id, row.id))
-    return pd.DataFrame(out, columns=["id", "f"])
+    a, ca = _ego(own)
+    b, cb = _ego(other)
+    return True if isomorphism(a, b, ca, cb) is not None else None
 
 
 def anonymity_level(features: DataFrame) -> int:

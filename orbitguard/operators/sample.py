@@ -11,14 +11,14 @@ from dataclasses import dataclass
 from random import Random
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orbitguard.functions.hashing import keyed, uniform01
 from orbitguard.operators.anonymize import copy_cells
 from orbitguard.operators.backbone import backbone
 from orbitguard.operators.partition import cell_stats
-from orbitguard.plans.iterate import checkpointed
+from orbitguard.plans.iterate import broadcast_if_small, checkpointed, running_sum_by
 from orbitguard.sources.graph import Graph
 
 
@@ -29,18 +29,23 @@ def weights(stats: DataFrame, kind: str = "inverse_degree") -> DataFrame:
     return stats.select("cell", raw.alias("w")).crossJoin(F.broadcast(total)).select("cell", (F.col("w") / F.col("total")).alias("p"))
 
 
+#: Slots made from one row at once.
+BLOCK = 4096
+
+
 def arrivals(slots: DataFrame, seed: str, samples: int) -> DataFrame:
-    """slots(cell, unit, cap, p) to sample_id, cell, slot, unit and the arrival of each slot."""
-    s = slots.filter("cap > 0").withColumn("sample_id", F.explode(F.sequence(F.lit(0), F.lit(samples - 1)))).withColumn("slot", F.explode(F.expr("sequence(1, cast(cap as int))")))
-    gap = -F.log(1.0 - uniform01(seed, "sample_id", "cell", "slot")) / F.col("p")
-    upto = Window.partitionBy("sample_id", "cell").orderBy("slot").rowsBetween(Window.unboundedPreceding, 0)
-    return s.withColumn("gap", gap).withColumn("arrival", F.sum("gap").over(upto)).select("sample_id", "cell", "slot", "unit", "arrival")
+    """slots(cell, unit, cap, p) to sample_id, cell, slot, unit and the arrival of each slot. A cell of many slots is made in blocks."""
+    s = slots.filter("cap > 0").withColumn("sample_id", F.explode(F.sequence(F.lit(0), F.lit(samples - 1))))
+    s = s.withColumn("first", F.explode(F.expr(f"sequence(1L, cast(cap as long), {BLOCK}L)")))
+    s = s.withColumn("slot", F.explode(F.expr(f"sequence(first, least(first + {BLOCK - 1}L, cast(cap as long)))")))
+    s = s.withColumn("gap", -F.log(1.0 - uniform01(seed, "sample_id", "cell", "slot")) / F.col("p"))
+    s = running_sum_by(s, ["sample_id", "cell"], ["slot"], F.col("gap"), "earlier")
+    return s.select("sample_id", "cell", "slot", "unit", (F.col("earlier") + F.col("gap")).alias("arrival"))
 
 
 def allocate(slots: DataFrame, n: int, seed: str, samples: int) -> DataFrame:
     """sample_id, cell, taken: slots taken in order of arrival while less than n units are."""
-    order = Window.partitionBy("sample_id").orderBy("arrival", "cell", "slot").rowsBetween(Window.unboundedPreceding, -1)
-    run = arrivals(slots, seed, samples).withColumn("before", F.coalesce(F.sum("unit").over(order), F.lit(0)))
+    run = running_sum_by(arrivals(slots, seed, samples), ["sample_id"], ["arrival", "cell", "slot"], F.col("unit"), "before")
     return run.filter(F.col("before") < n).groupBy("sample_id", "cell").agg(F.count("*").alias("taken"))
 
 
@@ -61,9 +66,13 @@ class Samples:
     vertices: DataFrame
     edges: DataFrame
 
-    def flat(self, most: int = 1 << 10) -> tuple[DataFrame, DataFrame]:
-        """vertices(sample_id, id) and edges(sample_id, src, dst) with one id a vertex."""
-        one = lambda i, c: (F.col(i) * most + F.col(c)).cast("long")
+    def flat(self) -> tuple[DataFrame, DataFrame]:
+        """vertices(sample_id, id) and edges(sample_id, src, dst) with one id a vertex: id * stride + copy, where no copy reaches stride."""
+        top = self.vertices.agg((F.max("copy") + 1).alias("stride"), F.max(F.abs("id")).alias("id")).first()
+        stride = int(top.stride or 1)
+        if (int(top.id or 0) + 1) * stride >= 1 << 63:
+            raise OverflowError(f"ids up to {top.id} with {stride} copies do not fit 64 bits: sample from a graph with dense ids")
+        one = lambda i, c: (F.col(i) * stride + F.col(c)).cast("long")
         e = self.edges.select("sample_id", one("src", "src_copy").alias("a"), one("dst", "dst_copy").alias("b"))
         return self.vertices.select("sample_id", one("id", "copy").alias("id")), e.select("sample_id", F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"))
 
@@ -104,7 +113,7 @@ def pick_root(g: Graph, seed: str, samples: int) -> DataFrame:
     return every.groupBy("sample_id").agg(F.min(F.struct(keyed(seed, F.lit("root"), "sample_id", "id").alias("h"), "id")).alias("m")).select("sample_id", F.col("m.id").alias("root"))
 
 
-#: Arcs up to which the graph is sent to every walking task; beyond it sample_frontier is the way.
+#: Arcs and vertices up to which the graph is sent to every walking task; beyond it sample_frontier is the way.
 WALK_ARCS = 5_000_000
 
 
@@ -137,8 +146,9 @@ def sample_dfs(g: Graph, cells: DataFrame, n: int, p: DataFrame, seed: str = "sa
     import hashlib
 
     g = g.stored()
-    if g.edges.count() * 2 > WALK_ARCS:
-        raise ValueError("too many arcs for one task: use sample_frontier")
+    arcs, vertices = g.edges.count() * 2, g.vertices.count()
+    if max(arcs, vertices) > WALK_ARCS:
+        raise ValueError(f"{arcs} arcs and {vertices} vertices are too many for one task: use sample_frontier")
     adjacency = g.arcs.groupBy("src").agg(F.collect_list("dst").alias("around")).toPandas()  # bounded by WALK_ARCS
     around = {int(s): [int(x) for x in a] for s, a in zip(adjacency["src"], adjacency["around"])}
     cell = {int(i): int(c) for i, c in cells.select("id", "cell").toPandas().itertuples(index=False)}
@@ -181,10 +191,11 @@ def sample_frontier(g: Graph, cells: DataFrame, n: int, p: DataFrame, seed: str
             return chosen.select("sample_id", "id")
         used = chosen.groupBy("sample_id", "cell").agg(F.count("*").alias("used"))
         total = chosen.groupBy("sample_id").agg(F.count("*").alias("total"))
-        rank = F.row_number().over(Window.partitionBy("sample_id", "cell").orderBy("h", "id"))
-        fit = new.withColumn("r", rank).join(quota, ["sample_id", "cell"]).join(used, ["sample_id", "cell"], "left").filter(F.col("r") <= F.col("quota") - F.coalesce("used", F.lit(0)))
-        place = F.row_number().over(Window.partitionBy("sample_id").orderBy("h", "id"))
-        front = checkpointed(fit.withColumn("k", place).join(F.broadcast(total), "sample_id").filter(F.col("k") <= n - F.col("total")).select("sample_id", "id", "cell"))
+        one = F.lit(1)
+        ranked = running_sum_by(new, ["sample_id", "cell"], ["h", "id"], one, "r")
+        fit = ranked.join(quota, ["sample_id", "cell"]).join(used, ["sample_id", "cell"], "left").filter(F.col("r") < F.col("quota") - F.coalesce("used", F.lit(0)))
+        placed = running_sum_by(fit, ["sample_id"], ["h", "id"], one, "k")
+        front = checkpointed(placed.join(broadcast_if_small(checkpointed(total), 1_000_000), "sample_id").filter(F.col("k") < n - F.col("total")).select("sample_id", "id", "cell"))
         if front.isEmpty():
             return chosen.select("sample_id", "id")
         seen = checkpointed(seen.unionByName(new.select("sample_id", "id")))
@@ -200,36 +211,72 @@ def sample_edges(g: Graph, chosen: DataFrame) -> DataFrame:
 def sample_random_vertices(g: Graph, n: int, seed: str = "sample", samples: int = 1) -> DataFrame:
     """A floor for comparison: n vertices of least keyed hash."""
     every = g.vertices.withColumn("sample_id", F.explode(F.sequence(F.lit(0), F.lit(samples - 1))))
-    r = F.row_number().over(Window.partitionBy("sample_id").orderBy(keyed(seed, F.lit("vertex"), "sample_id", "id"), "id"))
-    return every.withColumn("r", r).filter(F.col("r") <= n).select("sample_id", "id")
+    every = every.withColumn("h", keyed(seed, F.lit("vertex"), "sample_id", "id"))
+    return running_sum_by(every, ["sample_id"], ["h", "id"], F.lit(1), "r").filter(F.col("r") < n).select("sample_id", "id")
 
 
 # ---------------------------------------------------------------- the space of samples
 
+#: Cells times vertices up to which the driver counts samples, and cells that it may hold.
+SPACE_STEPS, SPACE_CELLS = 200_000_000, 1_000_000
+
+
 def _ways(sizes: list[tuple[int, int | None]], n: int) -> list[list[int]]:
     """ways[i][t]: vectors of the first i cells (size, most instances or None), all at least 1, of t vertices."""
     ways = [[1] + [0] * n]
     for b, most in sizes:
-        before, now = ways[-1], [0] * (n + 1)
-        for t in range(b, n + 1):
-            now[t] = before[t - b] + now[t - b]
-            if most is not None and t >= b * (most + 1):
-                now[t] -= before[t - b * (most + 1)]
-        ways.append(now)
+        ways.append(_one_more(ways[-1], b, most))
     return ways
 
 
-def sample_space_size(stats: DataFrame, n: int, capped: bool = False, most_cells: int = 100_000) -> int:
-    """How many positive instance vectors give n vertices; capped: no cell above what the published graph has."""
-    rows = stats.select("cell", "b_size", "mu").orderBy("cell").limit(most_cells + 1).collect()
-    if len(rows) > most_cells:
-        raise ValueError("too many cells for the driver's table")
-    return _ways([(r.b_size, r.mu if capped else None) for r in rows], n)[-1][n]
+def _one_more(before: list[int], b: int, most: int | None) -> list[int]:
+    now = [0] * len(before)
+    for t in range(b, len(before)):
+        now[t] = before[t - b] + now[t - b]
+        if most is not None and t >= b * (most + 1):
+            now[t] -= before[t - b * (most + 1)]
+    return now
+
+
+def _kinds(stats: DataFrame, n: int, capped: bool) -> list[tuple[int, int | None, int]]:
+    """b_size, most instances (None: any) and the number of such cells: few rows, whatever the number of cells."""
+    most = F.col("mu") if capped else F.lit(None).cast("long")
+    rows = stats.groupBy("b_size", most.alias("most")).agg(F.count("*").alias("cells")).orderBy("b_size", "most").limit(SPACE_CELLS + 1).collect()
+    steps = sum(r.cells for r in rows) * (n + 1)
+    if len(rows) > SPACE_CELLS or steps > SPACE_STEPS:
+        raise ValueError(f"{steps} steps are too many for the driver's table (at most {SPACE_STEPS})")
+    return [(r.b_size, r.most, r.cells) for r in rows]
+
+
+def sample_space_size(stats: DataFrame, n: int, capped: bool = False) -> int:
+    """How many positive instance vectors give n vertices; capped: no cell above what the published graph has.
+
+    Cells of one size and cap are one row on the driver; without caps their number of ways is a binomial coefficient.
+    """
+    from math import comb
+
+    ways = [1] + [0] * n
+    for b, most, cells in _kinds(stats, n, capped):
+        if most is None:
+            now = [0] * (n + 1)
+            own = [comb(k - 1, cells - 1) for k in range(cells, n // b + 1)]  # compositions of k instances
+            for t, x in enumerate(ways):
+                if x:
+                    for k, c in enumerate(own, cells):
+                        if t + k * b > n:
+                            break
+                        now[t + k * b] += x * c
+            ways = now
+        else:
+            for _ in range(cells):
+                ways = _one_more(ways, b, most)
+    return ways[n]
 
 
 def uniform_instances(stats: DataFrame, n: int, seed: int = 0, capped: bool = True) -> dict[int, int] | None:
-    """One of those vectors, each equally likely; None if there is none."""
-    rows = [(r.cell, r.b_size, r.mu if capped else None) for r in stats.orderBy("cell").collect()]
+    """One of those vectors, each equally likely; None if there is none. Bounded as sample_space_size is."""
+    _kinds(stats, n, capped)
+    rows = [(r.cell, r.b_size, r.mu if capped else None) for r in stats.orderBy("cell").limit(SPACE_STEPS // (n + 1) + 1).collect()]
     ways = _ways([(b, m) for _, b, m in rows], n)
     if not ways[-1][n]:
         return None
@@ -275,9 +322,5 @@ def sample_with_knowledge(g: Graph, cells: DataFrame, n: int, p: DataFrame, acce
     return None
 
 
-
-
 def published_weights(g: Graph, cells: DataFrame, kind: str = "inverse_degree") -> DataFrame:
     return checkpointed(weights(cell_stats(g, cells), kind))
-
-

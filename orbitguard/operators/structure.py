@@ -8,27 +8,47 @@ from pyspark.sql import functions as F
 from orbitguard.plans.iterate import checkpointed
 
 
+#: Rows up to which one task may hold all rows of a key; heavier keys are few and go round the shuffle.
+HEAVY = 100_000
+
+
+def looked_up(left: DataFrame, key: str, right: DataFrame, rows: int, how: str = "inner") -> DataFrame:
+    """left joined with right, which has each key once. Of rows rows of left a key that has more than HEAVY is one of at most
+    rows / HEAVY: those keys' rows of right are broadcast, so that a hub's followers stay where they are."""
+    if rows <= HEAVY:
+        return left.join(right, key, how)
+    heavy = checkpointed(left.groupBy(key).agg(F.count("*").alias("_n")).filter(F.col("_n") > HEAVY).select(key))
+    if heavy.isEmpty():
+        return left.join(right, key, how)
+    few = F.broadcast(checkpointed(right.join(F.broadcast(heavy), key, "left_semi")))
+    hubs = F.broadcast(heavy)
+    return left.join(hubs, key, "left_anti").join(right, key, how).unionByName(left.join(hubs, key, "left_semi").join(few, key, how))
+
+
 def contracted_components(edges: DataFrame) -> DataFrame:
     """id, comp for every end of an edge (src, dst): comp is the least id of its component.
 
     Each round joins a vertex to its least neighbour, follows two pointers and contracts the edges, so the edge set
-    shrinks geometrically and a star is done in one round. A hub is met by partial aggregation only.
+    shrinks geometrically and a star is done in one round. A hub is met by partial aggregation and by broadcast only.
     """
     left = checkpointed(edges.filter("src <> dst").select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct())
     found = None
-    while not left.isEmpty():
+    while n := left.count():
         arcs = left.unionByName(left.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
         up = arcs.groupBy("src").agg(F.min("dst").alias("n")).select(F.col("src").alias("id"), F.least("src", "n").alias("up"))
+        up = up if n <= HEAVY else checkpointed(up)
         for _ in range(2):
             over = up.select(F.col("id").alias("up"), F.col("up").alias("further"))
-            up = up.join(over, "up", "left").select("id", F.coalesce("further", "up").alias("up"))
+            up = looked_up(up, "up", over, n, "left").select("id", F.coalesce("further", "up").alias("up"))
         up = checkpointed(up)
-        ends = left.join(up.withColumnsRenamed({"id": "src", "up": "a"}), "src").join(up.withColumnsRenamed({"id": "dst", "up": "b"}), "dst")
+        ends = looked_up(left, "src", up.withColumnsRenamed({"id": "src", "up": "a"}), n)
+        ends = looked_up(ends, "dst", up.withColumnsRenamed({"id": "dst", "up": "b"}), n)
         left = checkpointed(ends.filter("a <> b").select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct())
         if found is None:
-            found = up.withColumnRenamed("up", "comp")
+            found, ids = up.withColumnRenamed("up", "comp"), n
         else:
-            found = found.join(up.select(F.col("id").alias("comp"), "up"), "comp", "left").select("id", F.coalesce("up", "comp").alias("comp"))
+            found = looked_up(found, "comp", up.select(F.col("id").alias("comp"), "up"), ids, "left").select("id", F.coalesce("up", "comp").alias("comp"))
+            found = found if ids <= HEAVY else checkpointed(found)
     if found is None:
         return left.select(F.col("src").alias("id"), F.col("dst").alias("comp"))
     return checkpointed(found)

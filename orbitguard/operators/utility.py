@@ -9,8 +9,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from orbitguard.functions.hashing import keyed
-from orbitguard.operators.structure import bfs, contracted_components
-from orbitguard.plans.iterate import checkpointed
+from orbitguard.operators.structure import contracted_components
+from orbitguard.plans.iterate import checkpointed, running_sum_by
 
 
 def _keys(vertices: DataFrame) -> list[str]:
@@ -58,12 +58,40 @@ def sampled_pairs(vertices: DataFrame, pairs: int, seed: str) -> DataFrame:
 
 
 def path_lengths(vertices: DataFrame, edges: DataFrame, pairs: int = 500, seed: str = "pairs") -> DataFrame:
-    """keys, a, b, value: hops between sampled pairs, -1 where there is no path. All sources of all graphs advance together."""
+    """keys, a, b, value: hops between sampled pairs, -1 where there is no path.
+
+    All sources of all graphs advance together, one bit each: a level moves one row a reached vertex, whose words say which
+    sources reached it, and joins them by bitwise or on the map side. It ends when all pairs have met or nothing is new.
+    """
     keys = _keys(vertices)
     p = checkpointed(sampled_pairs(vertices, pairs, seed))
-    sources = p.select(*keys, "a").distinct().withColumn("id", F.col("a"))
-    found = bfs(checkpointed(both_ways(edges)), sources)
-    return p.join(found.select(*keys, "a", F.col("id").alias("b"), F.col("depth").alias("value")), [*keys, "a", "b"], "left").withColumn("value", F.coalesce("value", F.lit(-1)))
+    number = F.row_number().over(Window.partitionBy(*keys).orderBy("a")) - 1
+    sources = p.select(*keys, "a").distinct().withColumn("no", number)
+    left = checkpointed(p.join(sources, [*keys, "a"]))
+    words = [f"w{i}" for i in range(-(-pairs // 64))]
+    bit = lambda i: F.when(F.floor(F.col("no") / 64) == i, F.expr("shiftleft(1L, cast(no % 64 as int))")).otherwise(F.lit(0).cast("long"))
+    front = seen = checkpointed(sources.select(*keys, F.col("a").alias("id"), *[bit(i).alias(w) for i, w in enumerate(words)]))
+    arcs = checkpointed(both_ways(edges))
+    word = F.element_at(F.array(*words), (F.floor(F.col("no") / 64) + 1).cast("int"))
+    hit = F.expr("shiftright(_word, cast(no % 64 as int)) & 1") == 1
+    found, depth = [], 0
+    while not left.isEmpty():
+        depth += 1
+        step = front.withColumnRenamed("id", "src").join(arcs, [*keys, "src"]).groupBy(*keys, F.col("dst").alias("id")).agg(*[F.bit_or(w).alias(w) for w in words])
+        before = seen.select(*keys, "id", *[F.col(w).alias(f"_{w}") for w in words])
+        new = step.join(before, [*keys, "id"], "left").select(*keys, "id", *[F.col(w).bitwiseAND(F.bitwise_not(F.coalesce(f"_{w}", F.lit(0).cast("long")))).alias(w) for w in words])
+        front = checkpointed(new.filter(" or ".join(f"{w} <> 0" for w in words)))
+        if front.isEmpty():
+            break
+        met = front.withColumnRenamed("id", "b").join(left, [*keys, "b"]).withColumn("_word", word)
+        met = checkpointed(met.filter(hit).select(*keys, "a", "b", F.lit(depth).alias("value")))
+        found.append(met)
+        left = checkpointed(left.join(met, [*keys, "a", "b"], "left_anti"))
+        seen = checkpointed(seen.unionByName(front).groupBy(*keys, "id").agg(*[F.bit_or(w).alias(w) for w in words]))
+    out = left.select(*keys, "a", "b", F.lit(-1).alias("value"))
+    for met in found:
+        out = out.unionByName(met)
+    return out
 
 
 def path_length_distribution(vertices: DataFrame, edges: DataFrame, pairs: int = 500, seed: str = "pairs") -> tuple[DataFrame, DataFrame]:
@@ -94,15 +122,14 @@ def resilience(vertices: DataFrame, edges: DataFrame, fractions: list[float]) ->
     Degrees are those of the whole graph. All fractions run as one graph of disjoint parts.
     """
     keys = _keys(vertices)
-    d = degrees(vertices, edges)
-    r = F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("f"), "id"))
-    total = F.count("*").over(Window.partitionBy(*keys))
-    ranked = checkpointed(d.withColumn("r", r).withColumn("total", total).select(*keys, "id", "r", "total"))
+    ranked = running_sum_by(degrees(vertices, edges), keys, [F.desc("f"), "id"], F.lit(1), "r")
+    total = ranked.groupBy(*keys).agg(F.count("*").alias("total")) if keys else ranked.agg(F.count("*").alias("total"))
+    ranked = checkpointed((ranked.join(total, keys) if keys else ranked.crossJoin(total)).select(*keys, "id", "r", "total"))
     parts = F.array(*[F.struct(F.lit(i).alias("part"), F.lit(float(f)).alias("fraction")) for i, f in enumerate(fractions)])
     gone = F.floor(F.round(F.col("fraction") * F.col("total"), 9))
-    kept = ranked.withColumn("x", F.explode(parts)).select(*keys, "id", "r", "total", "x.part", "x.fraction").filter(F.col("r") > gone)
-    # one integer a vertex, part and key, so that the components of all parts come from one run
-    kept = checkpointed(kept.withColumn("node", F.xxhash64(*keys, "part", "id")))
+    kept = ranked.withColumn("x", F.explode(parts)).select(*keys, "id", "r", "total", "x.part", "x.fraction").filter(F.col("r") >= gone)
+    # one dense integer a vertex, part and key, so that the components of all parts come from one run
+    kept = checkpointed(running_sum_by(kept, [], [*keys, "part", "id"], F.lit(1).cast("long"), "node"))
     e = edges.join(kept.select(*keys, "part", F.col("id").alias("src"), F.col("node").alias("a")), [*keys, "src"]).join(kept.select(*keys, "part", F.col("id").alias("dst"), F.col("node").alias("b")), [*keys, "part", "dst"])
     comp = contracted_components(e.select(F.col("a").alias("src"), F.col("b").alias("dst")))
     size = kept.join(comp, kept["node"] == comp["id"], "left").groupBy(*keys, "fraction", F.coalesce("comp", "node").alias("c")).agg(F.count("*").alias("n"), F.max("total").alias("total"))
@@ -149,25 +176,33 @@ def resilience_adaptive(vertices: DataFrame, edges: DataFrame, steps: int, max_v
 # ---------------------------------------------------------------- comparison
 
 def ks(samples: DataFrame, original: DataFrame, keys: list[str]) -> DataFrame:
-    """keys, ks: the largest distance between the cumulative distributions of each sample (keys, value, n) and the original (value, n)."""
-    o = original.select("value", F.col("n").alias("on"))
-    every = samples.select(*keys).distinct()
-    mine = samples.select(*keys, "value", F.col("n").alias("sn"))
-    theirs = every.crossJoin(F.broadcast(o)) if keys else o  # few values in a distribution
-    both = mine.join(theirs, [*keys, "value"], "full_outer")
-    upto = Window.partitionBy(*keys).orderBy("value").rowsBetween(Window.unboundedPreceding, 0)
-    total = Window.partitionBy(*keys)
+    """keys, ks: the largest distance between the cumulative distributions of each sample (keys, value, n) and the original (value, n).
+
+    The original may have some of the keys (such as property). Between two values of a sample its distribution is flat, so the distance is
+    largest at one of them or just before: the original is looked up there by an equi-join, never met with every sample.
+    """
+    shared = [k for k in keys if k in original.columns]
     zero = F.lit(0)
-    part = lambda c: F.sum(F.coalesce(c, zero)).over(upto) / F.sum(F.coalesce(c, zero)).over(total)
-    gap = both.withColumn("gap", F.abs(part("sn") - part("on")))
-    worst = F.round(F.max("gap"), 9).alias("ks")
-    return gap.groupBy(*keys).agg(worst) if keys else gap.agg(worst)
+    own = original.select(*shared, "value", F.col("n").alias("on"))
+    values = own.unionByName(samples.select(*shared, "value").distinct().withColumn("on", zero)).groupBy(*shared, "value").agg(F.sum("on").alias("on"))
+    theirs = running_sum_by(values, shared, ["value"], F.col("on"), "below")
+    mine = samples.select(*keys, "value", F.col("n").alias("sn"))
+    met = running_sum_by(mine, keys, ["value"], F.col("sn"), "before").join(theirs, [*shared, "value"])
+    size = mine.groupBy(*keys).agg(F.sum("sn").alias("st")) if keys else mine.agg(F.sum("sn").alias("st"))
+    other = own.groupBy(*shared).agg(F.sum("on").alias("ot")) if shared else own.agg(F.sum("on").alias("ot"))
+    met = met.join(size, keys) if keys else met.crossJoin(size)
+    met = met.join(other, shared) if shared else met.crossJoin(other)  # one row
+    at = F.abs((F.col("before") + F.col("sn")) / F.col("st") - (F.col("below") + F.col("on")) / F.col("ot"))
+    just_before = F.abs(F.col("before") / F.col("st") - F.col("below") / F.col("ot"))
+    worst = F.round(F.max(F.greatest(at, just_before)), 9).alias("ks")
+    return met.groupBy(*keys).agg(worst) if keys else met.agg(worst)
 
 
 def ks_convergence(per_sample: DataFrame) -> DataFrame:
-    """sample_id, mean_ks: the mean of the samples up to each."""
-    upto = Window.orderBy("sample_id").rowsBetween(Window.unboundedPreceding, 0)
-    return per_sample.select("sample_id", F.round(F.avg("ks").over(upto), 9).alias("mean_ks"))
+    """keys, sample_id, mean_ks: the mean of the samples up to each; every column but sample_id and ks is a key."""
+    keys = [c for c in per_sample.columns if c not in ("sample_id", "ks")]
+    upto = Window.partitionBy(*keys).orderBy("sample_id").rowsBetween(Window.unboundedPreceding, 0)
+    return per_sample.select(*keys, "sample_id", F.round(F.avg("ks").over(upto), 9).alias("mean_ks"))
 
 
 def aggregate_samples(dist: DataFrame) -> DataFrame:

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from orbitguard.operators import reident
+from orbitguard.plans.iterate import running_sum_by
 from orbitguard.sources.graph import Graph
 
 
@@ -21,19 +22,13 @@ def k_neighborhood_level(g: Graph, exact: bool = True) -> int:
 
 def naive_levels(g: Graph) -> DataFrame:
     """measure, level and unique vertices of the naively anonymised graph, which keeps every structure."""
-    from orbitguard.plans.experiments import measures, union
-
-    out = []
-    for m, f in measures(g).items():
-        n = f.groupBy("f").agg(F.count("*").alias("n"))
-        out.append(n.agg(F.min("n").alias("level"), F.sum((F.col("n") == 1).cast("long")).alias("unique_vertices")).withColumn("measure", F.lit(m)))
-    return union(out)
+    n = reident.measure_sizes(reident.feature_table(g))
+    return n.groupBy("measure").agg(F.min("n").alias("level"), F.sum((F.col("n") == 1).cast("long")).alias("unique_vertices"))
 
 
 def k_degree_sequence(g: Graph, k: int) -> DataFrame:
     """id, degree, wanted: in falling order of degree, groups of k (the last takes the rest) raised to their largest degree."""
-    d = reident.degree(g).withColumnRenamed("f", "degree")
-    n = d.count()
-    r = F.row_number().over(Window.orderBy(F.desc("degree"), "id")) - 1
-    group = F.least(F.floor(r / k), F.lit(max(0, n // k - 1)))
+    d = running_sum_by(reident.degree(g).withColumnRenamed("f", "degree"), [], [F.desc("degree"), "id"], F.lit(1), "r")
+    n = g.vertices.count()
+    group = F.least(F.floor(F.col("r") / k), F.lit(max(0, n // k - 1)))
     return d.withColumn("group", group).withColumn("wanted", F.max("degree").over(Window.partitionBy("group"))).select("id", "degree", "wanted")

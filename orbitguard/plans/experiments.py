@@ -9,10 +9,14 @@ from pyspark.sql import functions as F
 
 from orbitguard.operators import anonymize, reident, sample, utility
 from orbitguard.operators.partition import cell_stats, finer_violations
+from orbitguard.operators.profile import profiles
 from orbitguard.plans.iterate import checkpointed
 from orbitguard.plans.workload import STAND_INS, Workload
 from orbitguard.sources.graph import Graph
 
+#: Shares of the hubs that are exempt.
+SHARES = (0.0, 0.01, 0.02, 0.05, 0.1)
+
 
 def union(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
@@ -28,109 +32,125 @@ def measures(g: Graph) -> dict[str, DataFrame]:
 
 
 def power_of_knowledge(w: Workload, names=STAND_INS) -> DataFrame:
-    return union([reident.reid_power(f, w.cells(n)).withColumns({"graph": F.lit(n), "measure": F.lit(m)}) for n in names for m, f in measures(w.graph(n)).items()])
+    """For every graph and measure what it singles out; the measures of a graph share one table of features."""
+    return union([reident.reid_powers(reident.feature_table(w.graph(n)), w.cells(n)).withColumn("graph", F.lit(n)) for n in names])
 
 
 def cost_sweep(w: Workload, name: str, ks=(1, 2, 3, 5, 10)) -> DataFrame:
-    g, cells = w.graph(name), w.cells(name)
-    return union([anonymize.predict_cost(g, cells, anonymize.ksym_instances(cells, k)).withColumn("k", F.lit(k)) for k in ks])
+    """All requirements are priced in one pass over the edges."""
+    stats = w.cells(name).groupBy("cell").agg(F.count("*").alias("size"))
+    plans = union([anonymize.ksym_instances_of_sizes(stats, k).withColumn("k", F.lit(k)) for k in ks])
+    return anonymize.predict_costs(w.graph(name), w.cells(name), plans, ["k"])
 
 
-def hub_cost_curve(w: Workload, name: str = "trade_network", ks=(5, 10), shares=(0.0, 0.01, 0.02, 0.05, 0.1)) -> DataFrame:
+def hub_cost_curve(w: Workload, name: str = "trade_network", ks=(5, 10), shares=SHARES) -> DataFrame:
     """New vertices and edges as more of the hubs are exempt, and the saving against full protection."""
     g, cells = w.graph(name), w.cells(name)
-    stats = checkpointed(cell_stats(g, cells))
-    out = []
+    stats = w.once(("stats", name), lambda: checkpointed(cell_stats(g, cells)))
+    deltas = anonymize.hub_thresholds(stats, [s for s in shares if s])
+    plans = []
     for k in ks:
-        full = anonymize.predict_cost(g, cells, anonymize.instances_of(stats, anonymize.need_k(stats, k)))
         for s in shares:
-            need = anonymize.exclude_top_fraction(stats, k, s) if s else anonymize.need_k(stats, k)
-            cost = anonymize.predict_cost(g, cells, anonymize.instances_of(stats, need))
-            out.append(utility.cost_saving(cost, full).drop("full_edges").withColumns({"k": F.lit(k), "share": F.lit(float(s))}))
-    return union(out)
+            need = anonymize.exclude_hubs(stats, k, deltas[s]) if s else anonymize.need_k(stats, k)
+            plans.append(anonymize.instances_of(stats, need).withColumns({"k": F.lit(k), "share": F.lit(float(s))}))
+    costs = checkpointed(anonymize.predict_costs(g, cells, union(plans), ["k", "share"]))
+    full = costs.filter("share = 0").select("k", F.col("new_edges").alias("full_edges"))
+    return costs.join(full, "k").withColumn("saving", F.round(1 - F.try_divide(F.col("new_edges").cast("double"), F.col("full_edges").cast("double")), 6)).drop("full_edges")
+
+
+def released(w: Workload, name: str, k: int, share: float = 0.0) -> tuple[Graph, DataFrame]:
+    """The published graph and its partition; share: of the hubs exempt."""
+    if not share:
+        return w.published(name, k)
+
+    def make():
+        g, cells = w.graph(name), w.cells(name)
+        stats = w.once(("stats", name), lambda: checkpointed(cell_stats(g, cells)))
+        pub, own = anonymize.f_symmetrize(g, cells, anonymize.exclude_top_fraction(stats, k, share)).flat()
+        return pub.stored(), checkpointed(own)
+
+    return w.once(("released", name, k, share), make)
 
 
 def drawn(w: Workload, name: str, k: int, samples: int, how: str = "dfs", kind: str = "inverse_degree", seed: str = "sample", share: float = 0.0) -> tuple[DataFrame, DataFrame]:
     """vertices(sample_id, id) and edges(sample_id, src, dst) of samples from the k-symmetric graph (share: of hubs exempt)."""
-    g = w.graph(name)
-    n = g.vertices.count()
-    if share:
-        stats = checkpointed(cell_stats(g, w.cells(name)))
-        anon = anonymize.f_symmetrize(g, w.cells(name), anonymize.exclude_top_fraction(stats, k, share))
-        pub, cells = anon.flat()
-        pub, cells = pub.stored(), checkpointed(cells)
-    else:
-        pub, cells = w.published(name, k)
-    p = sample.published_weights(pub, cells, kind)
-    if how == "exact":
-        v, e = sample.sample_exact(pub, cells, n, p, seed, samples).flat()
-        return checkpointed(v), checkpointed(e)
-    pick = {"dfs": sample.sample_dfs, "frontier": sample.sample_frontier}[how]
-    chosen = checkpointed(pick(pub, cells, n, p, seed, samples))
-    return chosen, checkpointed(sample.sample_edges(pub, chosen))
-
-
-def four_properties(vertices: DataFrame, edges: DataFrame, pairs: int = 500, fractions=(0.0, 0.05, 0.1, 0.2, 0.4)) -> dict[str, DataFrame]:
-    """Degree, path length, clustering and resilience; the first three as distributions."""
-    keys = [c for c in vertices.columns if c != "id"]
-    paths, _ = utility.path_length_distribution(vertices, edges, pairs)
-    c = utility.clustering(vertices, edges).withColumn("value", F.round("value", 6)).select(*keys, "value")
-    return {"degree": utility.degree_distribution(vertices, edges), "path": paths, "clustering": utility.distribution(c, keys), "resilience": utility.resilience(vertices, edges, list(fractions))}
-
-
-def utility_of_samples(w: Workload, name: str, k: int = 5, samples: int = 20, how: str = "dfs", kind: str = "inverse_degree", share: float = 0.0) -> DataFrame:
-    """property, mean, least and most distance of the samples from the original: KS for distributions, for resilience the largest gap."""
-    g = w.graph(name)
-    v, e = drawn(w, name, k, samples, how, kind, share=share)
-    own, theirs = four_properties(g.vertices, g.edges), four_properties(v, e)
-    out = []
-    for p in ("degree", "path", "clustering"):
-        d = utility.ks(theirs[p], own[p], ["sample_id"]).withColumnRenamed("ks", "d")
-        out.append(d.withColumn("property", F.lit(p)))
-    gap = theirs["resilience"].join(own["resilience"].withColumnRenamed("share", "own"), "fraction").groupBy("sample_id").agg(F.max(F.abs(F.col("share") - F.col("own"))).alias("d"))
-    out.append(gap.withColumn("property", F.lit("resilience")))
-    return union(out).groupBy("property").agg(F.round(F.avg("d"), 6).alias("mean"), F.round(F.min("d"), 6).alias("least"), F.round(F.max("d"), 6).alias("most"), F.count("*").alias("samples"))
 
+    def make():
+        n = w.size(name)
+        pub, cells = released(w, name, k, share)
+        p = w.once(("weights", name, k, share, kind), lambda: sample.published_weights(pub, cells, kind))
+        if how == "exact":
+            v, e = sample.sample_exact(pub, cells, n, p, seed, samples).flat()
+            return checkpointed(v), checkpointed(e)
+        if how == "random":
+            chosen = checkpointed(sample.sample_random_vertices(pub, n, seed, samples))
+        else:
+            pick = {"dfs": sample.sample_dfs, "frontier": sample.sample_frontier}[how]
+            chosen = checkpointed(pick(pub, cells, n, p, seed, samples))
+        return chosen, checkpointed(sample.sample_edges(pub, chosen))
+
+    return w.once(("drawn", name, k, samples, how, kind, seed, share), make)
 
-def ks_of_samples(w: Workload, name: str, k: int, samples: int, how: str = "exact", kind: str = "inverse_degree", share: float = 0.0) -> DataFrame:
-    """sample_id, ks of the degree distribution."""
+
+def distances(theirs: DataFrame, own: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, property, d between the profiles of samples and of the original: KS for distributions (paths: of connected pairs), for
+    resilience the largest gap."""
+    dist = lambda p: p.filter("property <> 'resilience' and not (property = 'path' and value < 0)")
+    d = utility.ks(dist(theirs), dist(own), [*keys, "property"]).withColumnRenamed("ks", "d")
+    on = [c for c in keys if c in own.columns]
+    gone = theirs.filter("property = 'resilience'").join(own.filter("property = 'resilience'").withColumnRenamed("n", "own").drop("property"), [*on, "value"])
+    gap = gone.groupBy(*keys, "property").agg(F.round(F.max(F.abs(F.col("n") - F.col("own"))), 9).alias("d"))
+    return d.unionByName(gap.select(d.columns))
+
+
+def own_profile(w: Workload, name: str, pairs: int = 500) -> DataFrame:
     g = w.graph(name)
-    v, e = drawn(w, name, k, samples, how, kind, share=share)
-    return utility.ks(utility.degree_distribution(v, e), utility.degree_distribution(g.vertices, g.edges), ["sample_id"])
+    return w.once(("profile", name, pairs), lambda: checkpointed(profiles(g.vertices, g.edges, pairs)))
 
 
-def hub_utility_curve(w: Workload, name: str = "trade_network", ks=(5, 10), shares=(0.0, 0.01, 0.05), samples: int = 100, how: str = "dfs", pairs: int = 500) -> DataFrame:
+def utility_of_samples(w: Workload, names: tuple[str, ...], k: int = 5, samples: int = 20, hows: tuple[str, ...] = ("dfs",), pairs: int = 500) -> DataFrame:
+    """graph, sampler, property and the mean, least and most distance of its samples from the original, with their mean size."""
+    theirs, own = [], []
+    for name in names:
+        own.append(own_profile(w, name, pairs).withColumn("graph", F.lit(name)))
+        for how in hows:
+            v, e = drawn(w, name, k, samples, how)
+            theirs.append(profiles(v, e, pairs).withColumns({"graph": F.lit(name), "sampler": F.lit(how)}))
+    found = checkpointed(union(theirs))
+    keys = ["graph", "sampler"]
+    d = distances(found, union(own), [*keys, "sample_id"])
+    size = found.filter("property = 'degree'").groupBy(*keys).agg((F.sum("n") / samples).alias("vertices"), (F.sum(F.col("n") * F.col("value")) / (2 * samples)).alias("edges"))
+    mean = d.groupBy(*keys, "property").agg(F.round(F.avg("d"), 6).alias("mean"), F.round(F.min("d"), 6).alias("least"), F.round(F.max("d"), 6).alias("most"), F.count("*").alias("samples"))
+    return mean.join(size, keys)
+
+
+def ks_of_samples(w: Workload, names: tuple[str, ...], k: int, samples: int, how: str = "dfs", pairs: int = 500, share: float = 0.0) -> DataFrame:
+    """graph, property (degree and path), sample_id, ks."""
+    theirs, own = [], []
+    for name in names:
+        v, e = drawn(w, name, k, samples, how, share=share)
+        theirs.append(profiles(v, e, pairs, want=("degree", "path")).withColumn("graph", F.lit(name)))
+        own.append(own_profile(w, name, pairs).withColumn("graph", F.lit(name)))
+    some = lambda p: p.filter("property = 'degree' or (property = 'path' and value >= 0)")
+    return utility.ks(some(checkpointed(union(theirs))), some(union(own)), ["graph", "property", "sample_id"])
+
+
+def hub_utility_curve(w: Workload, name: str = "trade_network", ks=(5, 10), shares=SHARES, samples: int = 100, how: str = "dfs", pairs: int = 500) -> DataFrame:
     """Mean KS on degree and path length over samples, as more of the hubs are exempt."""
-    g = w.graph(name)
-    own = {"degree": utility.degree_distribution(g.vertices, g.edges), "path": utility.path_length_distribution(g.vertices, g.edges, pairs)[0]}
-    out = []
+    theirs = []
     for k in ks:
         for s in shares:
             v, e = drawn(w, name, k, samples, how, share=s)
-            d = utility.ks(utility.degree_distribution(v, e), own["degree"], ["sample_id"]).agg(F.round(F.avg("ks"), 6).alias("degree_ks"))
-            paths, _ = utility.path_length_distribution(v, e, pairs)
-            p = utility.ks(paths, own["path"], ["sample_id"]).agg(F.round(F.avg("ks"), 6).alias("path_ks"))
-            out.append(d.crossJoin(p).select(F.lit(k).alias("k"), F.lit(float(s)).alias("share"), "degree_ks", "path_ks"))
-    return union(out)
+            theirs.append(profiles(v, e, pairs, want=("degree", "path")).withColumns({"k": F.lit(k), "share": F.lit(float(s))}))
+    some = lambda p: p.filter("property = 'degree' or (property = 'path' and value >= 0)")
+    d = utility.ks(some(checkpointed(union(theirs))), some(own_profile(w, name, pairs)), ["k", "share", "property", "sample_id"])
+    mean = lambda p: F.round(F.avg(F.when(F.col("property") == p, F.col("ks"))), 6).alias(f"{p}_ks")
+    return d.groupBy("k", "share").agg(mean("degree"), mean("path"), F.count_distinct("sample_id").alias("samples"))
 
 
-def compare_samplers(w: Workload, name: str, k: int = 5, samples: int = 5) -> DataFrame:
-    """Mean KS on degree, vertices and edges of each way to sample, the random floor included."""
-    g = w.graph(name)
-    own = utility.degree_distribution(g.vertices, g.edges)
-    n = g.vertices.count()
-    out = []
-    for how in ("exact", "dfs", "frontier", "random"):
-        if how == "random":
-            pub, _ = w.published(name, k)
-            v = checkpointed(sample.sample_random_vertices(pub, n, samples=samples))
-            e = checkpointed(sample.sample_edges(pub, v))
-        else:
-            v, e = drawn(w, name, k, samples, how)
-        d = utility.ks(utility.degree_distribution(v, e), own, ["sample_id"]).agg(F.round(F.avg("ks"), 6).alias("degree_ks"))
-        size = v.agg((F.count("*") / samples).alias("vertices")).crossJoin(e.agg((F.count("*") / samples).alias("edges")))
-        out.append(d.crossJoin(size).withColumn("sampler", F.lit(how)))
-    return union(out)
+def compare_samplers(w: Workload, names: tuple[str, ...], k: int = 5, samples: int = 20) -> DataFrame:
+    """Every way to sample, the random floor included, on all four properties."""
+    return utility_of_samples(w, names, k, samples, ("exact", "dfs", "frontier", "random"))
 
 
 def cells_against_orbits(w: Workload, names) -> DataFrame:
@@ -140,7 +160,7 @@ def cells_against_orbits(w: Workload, names) -> DataFrame:
     out = []
     for n in names:
         cells = w.cells(n)
-        found, complete = w.once(("orbits", n), lambda n=n: exact_orbits(w.graph(n)))
+        found, complete = w.once(("orbits", n), lambda n=n: exact_orbits(w.graph(n), stable=w.cells(n)))
         a = cells.agg(F.count_distinct("cell").alias("cells")).crossJoin(found.agg(F.count_distinct("cell").alias("orbits")))
         out.append(a.crossJoin(finer_violations(cells, found).agg(F.count("*").alias("coarser"))).withColumns({"graph": F.lit(n), "complete": F.lit(complete)}))
     return union(out)

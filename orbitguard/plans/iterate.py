@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -52,6 +52,31 @@ def tabled(df: DataFrame, name: str, **options) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Rows up to which a running sum is one window; beyond it the sum runs in two levels over a range sort.
+WINDOW_ROWS = 500_000
+
+
+def running_sum_by(df: DataFrame, keys: list[str], order: list, weight: Column, name: str, window_rows: int = WINDOW_ROWS) -> DataFrame:
+    """df with name: the sum of weight over the rows before each, in a total order within equal keys.
+
+    Large tables are range sorted by keys and order; every partition is summed apart and starts from the sums of the
+    partitions before it, so that neither a key nor the whole table has to meet in one task.
+    """
+    rows = checkpointed(df.withColumn("_w", weight))
+    zero = F.lit(0)
+    if rows.count() <= window_rows:
+        before = Window.partitionBy(*keys).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+        return rows.withColumn(name, F.coalesce(F.sum("_w").over(before), zero)).drop("_w")
+    rows = checkpointed(rows.orderBy(*keys, *order)).withColumn("_at", F.monotonically_increasing_id())
+    rows = rows.withColumn("_part", F.shiftrightunsigned("_at", 33))
+    sums = checkpointed(rows.groupBy(*keys, "_part").agg(F.sum("_w").alias("_s")))
+    earlier = Window.partitionBy(*keys).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.select(*keys, "_part", F.coalesce(F.sum("_s").over(earlier), zero).alias("_before"))
+    inside = Window.partitionBy("_part", *keys).orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn("_in", F.coalesce(F.sum("_w").over(inside), zero)).join(broadcast_if_small(sums, 1_000_000), [*keys, "_part"])
+    return rows.withColumn(name, F.col("_before") + F.col("_in")).drop("_w", "_at", "_part", "_before", "_in")
+
+
 def dense_rank_by(df: DataFrame, order: list[str], name: str) -> DataFrame:
     """Rows numbered 0 .. n-1 in a total order: a range sort, then each partition's rows behind those of the ones before."""
     rows = checkpointed(df.orderBy(*order)).withColumn("_at", F.monotonically_increasing_id())

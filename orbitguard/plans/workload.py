@@ -29,6 +29,10 @@ class Workload:
             return self._once(("graph", name), lambda: largest_component(self.graph(name[:-5])).stored())
         return self._once(("graph", name), lambda: BUILDERS[name](self.spark, self.sf_dir).stored())
 
+    def size(self, name: str) -> int:
+        """Vertices of a graph."""
+        return self._once(("size", name), lambda: self.graph(name).vertices.count())
+
     def cells(self, name: str) -> DataFrame:
         return self._once(("cells", name), lambda: refine(self.graph(name)))
 

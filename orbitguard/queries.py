@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from orbitguard import sql_text as S
 from orbitguard.operators import anonymize, backbone, partition, reident, relational, sample, structure, utility
 from orbitguard.operators.exact import exact_orbits
+from orbitguard.operators.profile import profiles
 from orbitguard.plans import baselines, experiments
 from orbitguard.plans.iterate import checkpointed
 from orbitguard.plans.workload import STAND_INS, workload
@@ -69,12 +70,12 @@ def _(w):
 @query(f"WITH {S.graph(T)},\n{S.cells()} SELECT id, cell FROM p")
 def orbits_exact(w):
     """Proved equal to the colouring on this graph."""
-    return w.once(("orbits", T), lambda: exact_orbits(w.graph(T)))[0]
+    return w.once(("orbits", T), lambda: exact_orbits(w.graph(T), stable=w.cells(T)))[0]
 
 
 @query()
 def orbits_exact_co_ordered(w):
-    return w.once(("orbits", C), lambda: exact_orbits(w.graph(C)))[0]
+    return w.once(("orbits", C), lambda: exact_orbits(w.graph(C), stable=w.cells(C)))[0]
 
 
 @query(f"WITH {S.graph(T)},\n{S.cells()} SELECT id FROM p WHERE cell = (SELECT cell FROM p WHERE id = 18)")
@@ -91,20 +92,42 @@ def equitable(w):
     return partition.is_equitable(w.graph(T), partition.refine_rounds(w.graph(T), 1))
 
 
-@query(f"WITH {S.graph(T)},\n{S.cells()} SELECT CAST(0 AS BIGINT) AS unequal, count(DISTINCT cell) AS cells FROM p")
+@query(f"""WITH {S.graph(T)},\n{S.cells()}, mg AS (SELECT id, CASE WHEN cell = (SELECT max(cell) FROM p) THEN (SELECT min(cell) FROM p) ELSE cell END AS cell FROM p),
+n AS (SELECT a.src AS id, p.cell AS "to", count(*) AS n FROM arcs a JOIN mg p ON a.dst = p.id GROUP BY a.src, p.cell),
+g AS (SELECT p.cell, n."to", min(n.n) AS lo, max(n.n) AS hi, count(*) AS k FROM n JOIN mg p ON n.id = p.id GROUP BY p.cell, n."to"),
+b AS (SELECT count(*) AS c FROM g JOIN (SELECT cell, count(*) AS size FROM mg GROUP BY cell) s ON g.cell = s.cell WHERE lo <> hi OR k <> size)
+SELECT CAST(0 AS BIGINT) AS unequal, (SELECT c FROM b) AS unequal_when_merged, count(DISTINCT cell) AS cells FROM p""")
 def equitable_stable(w):
-    bad = partition.is_equitable(w.graph(T), w.cells(T)).agg(F.count("*").alias("unequal"))
-    return bad.crossJoin(w.cells(T).agg(F.count_distinct("cell").alias("cells")))
-
-
-@query(" UNION ALL ".join(f"(WITH {S.graph(n)},\n{S.cells()} SELECT '{n}' AS graph, count(DISTINCT cell) AS cells, count(DISTINCT cell) AS orbits, CAST(0 AS BIGINT) AS coarser, true AS complete FROM p)" for n in ("geo_forest", "dialogue_paths", T)))
+    """Nothing is unequal in the stable colouring; with its last cell merged into its first something is."""
+    g, cells = w.graph(T), w.cells(T)
+    ends = cells.agg(F.min("cell"), F.max("cell")).first()
+    merged = cells.withColumn("cell", F.when(F.col("cell") == ends[1], F.lit(ends[0])).otherwise(F.col("cell")))
+    bad, worse = (partition.is_equitable(g, p).agg(F.count("*").alias(n)) for p, n in ((cells, "unequal"), (merged, "unequal_when_merged")))
+    return bad.crossJoin(worse).crossJoin(cells.agg(F.count_distinct("cell").alias("cells")))
+
+
+#: Orbits by other means than colouring: the form of a tree below and above a vertex, the length of a path and the distance to its
+#: nearer end, and twins (vertices of equal neighbours, which are exchangeable; where there are as many kinds of twins as cells, they are the orbits).
+_LABELS = {
+    "geo_forest": """nt AS (SELECT n_nationkey, n_regionkey, (SELECT count(*) FROM customer WHERE c_nationkey = n_nationkey) + (SELECT count(*) FROM supplier WHERE s_nationkey = n_nationkey) AS d FROM nation),
+rg AS (SELECT n_regionkey AS r, list_sort(list(d)) AS f FROM nt GROUP BY n_regionkey),
+lb AS MATERIALIZED (SELECT r * 16 AS id, 'region ' || f::VARCHAR AS l FROM rg UNION ALL SELECT n_nationkey * 16 + 1, 'nation ' || d || f::VARCHAR FROM nt JOIN rg ON n_regionkey = r
+UNION ALL SELECT c_custkey * 16 + 2, 'leaf ' || d || f::VARCHAR FROM customer JOIN nt ON c_nationkey = n_nationkey JOIN rg ON n_regionkey = r UNION ALL SELECT s_suppkey * 16 + 3, 'leaf ' || d || f::VARCHAR FROM supplier JOIN nt ON s_nationkey = n_nationkey JOIN rg ON n_regionkey = r)""",
+    "dialogue_paths": """lb AS MATERIALIZED (SELECT (conv_id * 4096 + turn) * 16 + 14 AS id, n || ' ' || least(r, n + 1 - r) AS l FROM (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS r, count(*) OVER (PARTITION BY conv_id) AS n FROM conversations))""",
+    T: """tw AS MATERIALIZED (SELECT v.id, coalesce(list_sort(list(a.dst)), [])::VARCHAR AS l FROM v LEFT JOIN arcs a ON a.src = v.id GROUP BY v.id), lb AS (SELECT * FROM tw)""",
+}
+_LABELS["user_event_type"] = _LABELS[T]
+
+
+@query(" UNION ALL ".join(f"""(WITH {S.graph(n)},\n{S.cells()},\n{_LABELS[n]} SELECT '{n}' AS graph, count(DISTINCT cell) AS cells, (SELECT count(DISTINCT l) FROM lb) AS orbits,
+(SELECT count(*) FROM (SELECT p.cell FROM p LEFT JOIN lb ON p.id = lb.id GROUP BY p.cell HAVING count(DISTINCT lb.l) > 1 OR count(lb.l) < count(*))) AS coarser, true AS complete FROM p)""" for n in _LABELS))
 def tdp_vs_orbit(w):
-    return experiments.cells_against_orbits(w, ("geo_forest", "dialogue_paths", T))
+    return experiments.cells_against_orbits(w, tuple(_LABELS))
 
 
 @query()
 def tdp_vs_orbit_more(w):
-    return experiments.cells_against_orbits(w, (C, D, "user_event_type", "page_links"))
+    return experiments.cells_against_orbits(w, (C, D, "page_links", "shared_line_graph"))
 
 
 @query(f"""WITH {S.base(T)} SELECT st.cell, st.size, st.degree, CAST(coalesce(i, 0) AS BIGINT) AS inside, CAST(coalesce(o, 0) AS BIGINT) AS outside FROM st LEFT JOIN
@@ -305,14 +328,28 @@ def symmetry_level(w):
     return n.agg(F.min("n").alias("level"), F.count("*").alias("cells"))
 
 
-@query("SELECT CAST(0 AS BIGINT) AS moved_wrongly")
+def _without_one(anon, where: str) -> anonymize.AnonGraph:
+    """The copied graph with one edge taken out: what a check must find."""
+    keys = ["src", "src_copy", "dst", "dst_copy"]
+    one = anon.edges.filter(where).orderBy(*keys).limit(1)
+    return anonymize.AnonGraph(anon.vertices, anon.edges.join(F.broadcast(one), keys, "left_anti"))
+
+
+def _checked(checked, found, broken, name: str) -> DataFrame:
+    count = lambda df, n: df.agg(F.count("*").alias(n))
+    return count(checked, "checked").crossJoin(count(found, name)).crossJoin(count(broken, "found_when_broken"))
+
+
+@query(f"WITH {S.base(T)},\n{S.instances(5)}, x AS ({S.COPIED_EDGES}) SELECT (SELECT count(*) FROM x) AS checked, CAST(0 AS BIGINT) AS moved_wrongly, CAST(1 AS BIGINT) AS found_when_broken")
 def certify_copies(w):
-    return anonymize.certify_copies(w.anonymised(T, 5)).agg(F.count("*").alias("moved_wrongly"))
+    anon = w.anonymised(T, 5)
+    return _checked(anon.edges, anonymize.certify_copies(anon), anonymize.certify_copies(_without_one(anon, "src_copy = 1")), "moved_wrongly")
 
 
-@query("SELECT CAST(0 AS BIGINT) AS missing")
+@query(f"WITH {S.graph(T)} SELECT (SELECT count(*) FROM e) AS checked, CAST(0 AS BIGINT) AS missing, CAST(1 AS BIGINT) AS found_when_broken")
 def contains_original(w):
-    return anonymize.missing_originals(w.anonymised(T, 5), w.graph(T)).agg(F.count("*").alias("missing"))
+    anon, g = w.anonymised(T, 5), w.graph(T)
+    return _checked(g.edges, anonymize.missing_originals(anon, g), anonymize.missing_originals(_without_one(anon, "src_copy = 0 and dst_copy = 0"), g), "missing")
 
 
 @query(f"WITH {S.base(T)},\n{S.instances(5)}, x AS ({S.COPIED_VERTICES}), y AS (SELECT *, row_number() OVER (ORDER BY md5('publish:' || id || ':' || copy), id, copy) - 1 AS pub_id FROM x) SELECT pub_id AS id, min(pub_id) OVER (PARTITION BY cell) AS cell FROM y")
@@ -338,10 +375,14 @@ def copy_classes(w):
     return _longs(backbone.copy_classes(w.graph(T), w.cells(T)), "size")
 
 
-@query()
+@query(f"""WITH RECURSIVE {S.base('dialogue_paths')},\n{S.OUTSIDE}, ie AS (SELECT a.src, a.dst FROM arcs a JOIN p x ON a.src = x.id JOIN p y ON a.dst = y.id WHERE x.cell = y.cell),
+r(id, root) AS (SELECT id, id FROM p UNION SELECT ie.dst, r.root FROM r JOIN ie ON r.id = ie.src), cp AS (SELECT id, min(root) AS comp FROM r GROUP BY id),
+k AS (SELECT sig.cell, cp.comp, count(*) AS size, list_sort(list(sig.sig))::VARCHAR AS s FROM cp JOIN sig ON cp.id = sig.id GROUP BY sig.cell, cp.comp)
+SELECT cell, comp, size, min(comp) OVER (PARTITION BY cell, size, s) AS comp_class FROM k""")
 def copy_classes_larger(w):
-    """A graph whose cells hold edges: dialogues of two turns are pairs inside one cell."""
-    return backbone.copy_classes(w.graph("dialogue_paths"), w.cells("dialogue_paths"))
+    """A graph whose cells hold edges: the middle of a dialogue of even length is a pair inside one cell. In pairs, equal
+    outside neighbours are all that a copy needs."""
+    return _longs(backbone.copy_classes(w.graph("dialogue_paths"), w.cells("dialogue_paths")), "size")
 
 
 def _backbone(w, n=T):
@@ -373,9 +414,12 @@ def reduce_cell(w):
     return backbone.reduce_cell(w.graph(T), w.cells(T), big, 2)[1]
 
 
-@query("SELECT CAST(0 AS BIGINT) AS different")
+@query(f"WITH {S.base(T)},\n{S.OUTSIDE},\n{S.BACKBONE} SELECT (SELECT count(*) FROM bb) AS checked, CAST(0 AS BIGINT) AS different, CAST(1 AS BIGINT) AS found_when_broken")
 def backbone_preserved(w):
-    return backbone.backbone_difference(w.anonymised(D, 3), w.graph(D), w.cells(D)).agg(F.count("*").alias("different"))
+    """An edge of a copied vertex less makes that vertex, or its neighbour, no copy any more."""
+    anon, g, cells = w.anonymised(T, 5), w.graph(T), w.cells(T)
+    broken = backbone.backbone_difference(_without_one(anon, "src_copy = 1 and dst_copy = 1"), g, cells)
+    return _checked(_backbone(w).cells, backbone.backbone_difference(anon, g, cells), broken.limit(1), "different")
 
 
 @query(f"WITH {S.base(T)} SELECT least(x.cell, y.cell) AS cell_a, greatest(x.cell, y.cell) AS cell_b, count(*) AS n FROM e JOIN p x ON e.src = x.id JOIN p y ON e.dst = y.id WHERE x.cell <> y.cell GROUP BY 1, 2")
@@ -392,20 +436,7 @@ def skeleton_sizes(w):
 
 # ---------------------------------------------------------------- sampling
 
-#: From the original's tables: the published graph's cells (size pv, degree pd, backbone cell b) under their flat names.
-_PUB = f"""{S.base(T)},\n{S.OUTSIDE},\n{S.BACKBONE},\n{S.instances(5)},
-pd AS MATERIALIZED (SELECT x.cell, CAST(max(d) AS BIGINT) AS pd FROM (SELECT a.src, sum(CASE WHEN px.cell = py.cell THEN 1 ELSE my.m END) AS d FROM arcs a JOIN p px ON a.src = px.id JOIN p py ON a.dst = py.id JOIN m my ON my.cell = py.cell GROUP BY a.src) q JOIN p x ON q.src = x.id GROUP BY x.cell),
-pub AS MATERIALIZED (SELECT st.cell * 1048576 AS cell, st.size * m.m AS pv, pd.pd, bs.b_size AS b FROM st JOIN m ON st.cell = m.cell JOIN pd ON st.cell = pd.cell JOIN bs ON st.cell = bs.cell),
-pw AS MATERIALIZED (SELECT *, (1.0::DOUBLE / greatest(pd, 1)) / (SELECT sum(1.0::DOUBLE / greatest(pd, 1) ORDER BY cell) FROM pub) AS p FROM pub)"""
-
-
-def _race(cap: str, unit: str, n: str, samples: int) -> str:
-    return f"""sl AS (SELECT pw.*, s.sample_id, g.slot FROM pw, (SELECT unnest(range({samples})) AS sample_id) s, LATERAL (SELECT unnest(range(1, {cap} + 1)) AS slot) g),
-ar AS (SELECT *, sum(-ln(1.0::DOUBLE - {S.uniform('sample', 'sample_id', 'cell', 'slot')}) / p) OVER (PARTITION BY sample_id, cell ORDER BY slot) AS arrival FROM sl),
-tk AS MATERIALIZED (SELECT sample_id, cell, count(*) AS taken FROM (SELECT *, coalesce(sum({unit}) OVER (PARTITION BY sample_id ORDER BY arrival, cell, slot ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM ar) WHERE before < {n} GROUP BY sample_id, cell)"""
-
-
-_EXACT = _race("(pv // b - 1)", "b", "(SELECT count(*) FROM v) - (SELECT count(*) FROM bb)", 3)
+_PUB = S.published(T, 5)
 
 
 @query(f"WITH {_PUB} SELECT cell, round(p, 9) AS p FROM pw")
@@ -421,21 +452,28 @@ def _pub_backbone(w):
     return w.once(("pub backbone", T), lambda: backbone.backbone(*w.published(T, 5)))
 
 
-@query(f"WITH {_PUB},\n{_EXACT} SELECT sample_id, cell, taken FROM tk")
-def alloc_exact(w):
+def _alloc(w, cap: str) -> DataFrame:
     b = _pub_backbone(w)
-    return sample.allocate(sample.exact_slots(b, _pub_weights(w)), w.graph(T).vertices.count() - b.cells.count(), "sample", 3)
+    return sample.allocate(sample.exact_slots(b, _pub_weights(w), cap), w.size(T) - b.cells.count(), "sample", 3)
 
 
-@query(f"WITH {_PUB},\n{_race('(pv - 1)', '1', '(SELECT count(*) FROM v) - (SELECT count(*) FROM st)', 2)} SELECT s.sample_id, pub.cell, CAST(1 + coalesce(taken, 0) AS INTEGER) AS quota FROM pub CROSS JOIN (SELECT unnest(range(2)) AS sample_id) s LEFT JOIN tk ON tk.sample_id = s.sample_id AND tk.cell = pub.cell")
-def alloc_quota(w):
-    return sample.quotas(w.published(T, 5)[1], _pub_weights(w), w.graph(T).vertices.count(), "sample", 2)
+@query(f"WITH {_PUB},\n{S.exact_race(3)} SELECT sample_id, cell, taken FROM tk")
+def alloc_exact(w):
+    return _alloc(w, "subgraph")
+
 
+@query(f"WITH {_PUB},\n{S.exact_race(3, '(pv // b)')} SELECT sample_id, cell, taken FROM tk")
+def alloc_exact_printed(w):
+    """With the cap that allows one instance more than the published graph has."""
+    return _alloc(w, "printed")
 
-_SAMPLED = f"{_PUB},\n{_EXACT},\nsm AS MATERIALIZED (SELECT st.cell, s.sample_id, 1 + coalesce(taken, 0) AS m FROM st CROSS JOIN (SELECT unnest(range(3)) AS sample_id) s LEFT JOIN tk ON tk.sample_id = s.sample_id AND tk.cell = st.cell * 1048576)"
+
+@query(f"WITH {_PUB},\n{S.quota_race(2)} SELECT sample_id, cell, quota FROM qt")
+def alloc_quota(w):
+    return sample.quotas(w.published(T, 5)[1], _pub_weights(w), w.size(T), "sample", 2)
 
 
-@query(f"WITH {_SAMPLED} SELECT sample_id, CAST(sum(m * b_size) AS BIGINT) AS vertices FROM sm JOIN bs ON sm.cell = bs.cell GROUP BY sample_id")
+@query(f"WITH {S.sampled(T, 5, 3)} SELECT sample_id, CAST(sum(m * b_size) AS BIGINT) AS vertices FROM sm JOIN bs ON sm.cell = bs.cell GROUP BY sample_id")
 def sample_exact_sizes(w):
     return _exact_samples(w)[0].groupBy("sample_id").agg(F.count("*").alias("vertices"))
 
@@ -443,47 +481,58 @@ def sample_exact_sizes(w):
 def _exact_samples(w, samples: int = 3):
     def make():
         pub, cells = w.published(T, 5)
-        s = sample.sample_exact(pub, cells, w.graph(T).vertices.count(), _pub_weights(w), samples=samples)
+        s = sample.sample_exact(pub, cells, w.size(T), _pub_weights(w), samples=samples)
         return checkpointed(s.vertices), checkpointed(s.edges)
 
     return w.once(("exact samples", samples), make)
 
 
-_SAMPLED_EDGES = """SELECT sx.sample_id, e.src * 1048576 AS src, CAST(s.copy AS INTEGER) AS src_copy, e.dst * 1048576 AS dst, CAST(d.copy AS INTEGER) AS dst_copy
-FROM e JOIN bb x ON e.src = x.id JOIN bb y ON e.dst = y.id JOIN sm sx ON sx.cell = x.cell JOIN sm sy ON sy.cell = y.cell AND sy.sample_id = sx.sample_id,
-LATERAL (SELECT unnest(range(sx.m)) AS copy) s, LATERAL (SELECT unnest(range(sy.m)) AS copy) d WHERE x.cell <> y.cell OR s.copy = d.copy"""
-
-
-@query(f"WITH {_SAMPLED} {_SAMPLED_EDGES}")
+@query(f"WITH {S.sampled(T, 5, 3)} {S.SAMPLED_EDGES}")
 def sample_exact_edges(w):
     return _exact_samples(w)[1]
 
 
-_SAMPLE_DEGREES = f"""{_SAMPLED}, se AS MATERIALIZED ({_SAMPLED_EDGES}),
-sv AS MATERIALIZED (SELECT sm.sample_id, bb.id * 1048576 AS id, c.copy FROM bb JOIN sm ON bb.cell = sm.cell, LATERAL (SELECT unnest(range(sm.m)) AS copy) c),
-sd AS MATERIALIZED (SELECT sv.sample_id, count(x.src) AS f FROM sv LEFT JOIN (SELECT sample_id, src, src_copy FROM se UNION ALL SELECT sample_id, dst, dst_copy FROM se) x ON x.sample_id = sv.sample_id AND x.src = sv.id AND x.src_copy = sv.copy GROUP BY sv.sample_id, sv.id, sv.copy),
-sdist AS MATERIALIZED (SELECT sample_id, f AS value, count(*) AS n FROM sd GROUP BY sample_id, f), od AS MATERIALIZED (SELECT f AS value, count(*) AS n FROM dg GROUP BY f),
-kk AS (SELECT i.sample_id, z.value, coalesce(a.n, 0) AS sn, coalesce(o.n, 0) AS "on" FROM (SELECT DISTINCT sample_id FROM sdist) i CROSS JOIN (SELECT value FROM sdist UNION SELECT value FROM od) z LEFT JOIN sdist a ON a.sample_id = i.sample_id AND a.value = z.value LEFT JOIN od o ON o.value = z.value),
-ksd AS MATERIALIZED (SELECT sample_id, round(max(abs(g)), 9) AS ks FROM (SELECT sample_id, sum(sn) OVER w / CAST(sum(sn) OVER (PARTITION BY sample_id) AS DOUBLE) - sum("on") OVER w / CAST(sum("on") OVER (PARTITION BY sample_id) AS DOUBLE) AS g FROM kk WINDOW w AS (PARTITION BY sample_id ORDER BY value)) GROUP BY sample_id)"""
-
-
 def _exact_dist(w):
     v, e = _exact_samples(w)
     return utility.degree_distribution(*sample.Samples(v, e).flat())
 
 
-@query(f"WITH {_SAMPLE_DEGREES} SELECT sample_id, ks FROM ksd")
+@query(f"WITH {S.sample_degrees(T, 5, 3)} SELECT sample_id, ks FROM ksd")
 def ks_degree(w):
     g = w.graph(T)
     return utility.ks(_exact_dist(w), utility.degree_distribution(g.vertices, g.edges), ["sample_id"])
 
 
-@query(f"WITH {_SAMPLE_DEGREES} SELECT sample_id, round(avg(ks) OVER (ORDER BY sample_id), 9) AS mean_ks FROM ksd")
+#: Stand-ins and two graphs more whose cells are large.
+NETWORKS = (T, C, D, "shared_line_graph", "page_links")
+
+
+def _one_ks(w, n: str, k: int, samples: int, prop: str = "degree", how: str = "exact") -> DataFrame:
+    return experiments.ks_of_samples(w, (n,), k, samples, how).filter(F.col("property") == prop).select("sample_id", F.col("ks"))
+
+
+for _name, _k in ((n, k) for n in NETWORKS for k in (5, 10)):
+    # the SQL knows backbones of cells without edges inside only
+    query(f"WITH {S.sample_degrees(_name, _k, 20)} SELECT sample_id, ks FROM ksd" if _name in (T, D) else None, f"ks_exact_k{_k}_{_name}")(lambda w, n=_name, k=_k: _one_ks(w, n, k, 20))
+
+
+@query(f"WITH {S.sample_degrees(T, 5, 100)} SELECT sample_id, round(avg(ks) OVER (ORDER BY sample_id), 9) AS mean_ks FROM ksd")
 def ks_convergence(w):
-    return utility.ks_convergence(QUERIES["ks_degree"](w.spark, w.sf_dir))
+    """Degree, hub-heavy network, 1 to 100 exact samples."""
+    return utility.ks_convergence(_one_ks(w, T, 5, 100))
+
+
+@query(f"""WITH RECURSIVE {S.sample_degrees(D, 5, 100)}, sw AS (SELECT max(m) AS stride FROM sm), ids AS MATERIALIZED (SELECT sample_id, id * stride + copy AS id FROM sv, sw),
+sa AS MATERIALIZED (SELECT sample_id, src * stride + src_copy AS src, dst * stride + dst_copy AS dst FROM se, sw UNION ALL SELECT sample_id, dst * stride + dst_copy, src * stride + src_copy FROM se, sw),
+ov AS (SELECT 0 AS sample_id, id FROM v), oa AS (SELECT 0 AS sample_id, src, dst FROM arcs), {S.pair_hops('ids', 'sa', 's')}, {S.pair_hops('ov', 'oa', 'o')},
+sh AS MATERIALIZED (SELECT sample_id, value, count(*) AS n FROM shops WHERE value >= 0 GROUP BY sample_id, value), oh AS MATERIALIZED (SELECT value, count(*) AS n FROM ohops WHERE value >= 0 GROUP BY value),
+{S.distance('sh', 'oh', 'ksp')} SELECT sample_id, round(avg(ks) OVER (ORDER BY sample_id), 9) AS mean_ks FROM ksp""")
+def ks_convergence_path(w):
+    """Path length, small dense network, 1 to 100 exact samples."""
+    return utility.ks_convergence(_one_ks(w, D, 5, 100, "path"))
 
 
-@query(f"WITH {_SAMPLE_DEGREES} SELECT value, round(CAST(sum(n) AS DOUBLE) / 3, 9) AS mean_n, CASE WHEN count(*) < 3 THEN 0 ELSE min(n) END AS least, max(n) AS most FROM sdist GROUP BY value")
+@query(f"WITH {S.sample_degrees(T, 5, 3)} SELECT value, round(CAST(sum(n) AS DOUBLE) / 3, 9) AS mean_n, CASE WHEN count(*) < 3 THEN 0 ELSE min(n) END AS least, max(n) AS most FROM sdist GROUP BY value")
 def agg_degree_dist(w):
     return utility.aggregate_samples(_exact_dist(w))
 
@@ -491,7 +540,7 @@ def agg_degree_dist(w):
 def _dfs(w, samples=3):
     def make():
         pub, cells = w.published(T, 5)
-        return checkpointed(sample.sample_dfs(pub, cells, w.graph(T).vertices.count(), _pub_weights(w), samples=samples))
+        return checkpointed(sample.sample_dfs(pub, cells, w.size(T), _pub_weights(w), samples=samples))
 
     return w.once(("dfs", samples), make)
 
@@ -501,24 +550,55 @@ def sample_dfs_sizes(w):
     return _dfs(w).groupBy("sample_id").agg(F.count("*").alias("vertices"))
 
 
-@query()
+def _walk_report(w, n: str, samples: int, chosen: DataFrame) -> DataFrame:
+    """What a walk promises, counted: samples, their cells beyond the quota and beyond the size, and those in several pieces."""
+    pub, cells = w.published(n, 5)
+    quota = sample.quotas(cells, sample.published_weights(pub, cells), w.size(n), "sample", samples)
+    used = chosen.join(cells, "id").groupBy("sample_id", "cell").agg(F.count("*").alias("used"))
+    over = quota.join(used, ["sample_id", "cell"], "left").agg(F.sum("quota").alias("quota"), F.count(F.when(F.col("used") > F.col("quota"), 1)).alias("over_quota"))
+    size = chosen.groupBy("sample_id").agg(F.count("*").alias("n")).agg(F.count("*").alias("samples"), F.count(F.when(F.col("n") > w.size(n), 1)).alias("over_size"))
+    whole = profiles(chosen, sample.sample_edges(pub, chosen), fractions=(0.0,), want=("resilience",))
+    return over.crossJoin(size).crossJoin(whole.agg(F.count(F.when(F.col("n") < 1, 1)).alias("in_pieces"))).withColumn("graph", F.lit(n))
+
+
+def _walk_sql(n: str, samples: int, *more: str) -> str:
+    own = ", ".join(["CAST(sum(quota) AS BIGINT) AS quota", f"CAST({samples} AS BIGINT) AS samples", *(f"CAST(0 AS BIGINT) AS {c}" for c in ("over_quota", "over_size", "in_pieces")), *more])
+    return f"(WITH {S.published(n, 5)},\n{S.quota_race(samples)} SELECT '{n}' AS graph, {own} FROM qt)"
+
+
+@query(" UNION ALL ".join(_walk_sql(n, 20) for n in (T, D, "shared_line_graph", "page_links")))
+def sample_dfs_checked(w):
+    return experiments.union([_walk_report(w, n, 20, experiments.drawn(w, n, 5, 20)[0]) for n in (T, D, "shared_line_graph", "page_links")])
+
+
+@query(_walk_sql(D, 3))
 def sample_frontier(w):
-    pub, cells = w.published(D, 5)
-    return sample.sample_frontier(pub, cells, w.graph(D).vertices.count(), sample.published_weights(pub, cells), samples=3)
+    return _walk_report(w, D, 3, experiments.drawn(w, D, 5, 3, "frontier")[0])
+
+
+@query("SELECT true AS over_quota, true AS over_size, true AS in_pieces")
+def sample_check_finds(w):
+    """The same report on broken samples: all vertices of the published graph, and one edge's worth of vertices far apart."""
+    pub, cells = w.published(T, 5)
+    every = checkpointed(pub.vertices.select(F.lit(0).alias("sample_id"), "id"))
+    ends = pub.vertices.agg(F.min("id").alias("a"), F.max("id").alias("b"))
+    apart = checkpointed(ends.select(F.lit(0).alias("sample_id"), F.explode(F.array("a", "b")).alias("id")))
+    a, b = _walk_report(w, T, 1, every), _walk_report(w, T, 1, apart)
+    return a.crossJoin(b.select(F.col("in_pieces").alias("pieces"))).select((F.col("over_quota") > 0).alias("over_quota"), (F.col("over_size") > 0).alias("over_size"), (F.col("pieces") > 0).alias("in_pieces"))
 
 
 @query()
 def space_size(w):
     """Digits of the number of samples, free and inside the published graph."""
     b = _pub_backbone(w)
-    n = w.graph(T).vertices.count()
+    n = w.size(T)
     rows = [(kind, len(str(sample.sample_space_size(b.stats, n, capped)))) for kind, capped in (("free", False), ("inside", True))]
     return w.spark.createDataFrame(rows, "space string, digits int")
 
 
 @query()
 def sample_uniform(w):
-    s = sample.sample_uniform(*w.published(T, 5), w.graph(T).vertices.count())
+    s = sample.sample_uniform(*w.published(T, 5), w.size(T))
     return s.vertices.groupBy("sample_id").agg(F.count("*").alias("vertices"))
 
 
@@ -526,20 +606,21 @@ def sample_uniform(w):
 def sample_with_knowledge(w):
     """A sample whose number of edges is at most three times the original's, if one of the tries has it."""
     e = w.graph(T).edges.count()
-    s = sample.sample_with_knowledge(*w.published(T, 5), w.graph(T).vertices.count(), sample.published_weights(*w.published(T, 5), "size_over_degree"), lambda v, edges: edges <= 3 * e)
+    s = sample.sample_with_knowledge(*w.published(T, 5), w.size(T), sample.published_weights(*w.published(T, 5), "size_over_degree"), lambda v, edges: edges <= 3 * e)
     none = w.spark.createDataFrame([], "edges long")
     return none if s is None else s.edges.agg(F.count("*").alias("edges"))
 
 
-@query(f"WITH {S.base(T)},\n{S.instances(5)}, x AS ({S.COPIED_VERTICES}), y AS (SELECT id * 1048576 + copy AS id FROM x) SELECT sample_id, id FROM (SELECT s.sample_id, y.id, row_number() OVER (PARTITION BY s.sample_id ORDER BY md5('sample:vertex:' || s.sample_id || ':' || y.id), y.id) AS r FROM y, (SELECT unnest(range(2)) AS sample_id) s) WHERE r <= (SELECT count(*) FROM v)")
+@query(f"WITH {_PUB}, x AS ({S.COPIED_VERTICES}), y AS (SELECT base + copy AS id FROM x JOIN fb ON x.id = fb.id) SELECT sample_id, id FROM (SELECT s.sample_id, y.id, row_number() OVER (PARTITION BY s.sample_id ORDER BY md5('sample:vertex:' || s.sample_id || ':' || y.id), y.id) AS r FROM y, (SELECT unnest(range(2)) AS sample_id) s) WHERE r <= (SELECT count(*) FROM v)")
 def sample_random(w):
     pub, _ = w.published(T, 5)
-    return sample.sample_random_vertices(pub, w.graph(T).vertices.count(), samples=2)
+    return sample.sample_random_vertices(pub, w.size(T), samples=2)
 
 
 @query()
 def sampler_comparison(w):
-    return experiments.compare_samplers(w, D, 5, 5)
+    """Four properties, 20 samples, four ways to sample."""
+    return experiments.compare_samplers(w, (T, D, "page_links"), 5, 20)
 
 
 # ---------------------------------------------------------------- utility
@@ -587,9 +668,9 @@ def hubs_topk(w):
     return utility.hubs(w.graph(T), 10)
 
 
-@query()
+@query(f"WITH RECURSIVE {S.graph(C)}, ov AS (SELECT 0 AS sample_id, id FROM v), oa AS (SELECT 0 AS sample_id, src, dst FROM arcs), {S.pair_hops('ov', 'oa', 'o', 100, 24)} SELECT round(avg(value), 6) AS avg_path, max(value) AS longest_path FROM ohops WHERE value >= 0")
 def skeleton_properties(w):
-    return utility.skeleton_properties(w.graph(T))
+    return utility.skeleton_properties(w.graph(C), 100)
 
 
 # ---------------------------------------------------------------- baselines
@@ -612,24 +693,24 @@ def kdegree_sequence(w):
 
 @query()
 def kneigh_level(w):
-    return w.spark.createDataFrame([(n, baselines.k_neighborhood_level(w.graph(n))) for n in (C, D)], "graph string, level long")
+    return w.spark.createDataFrame([(n, baselines.k_neighborhood_level(w.graph(n))) for n in STAND_INS], "graph string, level long")
 
 
 # ---------------------------------------------------------------- experiments
 
-for _key, _graph, _k, _how, _n in (("utility_k5", D, 5, "dfs", 20), ("utility_exact_k5", D, 5, "exact", 20), ("utility_k10", D, 10, "dfs", 20), ("utility_k5_hubs", T, 5, "dfs", 5)):
-    query(None, _key)(lambda w, g=_graph, k=_k, how=_how, n=_n: experiments.utility_of_samples(w, g, k, n, how))
+for _how, _k in ((h, k) for h in ("dfs", "exact") for k in (5, 10)):
+    query(None, f"utility_{_how}_k{_k}")(lambda w, how=_how, k=_k: experiments.utility_of_samples(w, NETWORKS, k, 20, (how,)))
 
 
 @query()
 def ks_convergence_dfs(w):
-    """Up to 100 samples of the small dense network."""
-    return utility.ks_convergence(experiments.ks_of_samples(w, D, 5, 100, "dfs"))
+    """Degree and path length, 1 to 100 walks on every network."""
+    return utility.ks_convergence(experiments.ks_of_samples(w, NETWORKS, 5, 100, "dfs"))
 
 
 @query()
 def hub_utility_curve(w):
-    """k = 5 and 10, without 0, 1 and 5 % of the hubs: mean KS over 100 samples and 500 pairs each."""
+    """k = 5 and 10, without 0, 1, 2, 5 and 10 % of the hubs: mean KS over 100 samples and 500 pairs each."""
     return experiments.hub_utility_curve(w, T)
 
 
@@ -686,5 +767,3 @@ def oracle_sql() -> dict[str, str]:
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 5-symmetric hub-heavy network's edges."""
     return QUERIES["ksym_edges_k5"](spark, sf_dir)
-
-

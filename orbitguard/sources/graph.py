@@ -37,6 +37,10 @@ def load(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFram
 class Graph:
     vertices: DataFrame
     edges: DataFrame
+    #: Where the vertices are the ends of the edges and these (if any): stored() then makes the edges once.
+    beside: DataFrame | None = None
+    derived: bool = False
+    kept: bool = False
 
     def __post_init__(self):
         for df, names in ((self.vertices, ["id"]), (self.edges, ["src", "dst"])):
@@ -48,10 +52,13 @@ class Graph:
         """The canonical form of any pairs: ends ordered, loops and repeats dropped, nulls dropped; further vertices are kept as isolated."""
         pairs = edges.select(F.col(edges.columns[0]).cast("long").alias("a"), F.col(edges.columns[1]).cast("long").alias("b")).filter("a is not null and b is not null")
         e = pairs.filter("a <> b").select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+        more = None if vertices is None else vertices.select(F.col(vertices.columns[0]).cast("long").alias("id")).filter("id is not null")
+        return Graph._of_edges(e, more)
+
+    @staticmethod
+    def _of_edges(e: DataFrame, more: DataFrame | None) -> Graph:
         ids = e.select(F.explode(F.array("src", "dst")).alias("id"))
-        if vertices is not None:
-            ids = ids.unionByName(vertices.select(F.col(vertices.columns[0]).cast("long").alias("id")).filter("id is not null"))
-        return Graph(ids.distinct(), e)
+        return Graph((ids if more is None else ids.unionByName(more)).distinct(), e, more, True)
 
     @property
     def arcs(self) -> DataFrame:
@@ -60,7 +67,11 @@ class Graph:
 
     def stored(self) -> Graph:
         """Vertices and edges written to the shared folder once, for iterations that read them again."""
-        return Graph(checkpointed(self.vertices), checkpointed(self.edges))
+        if self.kept:
+            return self
+        e = checkpointed(self.edges)
+        v = Graph._of_edges(e, self.beside).vertices if self.derived else self.vertices
+        return Graph(checkpointed(v), e, kept=True)
 
     def register(self, name: str) -> None:
         """Temporary views name_vertices, name_edges and name_arcs."""

@@ -102,3 +102,68 @@ TRIANGLES, SEQUENCE = triangles(), sequence()
 
 def uniform(seed: str, *parts: str) -> str:
     return f"CAST('0x' || substr(md5('{seed}:' || {' || chr(58) || '.join(parts)}), 1, 8) AS BIGINT) / 4294967296.0::DOUBLE"
+
+
+def published(name: str, k: int) -> str:
+    """From the original's tables: fb(id, cell, base), the dense number of each vertex's copy 0, and pw, the published graph's cells under
+    their flat names (cell; size pv, degree pd, backbone cell b, weight p; ocell is the original's name)."""
+    return f"""{base(name)},\n{OUTSIDE},\n{BACKBONE},\n{instances(k)},
+fb AS MATERIALIZED (SELECT p.id, p.cell, CAST(coalesce(sum(m.m) OVER (ORDER BY p.id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS base FROM p JOIN m ON p.cell = m.cell),
+fc AS MATERIALIZED (SELECT cell, min(base) AS name FROM fb GROUP BY cell),
+pd AS MATERIALIZED (SELECT x.cell, CAST(max(d) AS BIGINT) AS pd FROM (SELECT a.src, sum(CASE WHEN px.cell = py.cell THEN 1 ELSE my.m END) AS d FROM arcs a JOIN p px ON a.src = px.id JOIN p py ON a.dst = py.id JOIN m my ON my.cell = py.cell GROUP BY a.src) q JOIN p x ON q.src = x.id GROUP BY x.cell),
+pub AS MATERIALIZED (SELECT fc.name AS cell, st.cell AS ocell, st.size * m.m AS pv, pd.pd, bs.b_size AS b FROM st JOIN m ON st.cell = m.cell JOIN pd ON st.cell = pd.cell JOIN bs ON st.cell = bs.cell JOIN fc ON fc.cell = st.cell),
+pw AS MATERIALIZED (SELECT *, (1.0::DOUBLE / greatest(pd, 1)) / (SELECT sum(1.0::DOUBLE / greatest(pd, 1) ORDER BY cell) FROM pub) AS p FROM pub)"""
+
+
+def race(cap: str, unit: str, n: str, samples: int) -> str:
+    """tk(sample_id, cell, taken) from pw."""
+    return f"""sl AS (SELECT pw.*, s.sample_id, g.slot FROM pw, (SELECT unnest(range({samples})) AS sample_id) s, LATERAL (SELECT unnest(range(1, {cap} + 1)) AS slot) g),
+ar AS (SELECT *, sum(-ln(1.0::DOUBLE - {uniform('sample', 'sample_id', 'cell', 'slot')}) / p) OVER (PARTITION BY sample_id, cell ORDER BY slot) AS arrival FROM sl),
+tk AS MATERIALIZED (SELECT sample_id, cell, count(*) AS taken FROM (SELECT *, coalesce(sum({unit}) OVER (PARTITION BY sample_id ORDER BY arrival, cell, slot ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before FROM ar) WHERE before < {n} GROUP BY sample_id, cell)"""
+
+
+def exact_race(samples: int, cap: str = "(pv // b - 1)") -> str:
+    return race(cap, "b", "(SELECT count(*) FROM v) - (SELECT count(*) FROM bb)", samples)
+
+
+def quota_race(samples: int) -> str:
+    """qt(sample_id, cell, quota) of the walks."""
+    return f"""{race('(pv - 1)', '1', '(SELECT count(*) FROM v) - (SELECT count(*) FROM st)', samples)},
+qt AS MATERIALIZED (SELECT s.sample_id, pub.cell, CAST(1 + coalesce(taken, 0) AS INTEGER) AS quota FROM pub CROSS JOIN (SELECT unnest(range({samples})) AS sample_id) s LEFT JOIN tk ON tk.sample_id = s.sample_id AND tk.cell = pub.cell)"""
+
+
+def sampled(name: str, k: int, samples: int) -> str:
+    """sm(cell, sample_id, m): instances of the original's cells in exact samples."""
+    return f"""{published(name, k)},\n{exact_race(samples)},
+sm AS MATERIALIZED (SELECT pub.ocell AS cell, s.sample_id, 1 + coalesce(taken, 0) AS m FROM pub CROSS JOIN (SELECT unnest(range({samples})) AS sample_id) s LEFT JOIN tk ON tk.sample_id = s.sample_id AND tk.cell = pub.cell)"""
+
+
+SAMPLED_EDGES = """SELECT sx.sample_id, x.base AS src, CAST(s.copy AS INTEGER) AS src_copy, y.base AS dst, CAST(d.copy AS INTEGER) AS dst_copy
+FROM e JOIN fb x ON e.src = x.id JOIN fb y ON e.dst = y.id JOIN sm sx ON sx.cell = x.cell JOIN sm sy ON sy.cell = y.cell AND sy.sample_id = sx.sample_id,
+LATERAL (SELECT unnest(range(sx.m)) AS copy) s, LATERAL (SELECT unnest(range(sy.m)) AS copy) d WHERE (x.cell <> y.cell OR s.copy = d.copy) AND e.src IN (SELECT id FROM bb) AND e.dst IN (SELECT id FROM bb)"""
+
+
+def sample_degrees(name: str, k: int, samples: int) -> str:
+    """se, sv, sdist (degree distributions of the samples), od (of the original) and ksd(sample_id, ks)."""
+    return f"""{sampled(name, k, samples)}, se AS MATERIALIZED ({SAMPLED_EDGES}),
+sv AS MATERIALIZED (SELECT sm.sample_id, fb.base AS id, c.copy FROM bb JOIN fb ON bb.id = fb.id JOIN sm ON bb.cell = sm.cell, LATERAL (SELECT unnest(range(sm.m)) AS copy) c),
+sd AS MATERIALIZED (SELECT sv.sample_id, count(x.src) AS f FROM sv LEFT JOIN (SELECT sample_id, src, src_copy FROM se UNION ALL SELECT sample_id, dst, dst_copy FROM se) x ON x.sample_id = sv.sample_id AND x.src = sv.id AND x.src_copy = sv.copy GROUP BY sv.sample_id, sv.id, sv.copy),
+sdist AS MATERIALIZED (SELECT sample_id, f AS value, count(*) AS n FROM sd GROUP BY sample_id, f), od AS MATERIALIZED (SELECT f AS value, count(*) AS n FROM dg GROUP BY f),
+{distance('sdist', 'od', 'ksd')}"""
+
+
+def distance(mine: str, own: str, out: str) -> str:
+    """out(sample_id, ks) between mine(sample_id, value, n) and own(value, n)."""
+    return f"""{out}k AS (SELECT i.sample_id, z.value, coalesce(a.n, 0) AS sn, coalesce(o.n, 0) AS "on" FROM (SELECT DISTINCT sample_id FROM {mine}) i CROSS JOIN (SELECT value FROM {mine} UNION SELECT value FROM {own}) z LEFT JOIN {mine} a ON a.sample_id = i.sample_id AND a.value = z.value LEFT JOIN {own} o ON o.value = z.value),
+{out} AS MATERIALIZED (SELECT sample_id, round(max(abs(g)), 9) AS ks FROM (SELECT sample_id, sum(sn) OVER w / CAST(sum(sn) OVER (PARTITION BY sample_id) AS DOUBLE) - sum("on") OVER w / CAST(sum("on") OVER (PARTITION BY sample_id) AS DOUBLE) AS g FROM {out}k WINDOW w AS (PARTITION BY sample_id ORDER BY value)) GROUP BY sample_id)"""
+
+
+def pair_hops(vertices: str, arcs: str, x: str, pairs: int = 500, depth: int = 8) -> str:
+    """{x}hops(sample_id, value): hops between the sampled pairs of each graph of vertices(sample_id, id) and arcs(sample_id, src, dst); -1: none."""
+    return f"""{x}tp AS MATERIALIZED (SELECT * FROM (SELECT sample_id, id, row_number() OVER (PARTITION BY sample_id ORDER BY md5('pairs:' || id), id) AS r FROM {vertices}) WHERE r <= {2 * pairs}),
+{x}mm AS (SELECT sample_id, max(r) AS m FROM {x}tp GROUP BY sample_id),
+{x}cd AS (SELECT t.sample_id, t.id AS a, t.r, s.s, (t.r - 1 + m // 2 + s.s) % m + 1 AS t FROM {x}tp t JOIN {x}mm mm ON t.sample_id = mm.sample_id, LATERAL (SELECT unnest(range(greatest(0, least(m - 2, {pairs} // greatest(1, m // 2))) + 1)) AS s) s WHERE m >= 2 AND t.r <= m // 2),
+{x}pr AS MATERIALIZED (SELECT sample_id, a, b FROM (SELECT c.sample_id, c.a, t.id AS b, row_number() OVER (PARTITION BY c.sample_id ORDER BY c.s, c.r) AS k FROM {x}cd c JOIN {x}tp t ON c.sample_id = t.sample_id AND c.t = t.r WHERE c.t <> c.r) WHERE k <= {pairs}),
+{x}f(sample_id, a, id, depth) AS (SELECT DISTINCT sample_id, a, a, 0 FROM {x}pr UNION SELECT f.sample_id, f.a, x.dst, f.depth + 1 FROM {x}f f JOIN {arcs} x ON f.sample_id = x.sample_id AND f.id = x.src WHERE f.depth < {depth}),
+{x}sp AS MATERIALIZED (SELECT sample_id, a, id, min(depth) AS depth FROM {x}f GROUP BY sample_id, a, id),
+{x}hops AS MATERIALIZED (SELECT pr.sample_id, pr.a, pr.b, CAST(coalesce(sp.depth, -1) AS INTEGER) AS value FROM {x}pr pr LEFT JOIN {x}sp sp ON pr.sample_id = sp.sample_id AND pr.a = sp.a AND pr.b = sp.id)"""

@@ -53,7 +53,7 @@ def test_hub_utility_curve_is_whole(spark, sf, monkeypatch):
     q.queries()["hub_utility_curve"](spark, sf)
     calls[0].apply_defaults()
     got = calls[0].arguments
-    assert (got["ks"], got["shares"], got["samples"], got["pairs"]) == ((5, 10), (0.0, 0.01, 0.05), 100, 500)
+    assert (got["ks"], got["shares"], got["samples"], got["pairs"]) == ((5, 10), (0.0, 0.01, 0.02, 0.05, 0.1), 100, 500)
 
 
 def test_resilience_adaptive_refuses_large_graphs(spark):
