@@ -6,6 +6,7 @@ from collections import defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 from fixtures import SCHEMA, frame, rows, with_extra, words
 
 from orbitguard.llm import line_dedup, mixing, near_dedup, suffix_dedup
@@ -163,10 +164,30 @@ def test_line_dedup(spark):
     got = line_dedup.dedup_lines(with_extra(frame(spark, data))).collect()
     assert sorted((r.doc_id, r.n_lines, r.n_dropped, r.kept_text) for r in got) == expected_lines(data)
     assert line_dedup.dedup_lines(frame(spark, [])).count() == 0
+    for heavy in (0, 3):  # every repeated hash, and some, dealt by document
+        again = line_dedup.dedup_lines(frame(spark, data), heavy=heavy, sampled=1).collect()
+        assert sorted((r.doc_id, r.n_lines, r.n_dropped, r.kept_text) for r in again) == expected_lines(data)
     odd = [(None, shared, None, None, 1)] * 3 + [(1, shared, None, None, 1), (2, shared, None, None, 1)]
     assert all(r.n_dropped == 0 for r in line_dedup.dedup_lines(frame(spark, odd)).collect())
 
 
+def test_line_dedup_is_one_pass_over_sorted_ranges(spark):
+    lines = line_dedup.hashed_lines(spark.createDataFrame([(1, "a line that is long enough\n" * 3)], "id long, text string"), 20)
+    plan = line_dedup.streamed(line_dedup.dealt_lines(line_dedup.tabled(lines, "lines"))).select("id", "pos", "docs", "last_id", "first")._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("rangepartitioning") >= 1 and "hashpartitioning" not in plan and "Window" in plan and "id" in plan.split("Sort [")[1].split("]")[0]
+
+
+def test_line_dedup_of_clashing_names_and_many_lines(spark):
+    shared = "This is a line which is long enough."
+    docs = spark.createDataFrame([(i, f"{shared}\n" * 100_000 + "x", 7) for i in range(3)], "doc_id long, text string, _v int")
+    for c in ("_lines", "_bits", "_id", "id", "v", "lines", "row", "dropped", "part"):
+        docs = docs.withColumn(c, F.lit(c))
+    got = line_dedup.dedup_lines(docs).collect()
+    assert [x[:1] for x in sorted((r.n_dropped, r.doc_id) for r in got)] == [(0,), (100_000,), (100_000,)]
+    assert all(r._lines == "_lines" and r.row == "row" and r.v == "v" and r._v == 7 for r in got)
+    assert {r.kept_text for r in got if r.doc_id < 2} == {"x"}
+
+
 # ---------------------------------------------------------------- byte strings
 
 def expected_removal(data, span):
