@@ -94,14 +94,14 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lea
     lines = tabled(hashed_lines(plain, least_chars), "lines")  # read three times: for the sample, the ranges and the pass
     marks = keep_bitmaps(gone_lines(lines, least_docs, heavy, sampled))
     own = [c for c in docs.columns if c not in ("n_lines", "n_dropped", "keep", "kept_text")]
-    d = docs.select(F.struct(*own).alias("row"), F.col(id_col).alias("id"), F.xxhash64(whole(text)).alias("v"), whole(text).alias("text"))
-    d = d.join(marks, ["id", "v"], "left").withColumn("lines", F.split("text", "\n"))
+    d = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), F.xxhash64(whole(text)).alias("v"))
+    d = d.join(marks, ["id", "v"], "left").withColumn("lines", F.split(whole(F.col("row")[text]), "\n"))
     stay = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), dropped_places(F.col("keep")))
     kept = F.array_join(F.transform(stay, lambda i: F.get("lines", i)), "\n")
     found = F.struct(
         F.size("lines").cast("long").alias("n_lines"),
         F.coalesce("n_dropped", F.lit(0)).cast("long").alias("n_dropped"),
         F.col("keep"),
-        F.when(F.col("keep").isNull(), F.col("text")).otherwise(kept).alias("kept_text"),
+        F.when(F.col("keep").isNull(), whole(F.col("row")[text])).otherwise(kept).alias("kept_text"),
     )
-    return d.select("row", found.alias("found")).select("row.*", "found.*")
+    return d.select("row", found.alias("found")).select(*[F.col("row")[c].alias(c) for c in own], "found.*")
