@@ -6,15 +6,15 @@ and a score; the term of least score with its quantised weight is the sample. Tw
 in a sample with a probability equal to the generalised Jaccard similarity of their bags
 (sum of least over sum of greatest weights), so the share of equal samples estimates it.
 
-Terms are hashed to TERMS values, whose draws form a table that each Python worker builds once.
+A term is the 64-bit hash of its word, and its draws come from that hash: no two words share them. The draws of the words
+that a Python worker meets first, the frequent ones, are kept in a table of bounded size; those of others are made again.
 """
 
 from __future__ import annotations
 
 import hashlib
-import zlib
 from collections.abc import Iterator
-from functools import lru_cache
+from itertools import repeat
 
 import numpy as np
 import pandas as pd
@@ -24,35 +24,65 @@ from pyspark.sql import functions as F
 
 from orbitguard.llm.common import shuffle_partitions, small_batches, whole
 
-SAMPLES, TERMS = 128, 1 << 16
-#: Words of which a worker remembers the hash.
-REMEMBERED = 300_000
+SAMPLES = 128
+#: Words of which a worker keeps the hash, terms of which it keeps the draws, and terms that are drawn at once.
+REMEMBERED, KEPT, BLOCK = 300_000, 65_536, 4096
 
 
-def _uniform(seed: int, n: int) -> np.ndarray:
-    """n uniforms in (0, 1) by hashing a counter, alike on every machine."""
-    x = np.arange(n, dtype=np.uint64) + np.uint64(seed * 0x9E3779B97F4A7C15 & (2**64 - 1))
+def _mixed(x: np.ndarray) -> np.ndarray:
     for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
         x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
-    x ^= x >> np.uint64(31)
-    return ((x >> np.uint64(12)).astype(np.float64) + 0.5) / 2.0**52
+    return x ^ (x >> np.uint64(31))
 
 
-@lru_cache(maxsize=1)
-def draws() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """By term and sample: the score of a term of weight 1, the gamma draw r and the uniform draw."""
-    n = TERMS * SAMPLES
-    score, r, beta = (np.empty(n, np.float32) for _ in range(3))
-    r[:] = -np.log(_uniform(1, n) * _uniform(2, n))
-    beta[:] = _uniform(3, n)
-    score[:] = np.log(-np.log(_uniform(4, n) * _uniform(5, n)))
-    score += r * beta - r
-    return tuple(x.reshape(TERMS, SAMPLES) for x in (score, r, beta))
+def _uniform(terms: np.ndarray, kind: int) -> np.ndarray:
+    """By term and sample a uniform in (0, 1), alike on every machine."""
+    seeds = _mixed((np.arange(SAMPLES, dtype=np.uint64) + np.uint64(1000 * kind)) * np.uint64(0x9E3779B97F4A7C15))
+    return ((_mixed(terms[:, None] + seeds) >> np.uint64(12)).astype(np.float64) + 0.5) / 2.0**52
+
+
+def draws(terms: np.ndarray) -> np.ndarray:
+    """By kind, term and sample: the score of a term of weight 1, the gamma draw r and the uniform draw."""
+    out = np.empty((3, len(terms), SAMPLES), np.float32)
+    out[1] = -np.log(_uniform(terms, 1) * _uniform(terms, 2))
+    out[2] = _uniform(terms, 3)
+    out[0] = np.log(-np.log(_uniform(terms, 4) * _uniform(terms, 5)))
+    out[0] += out[1] * out[2] - out[1]
+    return out
+
+
+class _Draws:
+    """Draws by term: a growing table of the first KEPT, and what has to be made again."""
+
+    def __init__(self):
+        self.place: dict[int, int] = {}
+        self.table = np.empty((3, 1024, SAMPLES), np.float32)
+
+    def __call__(self, terms: np.ndarray) -> np.ndarray:
+        place = np.fromiter(map(self.place.get, terms.tolist(), repeat(-1)), np.int64, len(terms))
+        new = np.flatnonzero(place < 0)
+        if not len(new):
+            return self.table[:, place]
+        made, room = draws(terms[new]), min(len(new), KEPT - len(self.place))
+        if room > 0:
+            first = len(self.place)
+            while first + room > self.table.shape[1]:
+                self.table = np.concatenate((self.table, np.empty_like(self.table)), axis=1)
+            self.table[:, first : first + room] = made[:, :room]
+            self.place.update(zip(terms[new[:room]].tolist(), range(first, first + room)))
+        out = self.table[:, np.maximum(place, 0)]
+        out[:, new] = made
+        return out
+
+
+_DRAWS = _Draws()
 
 
 class _Terms(dict):
     def __missing__(self, word: str) -> int:
-        term = zlib.crc32(word.encode()) % TERMS
+        from xxhash import xxh3_64_intdigest
+
+        term = xxh3_64_intdigest(word.encode("utf-8", "surrogatepass"))
         if len(self) < REMEMBERED:
             self[word] = term
         return term
@@ -62,26 +92,29 @@ _TERMS = _Terms()
 
 
 def signature(text: str) -> np.ndarray:
-    """SAMPLES 16-bit values; a text without words has 65535 everywhere."""
+    """SAMPLES 16-bit values; a text without words has 65535 everywhere. Terms are taken in blocks, so a text of any vocabulary fits."""
     words = text.split()
     if not words:
         return np.full(SAMPLES, 0xFFFF, np.uint16)
-    terms, weights = np.unique(np.fromiter(map(_TERMS.__getitem__, words), np.int32, len(words)), return_counts=True)
-    score, r, beta = draws()
-    a, level = score[terms], None
-    heavy = np.flatnonzero(weights > 1)
-    if len(heavy):
-        rh = r[terms[heavy]]
-        level = np.floor(np.log(weights[heavy])[:, None].astype(np.float32) / rh + beta[terms[heavy]])
-        a[heavy] -= rh * level
-    best = a.argmin(axis=0)
-    t = np.zeros(SAMPLES, np.uint32)
-    if len(heavy):
-        place = np.searchsorted(heavy, best)
-        hit = heavy[np.minimum(place, len(heavy) - 1)] == best
-        t[hit] = level[place[hit], np.flatnonzero(hit)].astype(np.int32).astype(np.uint32)
-    mixed = terms[best].astype(np.uint32) * np.uint32(0x9E3779B1) ^ (t + np.uint32(1)) * np.uint32(0x85EBCA6B)
-    return np.minimum(mixed >> np.uint32(16), 0xFFFE).astype(np.uint16)
+    terms, weights = np.unique(np.fromiter(map(_TERMS.__getitem__, words), np.uint64, len(words)), return_counts=True)
+    least, value = np.full(SAMPLES, np.inf, np.float32), np.zeros(SAMPLES, np.uint64)
+    for at in range(0, len(terms), BLOCK):
+        some, own = terms[at : at + BLOCK], weights[at : at + BLOCK]
+        a, r, beta = _DRAWS(some)
+        heavy = np.flatnonzero(own > 1)
+        level = np.floor(np.log(own[heavy])[:, None].astype(np.float32) / r[heavy] + beta[heavy])
+        a[heavy] -= r[heavy] * level
+        best = a.argmin(axis=0)
+        t = np.zeros(SAMPLES, np.int64)
+        if len(heavy):
+            place = np.minimum(np.searchsorted(heavy, best), len(heavy) - 1)
+            hit = heavy[place] == best
+            t[hit] = level[place[hit], np.flatnonzero(hit)].astype(np.int64)
+        score = a[best, np.arange(SAMPLES)]
+        better = score < least
+        least = np.where(better, score, least)
+        value = np.where(better, _mixed(some[best] + (t + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), value)
+    return np.minimum(value >> np.uint64(48), np.uint64(0xFFFE)).astype(np.uint16)
 
 
 def likeness(a: np.ndarray, b: np.ndarray) -> float:

@@ -113,16 +113,37 @@ def test_collision_rate_is_generalised_jaccard():
     assert fingerprints.likeness(fingerprints.signature(""), fingerprints.signature("a")) == 0.0
 
 
+def test_large_vocabularies_stay_apart():
+    """Texts without a common word are not alike, however many words they have; blocks and the bounded table change nothing."""
+    a, b = (" ".join(f"{c}{i}" for i in range(20_000)) for c in "ab")
+    one, two = fingerprints.signature(a), fingerprints.signature(b)
+    assert fingerprints.likeness(one, two) <= 1 / fingerprints.SAMPLES
+    half = " ".join(f"a{i}" for i in range(10_000)) + " " + " ".join(f"b{i}" for i in range(10_000))
+    assert abs(fingerprints.likeness(one, fingerprints.signature(half)) - 1 / 3) < 0.15
+    fresh = fingerprints._Draws()
+    terms = np.random.default_rng(1).integers(0, 2**64, 3000, dtype=np.uint64)
+    assert (fresh(terms) == fingerprints.draws(terms)).all() and (fresh(terms[::-1]) == fingerprints.draws(terms[::-1])).all()
+
+
+def test_a_full_table_of_draws_makes_the_rest_again(monkeypatch):
+    monkeypatch.setattr(fingerprints, "KEPT", 10)
+    fresh = fingerprints._Draws()
+    terms = np.random.default_rng(2).integers(0, 2**64, 50, dtype=np.uint64)
+    for part in (terms[:7], terms[3:40], terms):
+        assert (fresh(part) == fingerprints.draws(part)).all()
+    assert len(fresh.place) == 10
+
+
 def test_edited_and_next(spark):
     data = sorted(rows(), key=lambda r: (r[0], r[1] or ""))
     for part in (data, data[:1], data[3:5]):
-        got = sorted((r.doc_id, r.n_chars, r.edited_sha256, r.fingerprint, r.near_next) for r in fingerprints.fingerprint_documents(with_extra(frame(spark, part))).collect())
+        got = sorted((r.doc_id, r.n_chars, r.edited_sha256, r.fingerprint, r.near_edited, r.near_next) for r in fingerprints.fingerprint_documents(with_extra(frame(spark, part))).collect())
         want = []
         for r, nxt in zip(part, part[1:] + part[:1]):
             t, n = r[1] or "", nxt[1] or ""
             e = fingerprints.edited(t, n)
             assert e == t[: len(t) - len(t) // 2] + n[: len(t) // 2]
-            want.append((r[0], len(t), hashlib.sha256(e.encode()).hexdigest(), fingerprints.as_text(fingerprints.signature(t)), fingerprints.likeness(fingerprints.signature(t), fingerprints.signature(n))))
+            want.append((r[0], len(t), hashlib.sha256(e.encode()).hexdigest(), fingerprints.as_text(fingerprints.signature(t)), fingerprints.likeness(fingerprints.signature(t), fingerprints.signature(e)), fingerprints.likeness(fingerprints.signature(t), fingerprints.signature(n))))
         assert got == sorted(want)
     null = [(None, "first of all", None, None, 1), *data[:6]]
     got = fingerprints.fingerprint_documents(frame(spark, null)).collect()
