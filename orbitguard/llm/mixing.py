@@ -1,7 +1,7 @@
 """Mixing sources to target weights: weighted sampling without replacement up to word budgets.
 
-Every document draws an exponential key divided by its quality weight, a function of its id and the
-seed (so reruns agree). A source's target is met by whole epochs over it and then by its
+Every document draws an exponential key, a function of its id and the seed (so reruns agree), divided by its quality
+weight: 2 for documents labelled good, 1 for those labelled poor, between them without a label. A source's target is met by whole epochs over it and then by its
 documents in key order, up to the rest of the budget. All of it is DataFrame operations:
 the prefix sums run in two levels, over slices of the key range and inside each slice, so
 that a source with a third of all rows is spread over many tasks.
@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from orbitguard.llm.common import checkpointed
+from orbitguard.plans.iterate import running_sum_by
 
 #: Rows of one slice of a source, on average.
 SLICE = 1024
@@ -31,9 +32,14 @@ def uniform(seed: str, *parts: Column) -> Column:
     return (F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") + 0.5) / float(2**52)
 
 
-def quality_weight(size: Column) -> Column:
-    """Between 1 and 2: fuller documents come earlier. Callers may pass any positive column instead."""
-    return 1.0 + F.least(size, F.lit(1000)) / 1000.0
+#: Weight of a document whose quality is not known.
+UNKNOWN = 1.5
+
+
+def quality_weights(labels: DataFrame, id_col: str = "doc_id", quality: str = "quality") -> DataFrame:
+    """id, weight: 1 + the label (0 or 1, the greatest of several); ids without a label of 0 or 1 are left out."""
+    known = labels.filter(F.col(quality).isin(0, 1) & F.col(id_col).isNotNull())
+    return known.groupBy(F.col(id_col).alias("id")).agg((1.0 + F.max(quality)).alias("weight"))
 
 
 def source_targets(sizes: DataFrame, cycle: tuple[int, ...] = (1, 2, 3), share: float = 1.0, most: int = 3) -> DataFrame:
@@ -56,16 +62,20 @@ def source_targets(sizes: DataFrame, cycle: tuple[int, ...] = (1, 2, 3), share:
     return t.withColumn("target", F.least("cap", F.coalesce(level, F.col("at_cap")) * F.col("weight"))).select("source", F.col("rank").alias("source_no"), "source_size", "n_rows", "target")
 
 
-def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: str = "text", quality: Column | None = None, seed: str = "mix", keep: tuple[str, ...] = (), **targets) -> DataFrame:
+def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: str = "text", weights: DataFrame | None = None, seed: str = "mix", keep: tuple[str, ...] = (), **targets) -> DataFrame:
     """For each row its size, its source's size and target, how many copies the mix takes and their words (taken).
 
-    The document that crosses the budget is taken if the sum then comes nearer to it. Null texts have size 0 and take
+    weights(id, weight) favours documents: of two the one of twice the weight comes first twice as often; ids that it does not name
+    weigh UNKNOWN. The document that crosses the budget is taken if the sum then comes nearer to it. Null texts have size 0 and take
     nothing; null is a source of its own, the last; rows that repeat an id draw the same key and are ordered by size;
-    an empty table gives no rows. Other columns of docs that keep names stay. quality may use the columns of docs and size.
+    an empty table gives no rows. Other columns of docs that keep names stay.
     """
-    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), words(F.col(text)).alias("size"), *keep, *([quality.alias("quality")] if quality is not None else []))
-    if quality is None:
-        sized = sized.withColumn("quality", quality_weight(F.col("size")))
+    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), words(F.col(text)).alias("size"), *keep)
+    if weights is None:
+        sized = sized.withColumn("quality", F.lit(UNKNOWN))
+    else:
+        own = weights.select(F.col("id").alias("doc_id"), F.col("weight").alias("quality"))
+        sized = sized.join(own, "doc_id", "left").withColumn("quality", F.coalesce("quality", F.lit(UNKNOWN)))
     key = -F.log(uniform(seed, F.coalesce(F.col("doc_id").cast("string"), F.lit("")))) / F.col("quality")
     sized = checkpointed(sized.select("doc_id", "source", "size", *keep, key.alias("key")))
     found = checkpointed(source_targets(sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n_rows")), **targets))
@@ -76,8 +86,7 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source",
     slices = 1 + F.col("n_rows") / SLICE
     d = d.withColumn("slice", F.floor((1 - F.exp(-1.5 * F.col("key"))) * slices))
     by_slice = d.groupBy("source_no", "slice").agg(F.sum("size").alias("slice_size"))
-    earlier = Window.partitionBy("source_no").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
-    by_slice = by_slice.select("source_no", "slice", F.coalesce(F.sum("slice_size").over(earlier), F.lit(0)).alias("slices_before"))
+    by_slice = running_sum_by(by_slice, ["source_no"], ["slice"], F.col("slice_size"), "slices_before").drop("slice_size")
     inside = Window.partitionBy("source_no", "slice").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
     d = d.withColumn("upto", F.sum("size").over(inside)).join(by_slice, ["source_no", "slice"])
     upto = F.col("slices_before") + F.col("upto")
@@ -91,8 +100,10 @@ def mix_sources(docs: DataFrame, id_col: str = "doc_id", source: str = "source",
 def mixed_documents(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: str = "text", **mix) -> DataFrame:
     """The rows of docs as often as the mix takes them, with the columns of docs. Equal rows are told apart by nothing:
     together they occur as often as the mix takes all of them."""
-    keyed = docs.withColumn("_v", F.xxhash64(F.coalesce(F.col(text), F.lit("")), F.coalesce(F.col(source), F.lit("\0"))))
-    taken = mix_sources(keyed, id_col, source, text, keep=("_v",), **mix).filter("copies > 0").groupBy(F.col(id_col).alias("_id"), F.col("_v").alias("_w")).agg(F.sum("copies").alias("_copies"))
-    met = keyed.join(taken, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_v") == F.col("_w")))
-    one = met.withColumn("_row", F.row_number().over(Window.partitionBy("_id", "_w").orderBy(F.lit(1)))).filter("_row = 1")
-    return one.withColumn("_again", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+    v = F.xxhash64(F.coalesce(F.col(text), F.lit("")), F.coalesce(F.col(source), F.lit("\0")))
+    rows = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), v.alias("v"))
+    plain = docs.select(F.col(id_col).alias("doc_id"), F.col(source).alias("source"), F.col(text).alias("text"), v.alias("v"))
+    taken = mix_sources(plain, keep=("v",), **mix).filter("copies > 0").groupBy(F.col("doc_id").alias("its_id"), F.col("v").alias("its_v")).agg(F.sum("copies").alias("copies"))
+    met = rows.join(taken, F.col("id").eqNullSafe(F.col("its_id")) & (F.col("v") == F.col("its_v")))
+    one = met.withColumn("n", F.row_number().over(Window.partitionBy("its_id", "its_v").orderBy(F.lit(1)))).filter("n = 1")
+    return one.select("row", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")

@@ -18,7 +18,7 @@ def vocabulary(name: str) -> str:
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix_sources(table(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken")
+    return mixing.mix_sources(table(spark, sf_dir), weights=mixing.quality_weights(table(spark, sf_dir, "labels"))).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def op2_pack_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -81,8 +81,8 @@ OP1 = r"""
 WITH d AS (
   SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents
 ), k AS (
-  SELECT *, -ln((CAST('0x' || substr(md5('mix:' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 13) AS BIGINT) + 0.5::DOUBLE) / 4503599627370496.0::DOUBLE)
-    / (1.0::DOUBLE + least(size, 1000) / 1000.0::DOUBLE) AS key FROM d
+  SELECT d.*, -ln((CAST('0x' || substr(md5('mix:' || coalesce(CAST(d.doc_id AS VARCHAR), '')), 1, 13) AS BIGINT) + 0.5::DOUBLE) / 4503599627370496.0::DOUBLE)
+    / coalesce(q.weight, 1.5::DOUBLE) AS key FROM d LEFT JOIN (SELECT doc_id, 1.0::DOUBLE + max(quality) AS weight FROM labels WHERE quality IN (0, 1) AND doc_id IS NOT NULL GROUP BY doc_id) q ON d.doc_id = q.doc_id
 ), s AS (
   SELECT source, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY source NULLS LAST) AS rank FROM d GROUP BY source
 ), c AS (

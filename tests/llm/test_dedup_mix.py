@@ -233,7 +233,7 @@ def test_deep_shallow_sort():
 
 # ---------------------------------------------------------------- mixing
 
-def expected_mix(data):
+def expected_mix(data, quality=None):
     size = [len(re.findall(r"[^\x20\x09-\x0D]+", r[1] or "")) for r in data]
     sources = sorted({r[3] for r in data}, key=lambda s: (s is None, (s or "").encode()))
     total = {s: sum(n for r, n in zip(data, size) if r[3] == s) for s in sources}
@@ -255,7 +255,7 @@ def expected_mix(data):
         for r, n in zip(data, size):
             if r[3] == s:
                 u = (int(hashlib.md5(f"mix:{'' if r[0] is None else r[0]}".encode()).hexdigest()[:13], 16) + 0.5) / 2**52
-                own.append((-math.log(u) / (1 + min(n, 1000) / 1000), r[0], n))
+                own.append((-math.log(u) / (1 + quality[r[0]] if quality and r[0] in quality else 1.5), r[0], n))
         epochs = math.floor(target[s] / total[s] + 1e-12) if total[s] else 0
         rest, upto = target[s] - epochs * total[s], 0
         for _, i, n in sorted(own, key=lambda x: (x[0], -1 if x[1] is None else x[1], x[2])):
@@ -266,6 +266,12 @@ def expected_mix(data):
 
 def test_mixing(spark):
     data = rows()
+    quality = {r[0]: r[0] % 2 for r in data if r[0] is not None and r[0] % 3}
+    labels = [(i, q) for i, q in quality.items()] + [(7, 0), (9, None), (None, 1), (11, 5)]
+    quality[7] = 1
+    weights = mixing.quality_weights(spark.createDataFrame(labels, "doc_id long, quality int"))
+    got = mixing.mix_sources(with_extra(frame(spark, data)), weights=weights).collect()
+    assert sorted(((r.doc_id, r["size"], r.source_size, round(r.target, 6), r.taken) for r in got), key=str) == expected_mix(data, quality)
     got = mixing.mix_sources(with_extra(frame(spark, data)).drop("taken")).collect()
     assert sorted(((r.doc_id, r["size"], r.source_size, round(r.target, 6), r.taken) for r in got), key=str) == expected_mix(data)
     by = defaultdict(list)
@@ -276,6 +282,11 @@ def test_mixing(spark):
         assert abs(sum(r.taken for r in own) - own[0].target) <= max(r["size"] for r in own) / 2 + 1e-6
     assert mixing.mix_sources(frame(spark, [])).count() == 0
     assert all(r.taken == 0 for r in mixing.mix_sources(frame(spark, data[:3])).collect())
+    clash = frame(spark, data)
+    for c in ("_id", "_v", "_w", "id", "v", "row", "n", "its_id", "copies", "col"):
+        clash = clash.withColumn(c, F.lit(c))
+    found = mixing.mixed_documents(clash)
+    assert found.columns == clash.columns and all(r._id == "_id" and r.copies == "copies" and r.row == "row" for r in found.collect())
     docs = mixing.mixed_documents(frame(spark, data))
     assert docs.columns == [x.split()[0] for x in SCHEMA.split(", ")]
     copies = defaultdict(int)

@@ -47,7 +47,7 @@ def test_pipeline_equals_brute_force(spark):
         toxic = i % 3 == 0
         t = words(rng, 40, 3000) + (" vile nasty rotten" if toxic else "")
         data.append((i, t, "en", rng.choice("abc"), len(t)))
-        labels.append((i, 1, int(toxic)))
+        labels.append((i, i % 2, int(toxic)))
     d = shared_folder(spark, "tables")
     spark.createDataFrame(data, SCHEMA).write.parquet(f"{d}/documents.parquet")
     spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")
@@ -61,7 +61,7 @@ def test_pipeline_equals_brute_force(spark):
     comp = components(kept, 80)
     kept = [r for r in kept if comp[r[0]] == r[0]]
     copies = {}
-    for i, n, _, _, taken in expected_mix(kept):
+    for i, n, _, _, taken in expected_mix(kept, {i: q for i, q, _ in labels}):
         copies[i] = taken // n if n else None
     tok, want = tokens.tokenizer(WORD), []
     for r in kept:
