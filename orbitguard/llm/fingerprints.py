@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 from orbitguard.llm.common import shuffle_partitions, small_batches, whole
 
 SAMPLES = 128
-#: Words of which a worker keeps the hash, terms of which it keeps the draws, and terms that are drawn at once.
-REMEMBERED, KEPT, BLOCK = 300_000, 65_536, 4096
+#: Words of which a worker keeps the hash; terms of which it keeps the draws for good and for a while; terms that are drawn at once.
+REMEMBERED, KEPT, RECENT, BLOCK = 300_000, 57_344, 8192, 4096
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -35,44 +35,51 @@ def _mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _uniform(terms: np.ndarray, kind: int) -> np.ndarray:
-    """By term and sample a uniform in (0, 1), alike on every machine."""
-    seeds = _mixed((np.arange(SAMPLES, dtype=np.uint64) + np.uint64(1000 * kind)) * np.uint64(0x9E3779B97F4A7C15))
-    return ((_mixed(terms[:, None] + seeds) >> np.uint64(12)).astype(np.float64) + 0.5) / 2.0**52
+def _uniform(bits: np.ndarray, shift: int, n: int) -> np.ndarray:
+    """n bits as a uniform in (0, 1), exact in single precision."""
+    return ((bits >> np.uint64(shift) & np.uint64((1 << n) - 1)).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-n)
 
 
-def draws(terms: np.ndarray) -> np.ndarray:
-    """By kind, term and sample: the score of a term of weight 1, the gamma draw r and the uniform draw."""
-    out = np.empty((3, len(terms), SAMPLES), np.float32)
-    out[1] = -np.log(_uniform(terms, 1) * _uniform(terms, 2))
-    out[2] = _uniform(terms, 3)
-    out[0] = np.log(-np.log(_uniform(terms, 4) * _uniform(terms, 5)))
-    out[0] += out[1] * out[2] - out[1]
-    return out
+def draws(terms: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """By term and sample, alike on every machine: the score of a term of weight 1, the gamma draw r and the uniform draw."""
+    seeds = _mixed(np.arange(2 * SAMPLES, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    x, y = _mixed(terms[:, None] + seeds[:SAMPLES]), _mixed(terms[:, None] + seeds[SAMPLES:])
+    r = -np.log(_uniform(x, 0, 23) * _uniform(x, 23, 23))
+    beta = _uniform(x, 46, 18)
+    score = np.log(-np.log(_uniform(y, 0, 23) * _uniform(y, 23, 23)))
+    return score + (r * beta - r), r, beta
 
 
 class _Draws:
-    """Draws by term: a growing table of the first KEPT, and what has to be made again."""
+    """Draws by term in one table: of the first KEPT terms, and behind them of RECENT others, which an edited text soon asks for again."""
 
     def __init__(self):
         self.place: dict[int, int] = {}
-        self.table = np.empty((3, 1024, SAMPLES), np.float32)
+        self.recent: dict[int, int] = {}
+        self.table = [np.empty((1024, SAMPLES), np.float32) for _ in range(3)]
 
     def __call__(self, terms: np.ndarray) -> np.ndarray:
-        place = np.fromiter(map(self.place.get, terms.tolist(), repeat(-1)), np.int64, len(terms))
+        """Rows of the table, good until the next call; at most RECENT terms."""
+        names = terms.tolist()
+        place = np.fromiter(map(self.place.get, names, repeat(-1)), np.int64, len(names))
         new = np.flatnonzero(place < 0)
-        if not len(new):
-            return self.table[:, place]
-        made, room = draws(terms[new]), min(len(new), KEPT - len(self.place))
-        if room > 0:
-            first = len(self.place)
-            while first + room > self.table.shape[1]:
-                self.table = np.concatenate((self.table, np.empty_like(self.table)), axis=1)
-            self.table[:, first : first + room] = made[:, :room]
-            self.place.update(zip(terms[new[:room]].tolist(), range(first, first + room)))
-        out = self.table[:, np.maximum(place, 0)]
-        out[:, new] = made
-        return out
+        if self.recent and len(new):
+            if len(self.place) + len(self.recent) + len(new) > KEPT + RECENT:
+                self.recent.clear()
+            place[new] = [self.recent.get(names[i], -1) for i in new.tolist()]
+            new = np.flatnonzero(place < 0)
+        if len(new):
+            first = len(self.place) + len(self.recent)
+            while first + len(new) > len(self.table[0]):
+                self.table = [np.concatenate((x, np.empty_like(x))) for x in self.table]
+            for x, made in zip(self.table, draws(terms[new])):
+                x[first : first + len(new)] = made
+            place[new] = np.arange(first, first + len(new))
+            room = 0 if self.recent else max(0, KEPT - first)
+            at = [names[i] for i in new.tolist()]
+            self.place.update(zip(at[:room], range(first, first + room)))
+            self.recent.update(zip(at[room:], range(first + room, first + len(at))))
+        return place
 
 
 _DRAWS = _Draws()
@@ -100,19 +107,21 @@ def signature(text: str) -> np.ndarray:
     least, value = np.full(SAMPLES, np.inf, np.float32), np.zeros(SAMPLES, np.uint64)
     for at in range(0, len(terms), BLOCK):
         some, own = terms[at : at + BLOCK], weights[at : at + BLOCK]
-        a, r, beta = _DRAWS(some)
-        heavy = np.flatnonzero(own > 1)
-        level = np.floor(np.log(own[heavy])[:, None].astype(np.float32) / r[heavy] + beta[heavy])
-        a[heavy] -= r[heavy] * level
+        rows = _DRAWS(some)
+        score, r, beta = _DRAWS.table
+        a, heavy = score[rows], np.flatnonzero(own > 1)
+        rh = r[rows[heavy]]
+        level = np.floor(np.log(own[heavy])[:, None].astype(np.float32) / rh + beta[rows[heavy]])
+        a[heavy] -= rh * level
         best = a.argmin(axis=0)
         t = np.zeros(SAMPLES, np.int64)
         if len(heavy):
             place = np.minimum(np.searchsorted(heavy, best), len(heavy) - 1)
             hit = heavy[place] == best
             t[hit] = level[place[hit], np.flatnonzero(hit)].astype(np.int64)
-        score = a[best, np.arange(SAMPLES)]
-        better = score < least
-        least = np.where(better, score, least)
+        lowest = a[best, np.arange(SAMPLES)]
+        better = lowest < least
+        least = np.where(better, lowest, least)
         value = np.where(better, _mixed(some[best] + (t + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), value)
     return np.minimum(value >> np.uint64(48), np.uint64(0xFFFE)).astype(np.uint16)
 

@@ -122,15 +122,19 @@ def test_large_vocabularies_stay_apart():
     assert abs(fingerprints.likeness(one, fingerprints.signature(half)) - 1 / 3) < 0.15
     fresh = fingerprints._Draws()
     terms = np.random.default_rng(1).integers(0, 2**64, 3000, dtype=np.uint64)
-    assert (fresh(terms) == fingerprints.draws(terms)).all() and (fresh(terms[::-1]) == fingerprints.draws(terms[::-1])).all()
+    for part in (terms, terms[::-1]):
+        rows = fresh(part)
+        assert all((x[rows] == y).all() for x, y in zip(fresh.table, fingerprints.draws(part)))
 
 
 def test_a_full_table_of_draws_makes_the_rest_again(monkeypatch):
     monkeypatch.setattr(fingerprints, "KEPT", 10)
+    monkeypatch.setattr(fingerprints, "RECENT", 50)
     fresh = fingerprints._Draws()
     terms = np.random.default_rng(2).integers(0, 2**64, 50, dtype=np.uint64)
-    for part in (terms[:7], terms[3:40], terms):
-        assert (fresh(part) == fingerprints.draws(part)).all()
+    for part in (terms[:7], terms[3:40], terms[8:30], terms, terms[20:]):
+        rows = fresh(part)
+        assert all((x[rows] == y).all() for x, y in zip(fresh.table, fingerprints.draws(part)))
     assert len(fresh.place) == 10
 
 
