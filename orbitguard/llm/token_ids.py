@@ -15,14 +15,15 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orbitguard.llm.common import checkpointed, shuffle_partitions, tabled
+from orbitguard.llm.common import broadcast_if_small, checkpointed, shuffle_partitions, tabled
+from orbitguard.plans.iterate import running_sum_by
 
 ROUNDS = 6
-#: Partitions up to which their offsets are broadcast; beyond it the join shuffles.
-BROADCAST_PARTITIONS = 2_000_000
+#: Rows up to which their places (16 bytes each) are broadcast; beyond it the join shuffles.
+BROADCAST_ROWS = 2_000_000
 
 
 def feistel(x: np.ndarray, n: int, key: int) -> np.ndarray:
@@ -54,27 +55,26 @@ def slot_of(index: Column, n: int, key: int) -> Column:
 
 
 def numbered(rows: DataFrame) -> tuple[DataFrame, int]:
-    """rows, written to the shared folder, with a dense column index, and how many there are.
+    """rows (doc_id, piece, length, ids), written to the shared folder, with a dense column index, and how many there are.
 
-    A row's number is its place in the partition that wrote it plus the rows of the partitions before: no shuffle of the rows.
-    The place is written with the row, so it does not depend on how the table is read.
+    The index is the place in the order of id, piece, length and ids, so it is a function of the data alone, however the table is split
+    or read; rows that agree in all of that are interchangeable. Only keys are sorted; the ids themselves stay where they are
+    unless there are more rows than a broadcast may have.
     """
     rows = tabled(rows.withColumn("_at", F.monotonically_increasing_id()), "sequences", compression="zstd")
-    part = F.shiftrightunsigned("_at", 33)
-    sizes = checkpointed(rows.groupBy(part.alias("_part")).agg(F.count("*").alias("_n")))
-    total = sizes.agg(F.sum("_n")).first()[0] or 0
-    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
-    sizes = sizes.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    few = F.broadcast(sizes) if sizes.count() <= BROADCAST_PARTITIONS else sizes
-    rows = rows.withColumn("_part", part).join(few, "_part")
-    return rows.withColumn("index", F.col("_before") + F.col("_at").bitwiseAND((1 << 33) - 1)).drop("_part", "_before", "_at"), total
+    keys = rows.select("doc_id", "piece", "length", F.xxhash64("ids").alias("h"), "_at")
+    placed = running_sum_by(keys, [], [F.col("doc_id").asc_nulls_first(), "piece", "length", "h", "_at"], F.lit(1).cast("long"), "index")
+    placed = checkpointed(placed.select("_at", "index"))
+    total = placed.count()
+    return rows.join(broadcast_if_small(placed, BROADCAST_ROWS, total), "_at").drop("_at"), total
 
 
 def materialise(sequences: DataFrame, path: str, width: int, per_shard: int = 256, key: int = 20240229, pad_id: int = 0, id_bytes: int = 4) -> int:
     """Writes sequences (doc_id, piece, length, ids of id_bytes bytes each) as Parquet rows of one shard each; returns their number.
 
     Columns: shard, first_slot, n, data (n rows of width ids of id_bytes bytes each, padded with pad_id), doc_ids, pieces, lengths. An
-    empty table writes no shard. A retried task writes the same shards, since slots depend on the written input alone.
+    empty table writes no shard. A retried task writes the same shards, and another split of the input the same order, since slots depend
+    on the data and the key alone. A document may have any number of sequences; none may be longer than width.
     """
     rows, total = numbered(sequences.select("doc_id", "piece", "length", "ids"))
     spark = sequences.sparkSession
@@ -141,3 +141,43 @@ def read_slots(spark: SparkSession, path: str, width: int, id_bytes: int = 4, fi
 
     schema = "slot long, shard long, byte_offset long, doc_id long, piece int, length long, ids_crc32 long" + ", ids binary" * with_ids
     return shards.select("shard", "first_slot", "n", "data", "doc_ids", "pieces", "lengths").mapInArrow(cut, schema)
+
+
+def export_raw(spark: SparkSession, path: str, raw: str, width: int, per_shard: int = 256, id_bytes: int = 4, shards_a_file: int = 16) -> int:
+    """The shards as plain files: file=k holds the slots from k * shards_a_file * per_shard on, in order, one record of raw_stride(width,
+    id_bytes) bytes each (doc_id and length as little-endian 64-bit integers, -2^63 for a null id; the ids, padded; a line feed). So a slot is found by
+    multiplication, and a reader goes on from any byte offset. Spark's text writer makes them, which any Hadoop file system takes. Returns the
+    slots of a file."""
+
+    def records(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        stride = width * id_bytes
+        for batch in batches:
+            for shard, n, data, docs, lengths in zip(*(c.to_pylist() for c in batch.columns)):
+                out = np.zeros((n, raw_stride(width, id_bytes)), np.uint8)
+                head = np.array([[-(2**63) if d is None else d, k] for d, k in zip(docs, lengths)], "<i8")
+                out[:, :16] = head.view(np.uint8).reshape(n, 16)
+                out[:, 16 : 16 + stride] = np.frombuffer(data, np.uint8).reshape(n, stride)
+                out[:, -1] = 10
+                yield pa.RecordBatch.from_arrays([pa.array([shard // shards_a_file]), pa.array([shard]), pa.array([out.tobytes()[:-1]], pa.binary())], names=["file", "shard", "data"])
+
+    shards = spark.read.parquet(path).select("shard", "n", "data", "doc_ids", "lengths").mapInArrow(records, "file long, shard long, data binary")
+    files = max(1, (shards.agg(F.max("file")).first()[0] or 0) + 1)
+    dealt = shards.repartitionById(files, F.col("file").cast("int")).sortWithinPartitions("file", "shard")
+    # one writer a file; the last line feed of a shard is the writer's
+    dealt.select("file", F.col("data").cast("string").alias("value")).write.mode("overwrite").partitionBy("file").text(raw)
+    return shards_a_file * per_shard
+
+
+def raw_stride(width: int, id_bytes: int) -> int:
+    return 16 + width * id_bytes + 1
+
+
+def read_raw(stream, width: int, id_bytes: int, slot: int, count: int) -> list[tuple[int | None, bytes]]:
+    """doc_id and ids of count records of one raw file, an open binary stream, from its slot-th on: one seek and one read."""
+    stride = raw_stride(width, id_bytes)
+    stream.seek(slot * stride)
+    data, out = stream.read(count * stride), []
+    for at in range(0, len(data), stride):
+        doc, n = np.frombuffer(data, "<i8", 2, at).tolist()
+        out.append((None if doc == -(2**63) else doc, data[at + 16 : at + 16 + n * id_bytes]))
+    return out

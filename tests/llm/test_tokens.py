@@ -1,3 +1,4 @@
+import glob
 import zlib
 
 import numpy as np
@@ -117,3 +118,23 @@ def test_training_order(spark):
     empty = shared_folder(spark, "none")
     assert token_ids.materialise(tokens.token_pieces(frame(spark, []), WORD, with_ids=True), empty, 32) == 0
     assert token_ids.read_slots(spark, empty, 32).count() == 0
+
+
+def test_order_is_of_the_data_alone_and_raw_files_resume(spark):
+    seqs = tokens.token_pieces(frame(spark), WORD, limit=32, with_ids=True, id_bytes=2)
+    kept = shared_folder(spark, "kept")
+    seqs.write.parquet(kept)
+    seqs, orders = spark.read.parquet(kept), []
+    for split in (1, 7):
+        path = shared_folder(spark, "order")
+        n = token_ids.materialise(seqs.repartition(split, "ids"), path, 32, per_shard=5, id_bytes=2)
+        orders.append([(r.slot, r.doc_id, r.piece, bytes(r.ids)) for r in sorted(token_ids.read_slots(spark, path, 32, 2).collect())])
+    assert orders[0] == orders[1]
+    raw = shared_folder(spark, "raw")
+    assert token_ids.export_raw(spark, path, raw, 32, per_shard=5, id_bytes=2, shards_a_file=4) == 20
+    for k in range(-(-n // 20)):
+        (name,) = glob.glob(f"{raw.removeprefix('file:')}/file={k}/part-*")
+        want = [(d, ids) for s, d, _, ids in orders[0] if s // 20 == k]
+        with open(name, "rb") as f:
+            assert token_ids.read_raw(f, 32, 2, 0, 100) == want
+            assert token_ids.read_raw(f, 32, 2, 3, 2) == want[3:5]  # a reader that goes on at its fourth slot
