@@ -2,16 +2,18 @@
 
 All strings of SPAN bytes (windows) are judged, over all documents, without shuffling all of them. A window is
 assigned to the least hash among its grams of GRAM bytes, so equal windows meet under equal hashes. Successive
-windows of equal least hash form a piece, about one for 18 bytes. First only hashes of pieces travel, dealt by least hash:
-
-1. a piece that a document of smaller id holds as a whole is covered as a whole;
-2. under a hash that one document alone has, nothing is covered;
-3. what remains - pieces that differ but share the gram - are cut from the texts, once each, and their windows
-   are suffixes that deep-shallow sorting orders by their first SPAN bytes. Windows of equal bytes form a class, and all but
-   those of its smallest id are covered.
-
-Copies within a task's share of the table are resolved there and travel as positions only, so a passage that a third of the
-documents hold meets in a few entries. What comes back to a document are merged spans.
+windows of equal least hash form a piece, about one for 18 bytes. Hashes say what has to meet, bytes decide:
+
+1. only hashes of pieces travel, dealt by least hash; under a hash that one document alone has, nothing is covered;
+2. pieces under a hash of several documents are cut from the texts and dealt by it with their bytes. Pieces of equal bytes
+   are one string there: all but those of its least id are covered as a whole;
+3. the windows of what remains - pieces that differ but share the gram - are suffixes that deep-shallow sorting orders by their
+   first SPAN bytes. Windows of equal bytes form a class, and all but those of its smallest id are covered.
+
+Copies within a task's share of the table are compared there and travel as positions only, so a passage that a third of the
+documents hold meets in a few entries. A gram that a sample shows in very many different contexts is no good key: its
+windows are dealt one by one, by a hash of the whole window, so that under one key all are alike and a task's share has one of
+them. What comes back to a document are merged spans.
 """
 
 from __future__ import annotations
@@ -34,7 +36,9 @@ SPAN, GRAM = 50, 20
 CHUNK, GATHERED, SORTED = 1 << 20, 1_000_000, 1_500_000
 #: Documents and positions up to which per-document results are broadcast; beyond either the join shuffles.
 BROADCAST_DOCS, BROADCAST_MARKS = 500_000, 6_000_000
-_48 = np.uint64((1 << 48) - 1)
+NONE = np.zeros(0, np.uint64)
+#: Of so many documents one is looked at for grams of many contexts; contexts (estimated) beyond which a gram is no key; how many grams at most.
+SAMPLED, MANY, MOST_HOT = 16, 100_000, 20_000
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -73,28 +77,42 @@ def least_hashes(text: bytes, span: int, gram: int) -> tuple[np.ndarray, np.ndar
     return m[:n], words
 
 
-def pieces_of(texts: list[bytes], span: int, gram: int) -> tuple[np.ndarray, ...]:
-    """Text number, start, windows, least hash (48 bits) and content hash (48 bits) of the pieces of some texts."""
+def window_keys(text: bytes, span: int, gram: int, bits: int, hot: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """For each place the key of the window that starts there, of so many bits; sums of hashed words, from which hashes of longer
+    strings come, with their inverse powers; and words."""
+    n = len(text)
+    m, words = least_hashes(text, span, gram)
+    power, inverse = _powers(1 << max(16, (n + span).bit_length()))
+    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(words[: n + 1] * power[: n + 1], dtype=np.uint64)))
+    mask = np.uint64((1 << bits) - 1)
+    keys = _mix(m) & mask
+    if len(hot):
+        at = np.flatnonzero(np.isin(keys, hot))
+        at = at[at + span - 7 < len(total)]
+        keys[at] = _mix((total[at + span - 7] - total[at]) * inverse[at]) & mask
+    return keys, total, inverse, words
+
+
+def pieces_of(texts: list[bytes], span: int, gram: int, bits: int = 48, hot: np.ndarray = NONE) -> tuple[np.ndarray, ...]:
+    """Text number, start, windows, key and content hash of the pieces of some texts."""
     sizes = np.array([len(t) for t in texts], np.int64)
     ends = np.cumsum(sizes)
     text = b"".join(texts)
     n = len(text)
     if not n:
         return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 2
-    m, words = least_hashes(text, span, gram)
+    keys, total, inverse, _ = window_keys(text, span, gram, bits, hot)
     of = np.repeat(np.arange(len(texts)), sizes)
     valid = np.arange(n) + span <= ends[of]
     fresh = valid.copy()
-    fresh[1:] &= (m[1:] != m[:-1]) | (of[1:] != of[:-1])
+    fresh[1:] &= (keys[1:] != keys[:-1]) | (of[1:] != of[:-1])
     last = valid.copy()
     last[:-1] &= fresh[1:] | ~valid[1:]
     start, stop = np.flatnonzero(fresh), np.flatnonzero(last)
-    power, inverse = _powers(1 << max(16, (n + span).bit_length()))
-    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(words[: n + 1] * power[: n + 1], dtype=np.uint64)))
     count = stop - start + 1
     content = _mix((total[stop + span - 7] - total[start]) * inverse[start] + count.astype(np.uint64) * np.uint64(0x94D049BB133111EB))
     doc = of[start]
-    return doc, start - (ends - sizes)[doc], count, _mix(m[start]) & _48, content & _48
+    return doc, start - (ends - sizes)[doc], count, keys[start], content & np.uint64((1 << bits) - 1)
 
 
 def _in_chunks(texts: list[bytes]) -> Iterator[tuple[int, list[bytes]]]:
@@ -131,18 +149,17 @@ def _from_planes(data: bytes, kinds: list[tuple[str, int]]) -> list[np.ndarray]:
     return out
 
 
-def _pack(ids, vs, doc, start, count, least, content) -> bytes:
+def _pack(ids, vs, doc, start, count, key) -> bytes:
     """One blob of entries; doc numbers into ids and vs."""
     used, doc = np.unique(doc, return_inverse=True)
     small = _planes(ids[used].astype("<i8"), vs[used].astype("<u4"), doc.astype("<u4"), start.astype("<u4"), count.astype("<u4"))
-    return struct.pack("<III", len(doc), len(used), len(small)) + small + _six(least) + _six(content)
+    return struct.pack("<III", len(doc), len(used), len(small)) + small + _six(key)
 
 
 def _unpack(blob: bytes) -> tuple[np.ndarray, ...]:
     n, d, k = struct.unpack("<III", blob[:12])
     ids, vs, doc, start, count = _from_planes(blob[12 : 12 + k], [("<i8", d), ("<u4", d), ("<u4", n), ("<u4", n), ("<u4", n)])
-    hashes = blob[12 + k :]
-    return ids[doc], vs[doc].astype(np.int64), start.astype(np.int64), count.astype(np.int64), _from_six(hashes[: 6 * n], n), _from_six(hashes[6 * n :], n)
+    return ids[doc], vs[doc].astype(np.int64), start.astype(np.int64), count.astype(np.int64), _from_six(blob[12 + k :], n)
 
 
 _ROW = "part int, id long, v long, mark long, blob binary"
@@ -164,68 +181,92 @@ def _mark_rows(parts: int, ids, vs, marks) -> Iterator[pa.RecordBatch]:
         yield _rows(part[i : i + k], ids[i : i + k], vs[i : i + k], marks[i : i + k], pa.nulls(k, pa.binary()))
 
 
-def _sent(parts: int, ids, vs, doc, start, count, least, content) -> Iterator[pa.RecordBatch]:
-    """What one task has gathered: entries by least hash, and marks of what a smaller id of the same share covers."""
-    whole_piece = _mix(least ^ _mix(content))
+def _sent(parts: int, span: int, texts: list[bytes], ids, vs, doc, start, count, key, content) -> Iterator[pa.RecordBatch]:
+    """What one task has gathered: entries by key, and marks of the pieces that a smaller id of the same share has with the same bytes."""
+    whole_piece = _mix(key ^ _mix(content))
     order = np.lexsort((ids[doc], whole_piece))
     first = np.flatnonzero(np.append(True, whole_piece[order][1:] != whole_piece[order][:-1])) if len(order) else order
-    own = ids[doc][order]
-    least_id = np.repeat(own[first], np.diff(np.append(first, len(order))))
+    head = np.repeat(order[first], np.diff(np.append(first, len(order))))
+    maybe = ids[doc][order] > ids[doc][head]
+    a, b = order[maybe], head[maybe]
+    size = (count + span - 1).tolist()
+    places = zip(doc[a].tolist(), start[a].tolist(), doc[b].tolist(), start[b].tolist(), a.tolist(), b.tolist())
+    same = np.fromiter((texts[x][i : i + size[p]] == texts[y][j : j + size[q]] for x, i, y, j, p, q in places), bool, len(a))
     covered = np.zeros(len(order), bool)
-    covered[order] = own > least_id
+    covered[a[same]] = True
     yield from _mark_rows(parts, ids[doc][covered], vs[doc][covered], _marks(start[covered], count[covered]))
     keep = np.flatnonzero(~covered)
-    part = (least[keep] % np.uint64(parts)).astype(np.int64)
+    part = (key[keep] % np.uint64(parts)).astype(np.int64)
     by = np.argsort(part, kind="stable")
     keep, part = keep[by], part[by]
     cuts = np.flatnonzero(np.diff(part, prepend=-1))
     for a, b in zip(cuts, np.append(cuts[1:], len(part))):
         k = keep[a:b]
-        yield _rows([int(part[a])], [None], [None], [None], [_pack(ids, vs, doc[k], start[k], count[k], least[k], content[k])])
+        yield _rows([int(part[a])], [None], [None], [None], [_pack(ids, vs, doc[k], start[k], count[k], key[k])])
 
 
-def entries(docs: DataFrame, parts: int, span: int, gram: int) -> DataFrame:
+def entries(docs: DataFrame, parts: int, span: int, gram: int, bits: int, hot: np.ndarray) -> DataFrame:
     """docs(id, v, text) to entry blobs and marks."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
         ids: list[np.ndarray] = []
         vs: list[np.ndarray] = []
+        kept: list[bytes] = []
         docs_held = n = 0
 
         def flush():
             cols = [np.concatenate(c) for c in zip(*held)]
-            return _sent(parts, np.concatenate(ids), np.concatenate(vs), *cols)
+            return _sent(parts, span, kept, np.concatenate(ids), np.concatenate(vs), *cols)
 
         for batch in batches:
             ids.append(batch.column(0).to_numpy(zero_copy_only=False))
             vs.append(batch.column(1).to_numpy(zero_copy_only=False))
             texts = [t.encode("utf-8", "surrogatepass") for t in batch.column(2).to_pylist()]
+            kept += texts
             for first, part in _in_chunks(texts):
-                doc, *rest = pieces_of(part, span, gram)
+                doc, *rest = pieces_of(part, span, gram, bits, hot)
                 held.append((doc + docs_held + first, *rest))
                 n += len(doc)
             docs_held += len(texts)
             if n >= GATHERED:
                 yield from flush()
-                held, ids, vs, docs_held, n = [], [], [], 0, 0
+                held, ids, vs, kept, docs_held, n = [], [], [], [], 0, 0
         if n:
             yield from flush()
         held.clear()
+        kept.clear()
         trim()
 
     return docs.mapInArrow(scan, _ROW)
 
 
+def hot_keys(docs: DataFrame, span: int, gram: int, bits: int, many: int, sampled: int) -> np.ndarray:
+    """Keys with more than about many different pieces, as a sample of documents shows them. They only decide how windows are dealt."""
+
+    def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = [t.encode("utf-8", "surrogatepass") for t in batch.column(0).to_pylist()]
+            for _, part in _in_chunks(texts):
+                *_, key, content = pieces_of(part, span, gram, bits)
+                by = np.lexsort((content, key))
+                key, content = key[by], content[by]
+                fresh = np.append(True, (key[1:] != key[:-1]) | (content[1:] != content[:-1]))[: len(key)]
+                found, n = np.unique(key[fresh], return_counts=True)
+                some = n >= 4
+                yield pa.RecordBatch.from_arrays([pa.array(found[some].astype(np.int64)), pa.array(n[some].astype(np.int64))], names=["key", "n"])
+        trim()
+
+    some = docs.filter(F.pmod(F.xxhash64("id", "v"), F.lit(sampled)) == 0).select("text")
+    seen = some.mapInArrow(contexts, "key long, n long").groupBy("key").agg((F.sum("n") * sampled).alias("n"))
+    rows = seen.filter(F.col("n") > many).orderBy(F.desc("n"), "key").limit(MOST_HOT).collect()
+    return np.array(sorted(r.key for r in rows), np.uint64)
+
+
 def judged(dealt: DataFrame) -> DataFrame:
-    """Entries of equal least hash, met in one partition, to id, v, mark and todo (the piece must be compared byte by byte)."""
+    """Entries of equal key, met in one partition, to id, v, mark and todo (other documents have the key: the bytes must be compared)."""
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def out(ids, vs, marks, todo) -> Iterator[pa.RecordBatch]:
-            for i in range(0, len(ids), 100_000):
-                s = slice(i, i + 100_000)
-                yield pa.RecordBatch.from_arrays([pa.array(x[s]) for x in (ids, vs, marks, todo)], names=["id", "v", "mark", "todo"])
-
         got: list[tuple] = []
         for batch in batches:
             blobs = batch.column(4)
@@ -235,24 +276,22 @@ def judged(dealt: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*plain.columns[1:4], pa.array(np.zeros(plain.num_rows, bool))], names=["id", "v", "mark", "todo"])
         if not got:
             return
-        ids, vs, start, count, least, content = (np.concatenate(c) for c in zip(*got))
+        ids, vs, start, count, key = (np.concatenate(c) for c in zip(*got))
         got.clear()
-        order = np.lexsort((ids, content, least))
-        ids, least, content = ids[order], least[order], content[order]
-        group = np.append(True, least[1:] != least[:-1])
-        piece = group | np.append(True, content[1:] != content[:-1])
-        g, p = np.flatnonzero(group), np.flatnonzero(piece)
-        shared = np.repeat(np.minimum.reduceat(ids, g) != np.maximum.reduceat(ids, g), np.diff(np.append(g, len(ids))))
-        several = np.repeat(np.add.reduceat(piece.astype(np.int64), g) > 1, np.diff(np.append(g, len(ids))))
-        covered = ids > np.repeat(ids[p], np.diff(np.append(p, len(ids))))
-        todo = shared & several & ~covered
-        some = covered | todo
-        yield from out(ids[some], vs[order][some], _marks(start[order][some], count[order][some]), todo[some])
+        order = np.argsort(key, kind="stable")
+        own, key = ids[order], key[order]
+        g = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+        shared = np.repeat(np.minimum.reduceat(own, g) != np.maximum.reduceat(own, g), np.diff(np.append(g, len(own))))
+        k = order[shared]
+        marks = _marks(start[k], count[k])
+        for i in range(0, len(k), 100_000):
+            s = slice(i, i + 100_000)
+            yield pa.RecordBatch.from_arrays([pa.array(x[s]) for x in (ids[k], vs[k], marks, np.ones(len(k), bool))], names=["id", "v", "mark", "todo"])
 
     return dealt.mapInArrow(judge, "id long, v long, mark long, todo boolean")
 
 
-def cut_pieces(found: DataFrame, parts: int, span: int, gram: int) -> DataFrame:
+def cut_pieces(found: DataFrame, parts: int, span: int, gram: int, bits: int, hot: np.ndarray) -> DataFrame:
     """id, v, text and marks of pieces to part and blobs of the pieces' bytes."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -262,22 +301,22 @@ def cut_pieces(found: DataFrame, parts: int, span: int, gram: int) -> DataFrame:
             marks = [np.sort(np.array(m, np.int64)) for m in batch.column(3).to_pylist()]
             held, data = [], []
             for first, some in _in_chunks(texts):
-                m, _ = least_hashes(b"".join(some), span, gram)
+                keys, *_ = window_keys(b"".join(some), span, gram, bits, hot)
                 at = 0
                 for i, t in enumerate(some, first):
                     s, c = marks[i] >> 32, marks[i] & 0xFFFFFFFF
-                    held.append((np.full(len(s), i), s, c + span - 1, _mix(m[at + s]) & _48))
+                    held.append((np.full(len(s), i), s, c + span - 1, keys[at + s]))
                     data += [t[a:b] for a, b in zip(s.tolist(), (s + c + span - 1).tolist())]
                     at += len(t)
             if not data:
                 continue
-            doc, start, size, least = (np.concatenate(c) for c in zip(*held))
-            part = (least % np.uint64(parts)).astype(np.int64)
+            doc, start, size, key = (np.concatenate(c) for c in zip(*held))
+            part = (key % np.uint64(parts)).astype(np.int64)
             by = np.argsort(part, kind="stable")
             edges = np.flatnonzero(np.diff(part[by], prepend=-1))
             for a, b in zip(edges, np.append(edges[1:], len(by))):
                 k = by[a:b]
-                blob = _pack(ids, vs, doc[k], start[k], size[k], least[k], least[k]) + b"".join(data[i] for i in k.tolist())
+                blob = _pack(ids, vs, doc[k], start[k], size[k], key[k]) + b"".join(data[i] for i in k.tolist())
                 yield _rows([int(part[by[a]])], [None], [None], [None], [blob])
 
     return found.mapInArrow(cut, _ROW)
@@ -305,30 +344,54 @@ def sorted_pieces(dealt: DataFrame, span: int) -> DataFrame:
         mark = _marks((start[of] + inside)[head], np.diff(np.append(at, len(gone))))
         return pa.RecordBatch.from_arrays([pa.array(x) for x in (ids[of[head]], vs[of[head]], mark)], names=["id", "v", "mark"])
 
+    def judge(ids, vs, start, size, key, pieces: list[bytes]) -> Iterator[pa.RecordBatch]:
+        """Whole groups of equal key: equal pieces first, then the windows of those that differ."""
+        least: dict[bytes, int] = {}
+        for i in np.argsort(ids, kind="stable").tolist():
+            least.setdefault(pieces[i], i)
+        head = np.fromiter(map(least.__getitem__, pieces), np.int64, len(pieces))
+        gone = ids > ids[head]
+        if gone.any():
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (ids[gone], vs[gone], _marks(start[gone], size[gone] - span + 1))], names=["id", "v", "mark"])
+        left = np.flatnonzero(~gone)
+        left = left[np.argsort(key[left], kind="stable")]
+        if not len(left):
+            return
+        g = np.flatnonzero(np.append(True, key[left][1:] != key[left][:-1]))
+        n, own = np.diff(np.append(g, len(left))), ids[left]
+        kinds = np.add.reduceat((head[left] == left).astype(np.int64), g)
+        open_ = np.repeat((kinds > 1) & (np.minimum.reduceat(own, g) != np.maximum.reduceat(own, g)), n)
+        k = left[open_]
+        if len(k):
+            out = covered(ids[k], vs[k], start[k], size[k], b"".join(pieces[i] for i in k.tolist()), np.cumsum(size[k]) - size[k])
+            if out is not None:
+                yield out
+
     def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got, text = [], bytearray()
         for batch in batches:
             for blob in batch.column(4).to_pylist():
                 n, _, k = struct.unpack("<III", blob[:12])
-                end = 12 + k + 12 * n
-                got.append(_unpack(blob[:end])[:5])
+                end = 12 + k + 6 * n
+                got.append(_unpack(blob[:end]))
                 text += blob[end:]
         if not got:
             return
-        ids, vs, start, size, least = (np.concatenate(c) for c in zip(*got))
+        ids, vs, start, size, key = (np.concatenate(c) for c in zip(*got))
+        got.clear()
         offset = np.cumsum(size) - size
-        order = np.argsort(least, kind="stable")
-        edges = np.append(np.flatnonzero(np.diff(least[order], prepend=np.uint64(0)) != 0), len(order))
+        order = np.argsort(key, kind="stable")
+        edges = np.append(np.flatnonzero(np.diff(key[order], prepend=np.uint64(0)) != 0), len(order))
         edges = np.unique(np.append(0, edges))
         load = np.cumsum(np.append(0, (size - span + 1)[order]))
         a = 0
-        while a < len(order):  # whole groups of equal least hash, up to SORTED windows if there are several
+        while a < len(order):  # whole groups of equal key, up to SORTED windows if there are several
             b = edges[max(np.searchsorted(load[edges], load[a] + SORTED, side="right") - 1, np.searchsorted(edges, a) + 1)]
             k = order[a:b]
-            part = b"".join(bytes(text[o : o + s]) for o, s in zip(offset[k].tolist(), size[k].tolist()))
-            if (out := covered(ids[k], vs[k], start[k], size[k], part, np.cumsum(size[k]) - size[k])) is not None:
-                yield out
+            pieces = [bytes(text[o : o + s]) for o, s in zip(offset[k].tolist(), size[k].tolist())]
+            yield from judge(ids[k], vs[k], start[k], size[k], key[k], pieces)
             a = b
+        trim()
 
     return dealt.mapInArrow(sort, "id long, v long, mark long")
 
@@ -357,25 +420,27 @@ def _joined(docs: DataFrame, per_doc: DataFrame, column: str, how: str) -> DataF
     return docs.join(broadcast_if_small(per_doc, BROADCAST_DOCS if small else -1, rows), ["id", "v"], how)
 
 
-def covered_spans(plain: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
+def covered_spans(plain: DataFrame, span: int = SPAN, gram: int = GRAM, bits: int = 48, many: int = MANY, sampled: int = SAMPLED) -> DataFrame:
     """id, v and spans of the documents plain(id, v, text) of which something is covered."""
     if not 8 <= gram <= span:
         raise ValueError("8 <= gram <= span is needed")
     parts = partitions_for(plain)
-    met = entries(plain, parts, span, gram).repartitionById(parts, F.col("part"))
+    hot = hot_keys(plain, span, gram, bits, many, sampled)
+    met = entries(plain, parts, span, gram, bits, hot).repartitionById(parts, F.col("part"))
     found = tabled(judged(met), "judged")
     todo = tabled(found.filter("todo").groupBy("id", "v").agg(F.collect_list("mark").alias("marks")), "todo")
-    cut = cut_pieces(_joined(plain, todo, "marks", "inner").select("id", "v", "text", "marks"), parts, span, gram)
+    cut = cut_pieces(_joined(plain, todo, "marks", "inner").select("id", "v", "text", "marks"), parts, span, gram, bits, hot)
     more = sorted_pieces(cut.repartitionById(parts, F.col("part")), span)
     return tabled(merged_spans(found.filter("not todo").select("id", "v", "mark").unionByName(more), span), "spans")
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text", span: int = SPAN, gram: int = GRAM) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text", span: int = SPAN, gram: int = GRAM, **dealing) -> DataFrame:
     """docs with n_bytes, n_removed, n_spans and kept (binary: the remaining UTF-8 bytes); columns of these names are replaced.
 
     A byte goes if a string of span bytes covers it that also starts in a document of a smaller id. Matches never cross
     documents. Null and empty texts have no bytes; texts shorter than span lose nothing. Rows that repeat an id never
-    cover each other; a row with a null id loses nothing and covers nothing. An empty table stays empty.
+    cover each other; a row with a null id loses nothing and covers nothing. An empty table stays empty. Other columns stay,
+    whatever their names. dealing: how windows are dealt (see covered_spans); results do not depend on it.
     """
     small_batches(docs.sparkSession)
     v = F.xxhash64(whole(text)).bitwiseAND(0xFFFFFFFF)
@@ -400,7 +465,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
         return pd.DataFrame(out, columns=["n_removed", "n_spans", "kept"])
 
     own = [c for c in docs.columns if c not in ("n_bytes", "n_removed", "n_spans", "kept")]
-    rows = docs.select(F.struct(*own).alias("row"), F.col(id_col).cast("long").alias("id"), v.alias("v"))
-    rows = _joined(rows, spans, "spans", "left").select("row.*", "spans")
-    rows = rows.withColumn("_found", apart(whole(text), "spans")).drop("spans")
-    return rows.withColumn("n_bytes", F.octet_length(whole(text)).cast("long")).select("*", "_found.*").drop("_found")
+    rows = docs.select(F.struct("*").alias("row"), F.col(id_col).cast("long").alias("id"), v.alias("v"))
+    rows = _joined(rows, spans, "spans", "left").select("row", apart(whole(F.col("row")[text]), "spans").alias("found"))
+    n_bytes = F.octet_length(whole(F.col("row")[text])).cast("long").alias("n_bytes")
+    return rows.select(*[F.col("row")[c].alias(c) for c in own], n_bytes, "found.*")

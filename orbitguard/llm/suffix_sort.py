@@ -1,7 +1,7 @@
 """Deep-shallow sorting of suffixes, in numpy as far as it goes.
 
-Suffixes are first ordered by multikey quicksort to a shallow depth: eight bytes are one key, and only
-groups that are still tied go to the next key. Groups that share the whole shallow prefix are ordered by
+Suffixes are first ordered by multikey quicksort to a shallow depth: eight bytes are one key, each group is parted around a pivot
+of its own into smaller, equal and larger ones, all groups at once, and only what is equal goes on to the next eight bytes. Groups that share the whole shallow prefix are ordered by
 blind tries: a trie keeps only branching places and characters, is descended without looking at what lies between, and
 one comparison with the leaf that is reached tells where the new suffix branches off.
 """
@@ -54,7 +54,7 @@ class BlindTrie:
                 yield node[1]
 
 
-def deep_shallow_sort(text: bytes, starts: np.ndarray, length: int, shallow: int = 40, owners: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+def deep_shallow_sort(text: bytes, starts: np.ndarray, length: int, shallow: int = 32, owners: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Order of the suffixes at starts by their first length bytes, and the number of the class of equal ones of each in that order.
 
     All suffixes have at least length bytes. With owners, only classes of several owners matter: a group of
@@ -63,54 +63,66 @@ def deep_shallow_sort(text: bytes, starts: np.ndarray, length: int, shallow: int
     shallow = min(shallow, length) // WORD * WORD
     words = np.ndarray((max(0, len(text) - WORD + 1),), ">u8", text, strides=(1,))
     order = np.arange(len(starts))
-    group = np.zeros(len(starts), np.int64)
-    done: list[tuple[np.ndarray, np.ndarray]] = []  # members in order, keys of their final place
-
-    def regroup(order, group, fresh):
-        """Group numbers by first places, so that they keep their order when groups are dropped."""
-        first = np.flatnonzero(fresh)
-        return np.repeat(first, np.diff(np.append(first, len(order))))
-
-    def settle(order, group):
-        """Takes out groups that need no further order."""
-        size = np.bincount(np.unique(group, return_inverse=True)[1])
-        firsts = np.flatnonzero(np.diff(group, prepend=-1))
+    group = np.zeros(len(starts), np.int64)  # place of each suffix's group in the full order
+    depth = np.zeros(len(starts), np.int64)
+    done: list[tuple[np.ndarray, np.ndarray]] = []  # members and their final place
+    deep: list[tuple[np.ndarray, np.ndarray]] = []
+    if not shallow:
+        deep.append((order, group))
+        order = order[:0]
+    while len(order):
+        order, group, depth = _partitioned(words, starts, order, group, depth)
+        first = np.flatnonzero(np.append(True, group[1:] != group[:-1]))
+        size = np.diff(np.append(first, len(order)))
         if owners is None:
-            open_ = size > 1
+            alone = size == 1
         else:
             own = owners[order]
-            open_ = np.minimum.reduceat(own, firsts) != np.maximum.reduceat(own, firsts) if len(order) else size > 1
-        return np.repeat(open_, size)
-
-    base = np.zeros(len(starts), np.int64)  # place of each remaining suffix's group in the full order
-    for depth in range(0, shallow, WORD):
-        if not len(order):
-            break
-        key = words[starts[order] + depth].astype(np.uint64)
-        by = np.lexsort((key, group))
-        order, group, key, base = order[by], group[by], key[by], base[by]
-        fresh = np.append(True, (group[1:] != group[:-1]) | (key[1:] != key[:-1]))
-        inside = np.append(True, group[1:] != group[:-1])
-        at = np.arange(len(order))
-        start_of_group = np.maximum.accumulate(np.where(inside, at, 0))
-        start_of_class = np.maximum.accumulate(np.where(fresh, at, 0))
-        base = base + (start_of_class - start_of_group)
-        group = regroup(order, group, fresh)
-        keep = settle(order, group)
+            alone = np.minimum.reduceat(own, first) == np.maximum.reduceat(own, first)
+        alone = np.repeat(alone, size)
         if owners is None:
-            done.append((order[~keep], base[~keep]))
-        order, group, base = order[keep], group[keep], base[keep]
+            done.append((order[alone], group[alone]))
+        full = ~alone & (depth >= shallow)
+        deep.append((order[full], group[full]))
+        more = ~alone & (depth < shallow)
+        order, group, depth = order[more], group[more], depth[more]
+    order, group = (np.concatenate(x) for x in zip(*deep)) if deep else (order, group)
+    by = np.argsort(group, kind="stable")
+    order, group = order[by], group[by]
     rest = length - shallow
-    if len(order) and rest:
-        order, base = _deep(text, starts, order, group, base, shallow, rest, owners)
-    done.append((order, base))
-    members = np.concatenate([m for m, _ in done]) if done else order
-    place = np.concatenate([b for _, b in done]) if done else base
+    done.append(_deep(text, starts, order, group, group, shallow, rest, owners) if len(order) and rest else (order, group))
+    members, place = (np.concatenate(x) for x in zip(*done))
     by = np.argsort(place, kind="stable")
     members, place = members[by], place[by]
     return members, (np.cumsum(np.diff(place, prepend=-1) != 0) - 1 if len(place) else place)
 
 
+def _partitioned(words, starts, order, group, depth):
+    """One step of multikey quicksort in all groups at once: around a pivot word of each group, smaller, equal and larger suffixes become
+    groups of their own, and the equal ones go on a word deeper. Groups lie together, in order."""
+    first = np.flatnonzero(np.append(True, group[1:] != group[:-1]))
+    size = np.diff(np.append(first, len(order)))
+    key = words[starts[order] + depth].astype(np.uint64)
+    a, b, c = key[first], key[first + size // 2], key[first + size - 1]
+    pivot = np.repeat(np.maximum(np.minimum(a, b), np.minimum(np.maximum(a, b), c)), size)  # the median of three
+    less, equal = key < pivot, key == pivot
+    before_less, before_equal = np.cumsum(less) - less, np.cumsum(equal) - equal
+    at = np.arange(len(order))
+    n_less, n_equal = (np.add.reduceat(x.astype(np.int64), first) for x in (less, equal))
+    head = np.repeat(first, size)
+    own = lambda x: x - np.repeat(x[first], size)  # noqa: E731  # counted from the start of the group
+    rank_less, rank_equal = own(before_less), own(before_equal)
+    rank_more = at - head - rank_less - rank_equal
+    n_less, n_equal = np.repeat(n_less, size), np.repeat(n_equal, size)
+    inside = np.where(less, rank_less, np.where(equal, n_less + rank_equal, n_less + n_equal + rank_more))
+    sub = np.where(less, 0, np.where(equal, n_less, n_less + n_equal))
+    to = head + inside
+    out = [np.empty_like(x) for x in (order, group, depth)]
+    for x, y in zip(out, (order, group + sub, depth + WORD * equal)):
+        x[to] = y
+    return out
+
+
 def _deep(text, starts, order, group, base, shallow, rest, owners):
     """Blind tries for the groups whose remaining bytes are not all equal."""
     raw = np.frombuffer(text, np.uint8)

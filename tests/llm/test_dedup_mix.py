@@ -217,6 +217,20 @@ def test_repeats(spark, span, gram):
     assert suffix_dedup.remove_repeats(frame(spark, [])).count() == 0
 
 
+@pytest.mark.parametrize("dealing", [{"bits": 3}, {"many": 0, "sampled": 1}, {"bits": 6, "many": 0, "sampled": 1}])
+def test_repeats_do_not_depend_on_hashes(spark, dealing):
+    """Hashes of few bits, so that nearly everything collides, and every gram taken for hot: the bytes decide all the same."""
+    rng = random.Random(10)
+    passage = words(rng, 40, 3000)
+    data = [*rows()[:30], *[(60 + i, words(rng, i, 9000) + passage[i : 150 + i] + words(rng, 5, 9000), "en", "a", 1) for i in range(12)], (90, "ab" * 200, None, None, 1), (91, "ba" * 150 + "c", None, None, 1)]
+    docs = frame(spark, data).coalesce(2)
+    for c in ("spans", "row", "id", "v", "found", "marks"):
+        docs = docs.withColumn(c, F.lit(c))
+    got = suffix_dedup.remove_repeats(docs, **dealing).collect()
+    assert sorted(((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept)) for r in got), key=str) == expected_removal(data, 50)
+    assert all(r.spans == "spans" and r.row == "row" for r in got)
+
+
 def test_deep_shallow_sort():
     for trial in range(40):
         rng = random.Random(trial)
