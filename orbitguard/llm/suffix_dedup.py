@@ -257,7 +257,7 @@ def hot_keys(docs: DataFrame, span: int, gram: int, bits: int, many: int, sample
                 yield pa.RecordBatch.from_arrays([pa.array(found[some].astype(np.int64)), pa.array(n[some].astype(np.int64))], names=["key", "n"])
         trim()
 
-    some = docs.filter(F.pmod(F.xxhash64("id", "v"), F.lit(sampled)) == 0).select("text")
+    some = docs.filter(F.pmod(F.xxhash64("id"), F.lit(sampled)) == 0).select("text")
     seen = some.mapInArrow(contexts, "key long, n long").groupBy("key").agg((F.sum("n") * sampled).alias("n"))
     rows = seen.filter(F.col("n") > many).orderBy(F.desc("n"), "key").limit(MOST_HOT).collect()
     return np.array(sorted(r.key for r in rows), np.uint64)
@@ -325,11 +325,11 @@ def cut_pieces(found: DataFrame, parts: int, span: int, gram: int, bits: int, ho
 def sorted_pieces(dealt: DataFrame, span: int) -> DataFrame:
     """Windows of the pieces, sorted as suffixes; marks (id, v, mark) of those whose class has a smaller id."""
 
-    def covered(ids, vs, start, size, text, offset) -> pa.RecordBatch | None:
+    def covered(ids, vs, start, size, key, text, offset) -> pa.RecordBatch | None:
         windows = size - span + 1
         of = np.repeat(np.arange(len(ids)), windows)
         inside = np.arange(len(of)) - np.repeat(np.cumsum(windows) - windows, windows)
-        order, cls = deep_shallow_sort(text, offset[of] + inside, span, owners=ids[of])
+        order, cls = deep_shallow_sort(text, offset[of] + inside, span, owners=ids[of], apart=key[of])
         if not len(order):
             return None
         own = ids[of[order]]
@@ -363,7 +363,7 @@ def sorted_pieces(dealt: DataFrame, span: int) -> DataFrame:
         open_ = np.repeat((kinds > 1) & (np.minimum.reduceat(own, g) != np.maximum.reduceat(own, g)), n)
         k = left[open_]
         if len(k):
-            out = covered(ids[k], vs[k], start[k], size[k], b"".join(pieces[i] for i in k.tolist()), np.cumsum(size[k]) - size[k])
+            out = covered(ids[k], vs[k], start[k], size[k], key[k], b"".join(pieces[i] for i in k.tolist()), np.cumsum(size[k]) - size[k])
             if out is not None:
                 yield out
 

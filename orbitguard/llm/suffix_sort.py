@@ -54,16 +54,20 @@ class BlindTrie:
                 yield node[1]
 
 
-def deep_shallow_sort(text: bytes, starts: np.ndarray, length: int, shallow: int = 32, owners: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+def deep_shallow_sort(text: bytes, starts: np.ndarray, length: int, shallow: int = 40, owners: np.ndarray | None = None, apart: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Order of the suffixes at starts by their first length bytes, and the number of the class of equal ones of each in that order.
 
     All suffixes have at least length bytes. With owners, only classes of several owners matter: a group of
-    one owner is not ordered any further and left out of the result.
+    one owner is not ordered any further and left out of the result. With apart (a number for each suffix, equal ones in a row), suffixes are
+    ordered among those of their number only, one such group behind the other.
     """
     shallow = min(shallow, length) // WORD * WORD
     words = np.ndarray((max(0, len(text) - WORD + 1),), ">u8", text, strides=(1,))
     order = np.arange(len(starts))
     group = np.zeros(len(starts), np.int64)  # place of each suffix's group in the full order
+    if apart is not None and len(starts):
+        first = np.flatnonzero(np.append(True, apart[1:] != apart[:-1]))
+        group = np.repeat(first, np.diff(np.append(first, len(starts))))
     depth = np.zeros(len(starts), np.int64)
     done: list[tuple[np.ndarray, np.ndarray]] = []  # members and their final place
     deep: list[tuple[np.ndarray, np.ndarray]] = []

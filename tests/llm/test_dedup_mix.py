@@ -243,6 +243,10 @@ def test_deep_shallow_sort():
         got = [t[st[i] : st[i] + length] for i in order]
         assert got == sorted(got) and len(got) == 150
         assert all((a == b) == (x == y) for a, b, x, y in zip(got, got[1:], cls, cls[1:]))
+        apart = np.sort(np.array(rng.choices(range(9), k=150)))
+        order, cls = deep_shallow_sort(t, st, length, shallow, apart=apart)
+        got = [(apart[i], t[st[i] : st[i] + length]) for i in order]
+        assert got == sorted(got) and all((a == b) == (x == y) for a, b, x, y in zip(got, got[1:], cls, cls[1:]))
 
 
 # ---------------------------------------------------------------- mixing
