@@ -429,7 +429,8 @@ def covered_spans(plain: DataFrame, span: int = SPAN, gram: int = GRAM, bits: in
     met = entries(plain, parts, span, gram, bits, hot).repartitionById(parts, F.col("part"))
     found = tabled(judged(met), "judged")
     todo = tabled(found.filter("todo").groupBy("id", "v").agg(F.collect_list("mark").alias("marks")), "todo")
-    cut = cut_pieces(_joined(plain, todo, "marks", "inner").select("id", "v", "text", "marks"), parts, span, gram, bits, hot)
+    # marks grow with the texts, so they meet by shuffle at every size
+    cut = cut_pieces(plain.join(todo.hint("merge"), ["id", "v"]).select("id", "v", "text", "marks"), parts, span, gram, bits, hot)
     more = sorted_pieces(cut.repartitionById(parts, F.col("part")), span)
     return tabled(merged_spans(found.filter("not todo").select("id", "v", "mark").unionByName(more), span), "spans")
 
