@@ -60,21 +60,21 @@ def running_sum_by(df: DataFrame, keys: list[str], order: list, weight: Column,
     """df with name: the sum of weight over the rows before each, in a total order within equal keys.
 
     Large tables are range sorted by keys and order; every partition is summed apart and starts from the sums of the
-    partitions before it, so that neither a key nor the whole table has to meet in one task.
+    partitions before it, so that neither a key nor the whole table has to meet in one task. Names that start with _sum_ are taken.
     """
-    rows = checkpointed(df.withColumn("_w", weight))
+    rows = checkpointed(df.withColumn("_sum_w", weight))
     zero = F.lit(0)
     if rows.count() <= window_rows:
         before = Window.partitionBy(*keys).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
-        return rows.withColumn(name, F.coalesce(F.sum("_w").over(before), zero)).drop("_w")
-    rows = checkpointed(rows.orderBy(*keys, *order)).withColumn("_at", F.monotonically_increasing_id())
-    rows = rows.withColumn("_part", F.shiftrightunsigned("_at", 33))
-    sums = checkpointed(rows.groupBy(*keys, "_part").agg(F.sum("_w").alias("_s")))
-    earlier = Window.partitionBy(*keys).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.select(*keys, "_part", F.coalesce(F.sum("_s").over(earlier), zero).alias("_before"))
-    inside = Window.partitionBy("_part", *keys).orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
-    rows = rows.withColumn("_in", F.coalesce(F.sum("_w").over(inside), zero)).join(broadcast_if_small(sums, 1_000_000), [*keys, "_part"])
-    return rows.withColumn(name, F.col("_before") + F.col("_in")).drop("_w", "_at", "_part", "_before", "_in")
+        return rows.withColumn(name, F.coalesce(F.sum("_sum_w").over(before), zero)).drop("_sum_w")
+    rows = checkpointed(rows.orderBy(*keys, *order)).withColumn("_sum_at", F.monotonically_increasing_id())
+    rows = rows.withColumn("_sum_part", F.shiftrightunsigned("_sum_at", 33))
+    sums = checkpointed(rows.groupBy(*keys, "_sum_part").agg(F.sum("_sum_w").alias("_sum_s")))
+    earlier = Window.partitionBy(*keys).orderBy("_sum_part").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.select(*keys, "_sum_part", F.coalesce(F.sum("_sum_s").over(earlier), zero).alias("_sum_before"))
+    inside = Window.partitionBy("_sum_part", *keys).orderBy("_sum_at").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn("_sum_in", F.coalesce(F.sum("_sum_w").over(inside), zero)).join(broadcast_if_small(sums, 1_000_000), [*keys, "_sum_part"])
+    return rows.withColumn(name, F.col("_sum_before") + F.col("_sum_in")).drop("_sum_w", "_sum_at", "_sum_part", "_sum_before", "_sum_in")
 
 
 def dense_rank_by(df: DataFrame, order: list[str], name: str) -> DataFrame:
