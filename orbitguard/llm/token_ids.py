@@ -58,15 +58,15 @@ def numbered(rows: DataFrame) -> tuple[DataFrame, int]:
     """rows (doc_id, piece, length, ids), written to the shared folder, with a dense column index, and how many there are.
 
     The index is the place in the order of id, piece, length and ids, so it is a function of the data alone, however the table is split
-    or read; rows that agree in all of that are interchangeable. Only keys are sorted; the ids themselves stay where they are
+    or read; rows that agree in all of that are interchangeable. Only keys are sorted, by range at every size; the ids themselves stay where they are
     unless there are more rows than a broadcast may have.
     """
-    rows = tabled(rows.withColumn("_at", F.monotonically_increasing_id()), "sequences", compression="zstd")
-    keys = rows.select("doc_id", "piece", "length", F.xxhash64("ids").alias("h"), "_at")
-    placed = running_sum_by(keys, [], [F.col("doc_id").asc_nulls_first(), "piece", "length", "h", "_at"], F.lit(1).cast("long"), "index")
-    placed = checkpointed(placed.select("_at", "index"))
+    rows = tabled(rows.withColumn("_row", F.monotonically_increasing_id()), "sequences", compression="zstd")
+    keys = rows.select("doc_id", "piece", "length", F.xxhash64("ids").alias("h"), "_row")
+    placed = running_sum_by(keys, [], [F.col("doc_id").asc_nulls_first(), "piece", "length", "h", "_row"], F.lit(1).cast("long"), "index", window_rows=0)
+    placed = checkpointed(placed.select("_row", "index"))
     total = placed.count()
-    return rows.join(broadcast_if_small(placed, BROADCAST_ROWS, total), "_at").drop("_at"), total
+    return rows.join(broadcast_if_small(placed, BROADCAST_ROWS, total), "_row").drop("_row"), total
 
 
 def materialise(sequences: DataFrame, path: str, width: int, per_shard: int = 256, key: int = 20240229, pad_id: int = 0, id_bytes: int = 4) -> int:
