@@ -170,3 +170,11 @@ def test_space_beyond_the_driver_is_refused(spark):
     with pytest.raises(ValueError):
         sample.uniform_instances(stats, 10_000_000)
     assert sample.sample_space_size(stats, 1001) == 1000
+
+
+def test_running_sum_keeps_callers_columns(spark):
+    rows = [(i % 3, i, i * 2, i + 1) for i in range(60)]
+    df = spark.createDataFrame(rows, "_part int, _at int, _w int, n int")
+    for few in (0, 1000):
+        got = running_sum_by(df, [], ["_at"], F.col("n"), "before", window_rows=few).collect()
+        assert sorted((*r[:4], r.before) for r in got) == sorted((*r, sum(range(1, r[1] + 1))) for r in rows)
