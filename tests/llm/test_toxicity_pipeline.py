@@ -38,6 +38,29 @@ def test_scores_of_odd_rows(spark):
     assert one.scores(["a", ""]).tolist() == [0.0, 0.0] and toxicity.train([], []).scores(["x"]).tolist() == [0.0]
 
 
+def plain_score(model, text):
+    """One text, one filter and one place at a time, zeros behind the last word."""
+    index = {int(h): i + 1 for i, h in enumerate(model.rows)}
+    x = [sum(model.embed[index.get(int(h), 0)].astype(float) for h in hs) for hs in toxicity.hashed(toxicity.split_words(text))]
+    size, total, k = len(x) + toxicity.PAD, float(model.out[-1]) + model.shift, 0
+    x += [np.zeros(toxicity.DIM)] * toxicity.PAD
+    for w, f in zip(toxicity.WIDTHS, model.filters):
+        for c in range(toxicity.FILTERS):
+            best = max(sum(float(x[a + j] @ f[j, :, c]) for j in range(w)) for a in range(size - w + 1))
+            total += max(best + float(model.bias[k]), 0) * float(model.out[k])
+            k += 1
+    return 1 / (1 + np.exp(-total))
+
+
+def test_scores_equal_plain_convolution():
+    rng = random.Random(4)
+    texts = [words(rng, 30) + (" vile nasty" if i % 2 else "") for i in range(80)]
+    model = toxicity.train(texts, [i % 2 for i in range(80)], ["en"] * 80)
+    assert not model.embed[0].any()  # padding and unknown features add nothing
+    odd = ["", " ", "vile", "so vile", "nasty w1 w2", "w1 " * 50 + "vile", "unknown words only", *texts[:10]]
+    assert np.allclose(model.scores(odd), [plain_score(model, t) for t in odd], atol=1e-4)
+
+
 def test_pipeline_equals_brute_force(spark):
     rng = random.Random(8)
     data = [r for r in rows() if r[0] is not None]
