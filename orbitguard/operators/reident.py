@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import permutations
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -17,15 +19,19 @@ def degree(g) -> DataFrame:
     return g.vertices.join(d, "id", "left").select("id", F.coalesce("f", F.lit(0)).cast("long").alias("f"))
 
 
-def triangles(g, degrees: DataFrame | None = None) -> DataFrame:
-    """id, f: triangles through the vertex. Edges point to the end of larger degree, so no vertex has many of them."""
+def triangle_rows(g, degrees: DataFrame | None = None) -> DataFrame:
+    """a, b, c: every triangle once. Edges point to the end of larger degree, so no vertex has many of them and hubs make no wedges."""
     d = degree(g) if degrees is None else degrees
     e = g.edges.join(d.withColumnsRenamed({"id": "src", "f": "ds"}), "src").join(d.withColumnsRenamed({"id": "dst", "f": "dd"}), "dst")
     up = (F.col("ds") < F.col("dd")) | ((F.col("ds") == F.col("dd")) & (F.col("src") < F.col("dst")))
     o = e.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("a"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("b"))
     wedge = o.join(o.withColumnRenamed("b", "c"), "a").filter("b < c")
-    closed = wedge.join(g.edges, (F.col("b") == F.col("src")) & (F.col("c") == F.col("dst"))).select(F.explode(F.array("a", "b", "c")).alias("id"))
-    t = closed.groupBy("id").agg(F.count("*").alias("f"))
+    return wedge.join(g.edges, (F.col("b") == F.col("src")) & (F.col("c") == F.col("dst"))).select("a", "b", "c")
+
+
+def triangles(g, degrees: DataFrame | None = None) -> DataFrame:
+    """id, f: triangles through the vertex."""
+    t = triangle_rows(g, degrees).select(F.explode(F.array("a", "b", "c")).alias("id")).groupBy("id").agg(F.count("*").alias("f"))
     return g.vertices.join(t, "id", "left").select("id", F.coalesce("f", F.lit(0)).cast("long").alias("f"))
 
 
@@ -135,7 +141,9 @@ def ego_signature(g, exact: bool = False) -> DataFrame:
     """
     arcs = g.arcs
     spoke = arcs.select(F.col("src").alias("id"), F.col("dst").alias("v"))
-    rim = spoke.join(arcs.withColumnsRenamed({"src": "v", "dst": "w"}), "v").join(spoke.withColumnRenamed("v", "w"), ["id", "w"], "left_semi")
+    # v - w is on id's rim if the three are a triangle: so rims cost what triangles cost, not a wedge for each pair around a hub
+    turns = [F.struct(F.col(i).alias("id"), F.col(v).alias("v"), F.col(w).alias("w")) for i, v, w in permutations("abc")]
+    rim = checkpointed(triangle_rows(g)).select(F.explode(F.array(*turns)).alias("r")).select("r.*")
     inner = spoke.join(rim.groupBy("id", "v").agg(F.count("*").alias("k")), ["id", "v"], "left").withColumn("k", F.coalesce("k", F.lit(0)))
     near = rim.join(inner.withColumnsRenamed({"v": "w", "k": "kw"}), ["id", "w"]).groupBy("id", "v").agg(F.sum(F.xxhash64("kw") % (1 << 40)).alias("h"))
     each = inner.join(near, ["id", "v"], "left").groupBy("id").agg(F.count("*").alias("n"), F.sum(F.xxhash64("k", F.coalesce("h", F.lit(0))) % (1 << 40)).alias("x"))

@@ -56,3 +56,14 @@ def test_neighbourhoods_and_baselines(spark):
     assert min(wanted.count(w) for w in set(wanted)) >= 3
     levels = {r.measure: r.level for r in baselines.naive_levels(g).collect()}
     assert levels["combined"] <= levels["degree"]
+
+
+def test_neighbourhoods_make_no_wedges_at_hubs(spark, monkeypatch):
+    """A hub of 3000 leaves has 9 million wedges and no triangle; rims come from triangles alone."""
+    star = [(h, 10 + 3000 * h + i) for h in (0, 1) for i in range(3000)]
+    g = edges_graph(spark, [*star, (2, 3), (2, 4), (3, 4)])
+    kept = []
+    monkeypatch.setattr(reident, "checkpointed", lambda df: kept.append(df.columns) or df)
+    f = {r.id: r.f for r in reident.ego_signature(g, exact=True).collect()}
+    assert ["a", "b", "c"] in kept and [sorted(r) for r in reident.triangle_rows(g).collect()] == [[2, 3, 4]]
+    assert f[0] == f[1] == 0 and f[2] == f[3] == f[4] == 2 and len(f) == 6005
