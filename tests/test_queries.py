@@ -63,3 +63,15 @@ def test_resilience_adaptive_refuses_large_graphs(spark):
     for most in ((4, 3), (5, 2)):
         with pytest.raises(ValueError):
             utility.resilience_adaptive(v, e, 1, *most)
+
+
+@pytest.mark.parametrize("name", ["degree", "backbone_vertices"])
+def test_each_call_reads_its_tables(spark, sf, tmp_path, name):
+    """What an earlier query of the session has built from the same path is not used again."""
+    for t in ("customer", "supplier", "lineitem"):
+        (tmp_path / f"{t}.parquet").symlink_to(f"{sf}/{t}.parquet")
+    before = {r.id for r in q.queries()[name](spark, str(tmp_path)).collect()}
+    (tmp_path / "lineitem.parquet").unlink()
+    spark.read.parquet(f"{sf}/lineitem.parquet").filter("l_quantity < 50").write.parquet(str(tmp_path / "lineitem.parquet"))
+    after = {r.id for r in q.queries()[name](spark, str(tmp_path)).collect()}
+    assert any(i % 16 == 4 for i in before) and after and not any(i % 16 == 4 for i in after)
