@@ -153,3 +153,12 @@ def test_utility(spark):
     dist = {(1, 3): 2, (1, 7): 4, (6, 8): 2}
     found = {tuple(sorted((x.a, x.b))): x.value for x in paths}
     assert all(found[k] == v for k, v in dist.items() if k in found) and all(v == -1 for k, v in found.items() if 50 in k)
+
+
+def test_degrees_of_exact_samples_without_making_them(spark):
+    edges = [*FIVE, (50, 51), (60, 61), (61, 62), (70, 71), (71, 72)]  # with edges inside cells
+    g, pub, cells = published(spark, edges, 3)
+    p, n = sample.published_weights(pub, cells), len({v for e in edges for v in e})
+    got = {(r.sample_id, r.value): r.n for r in sample.exact_degrees(pub, cells, n, p, samples=3).collect()}
+    s = sample.sample_exact(pub, cells, n, p, samples=3)
+    assert got == {(r.sample_id, r.value): r.n for r in utility.degree_distribution(*s.flat()).collect()}
