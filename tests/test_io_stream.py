@@ -1,7 +1,8 @@
+import numpy as np
 from orbitguard.functions.sql import register_functions
 from orbitguard.operators.relational import asof
 from orbitguard.plans.iterate import shared_folder
-from orbitguard.sources.graph import Graph, edges_graph
+from orbitguard.sources.graph import from_knn, Graph, edges_graph
 from orbitguard.sources.io import read_edges, read_published, save_bucketed, write_edges
 from orbitguard.streaming import graphs
 
@@ -57,3 +58,19 @@ def test_streams(spark, sf):
     got = {r.src: r.d for r in spark.sql("SELECT src, max(degree) AS d FROM degrees GROUP BY src").collect()}
     want = {r.src: r.d for r in graphs.as_edges(spark.read.parquet(path)).selectExpr("src", "dst").distinct().groupBy("src").count().withColumnRenamed("count", "d").collect()}
     assert got == want
+
+
+def test_nearest_neighbours_by_blocks(spark):
+    """Blocks of any size give what all pairs in order give; copies tie and go by id."""
+    rng = np.random.default_rng(3)
+    x = rng.integers(-3, 4, (60, 4)).astype(float) + 0.5
+    x[20:40] = x[0]  # copies
+    rows = [(i, [float(c) for c in x[i]]) for i in range(60)]
+    want = set()
+    for i, a in rows:
+        cos = lambda b: round(sum(p * q for p, q in zip(a, b)) / (sum(p * p for p in a) ** 0.5 * sum(q * q for q in b) ** 0.5), 9)  # noqa: B023, E731
+        near = sorted((-cos(b), j) for j, b in rows if j != i)[:3]
+        want |= {(min(i, j) * 16 + 13, max(i, j) * 16 + 13) for _, j in near}
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    for block in (7, 4096):
+        assert {tuple(r) for r in from_knn(df, "vec_id", "embedding", "vector", block=block).edges.collect()} == want
