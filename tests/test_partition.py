@@ -100,3 +100,12 @@ def test_components_and_bfs(spark):
     assert largest_component(g).vertices.count() == 31
     d = {r.id: r.depth for r in bfs(g.arcs, g.vertices.filter("id = 0")).collect()}
     assert d == {i: i for i in range(31)}
+
+
+def test_twins_are_proved_in_components_of_any_size(spark):
+    """A component beyond the bound whose cells are twins needs no search; one with another cell still does."""
+    g = edges_graph(spark, [(0, 10), (0, 11), (0, 12), (0, 1), (0, 2), (1, 2), (1, 20), (1, 21), (2, 20), (2, 21), (1, 30), (1, 31), (1, 32), (1, 33)])
+    cells, complete = exact_orbits(g, max_component=3)
+    assert complete and partition.same_partition(cells, partition.refine(g))
+    square = edges_graph(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (0, 10), (1, 11), (2, 12), (3, 13)])
+    assert not exact_orbits(square, max_component=3)[1] and exact_orbits(square)[1]
