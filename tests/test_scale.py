@@ -1,5 +1,6 @@
 """The ways that large inputs take, forced on small ones, against the plain ways and brute force."""
 
+import math
 import random
 
 import pytest
@@ -178,3 +179,13 @@ def test_running_sum_keeps_callers_columns(spark):
     for few in (0, 1000):
         got = running_sum_by(df, [], ["_at"], F.col("n"), "before", window_rows=few).collect()
         assert sorted((*r[:4], r.before) for r in got) == sorted((*r, sum(range(1, r[1] + 1))) for r in rows)
+
+
+def test_space_of_many_cells(spark):
+    """Cells times vertices are 180 million with numbers of thousands of digits; steps are few."""
+    stats = spark.range(6000).select(F.col("id").alias("cell"), F.lit(1).cast("long").alias("b_size"), F.when(F.col("id") < 5000, 5).otherwise(40).cast("long").alias("mu"))
+    assert sample.sample_space_size(stats, 36_000) == math.comb(35_999, 5_999)
+    assert sample.sample_space_size(stats, 5000 * 5 + 1000 * 40 - 1, True) == 6000
+    drawn = sample.uniform_instances(stats, 36_000)
+    assert sum(drawn.values()) == 36_000 and all(1 <= k <= (5 if c < 5000 else 40) for c, k in drawn.items())
+    assert [sample.digits(x) for x in (0, 1, 9, 10, 99, 100, 10**4299, 10**4300 - 1, 10**5000, 10**5000 - 1)] == [1, 1, 1, 2, 2, 3, 4300, 4300, 5001, 5000]
