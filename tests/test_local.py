@@ -2,13 +2,16 @@
 
 import hashlib
 
+import numpy as np
 import pytest
 
+from orbitguard.functions.digests import digests
 from orbitguard.operators import local, sample
+from orbitguard.operators.backbone import backbone
 from orbitguard.operators.profile import profiles
 from orbitguard.plans import experiments
 from orbitguard.plans.workload import workload
-from orbitguard.sources.graph import Graph
+from orbitguard.sources.graph import Graph, edges_graph
 
 T, D = "trade_network", "co_shipping_suppliers"
 
@@ -96,3 +99,73 @@ def test_walks_have_no_bound_on_arcs(spark):
     assert len(packed.of) == 2 and len(packed.near) == 2 and len(packed.ids) == 3600
     rows = sample.sample_dfs(g, cells, 400, p, samples=2).groupBy("sample_id").count().collect()
     assert len(rows) == 2 and all(1 < r["count"] <= 400 for r in rows)
+
+
+def test_digests_equal_hashlib():
+    keys = np.concatenate([np.arange(5000), 10 ** np.arange(19), 10 ** np.arange(19) - 1, [(1 << 63) - 1]])
+    plain = lambda every: [hashlib.md5(k.encode()).hexdigest()[:32] for k in every]
+    got = lambda h: [f"{a:016x}{b:016x}" for a, b in h.tolist()]
+    assert got(digests("sample:3:", keys)) == plain(f"sample:3:{v}" for v in keys)
+    assert got(digests("x:", keys, keys[::-1])) == plain(f"x:{v}:{c}" for v, c in zip(keys, keys[::-1]))
+    for head, some in (("x:", -keys[:50]), ("x" * 60, keys[:50])):  # no fit for one block, or a sign
+        assert got(digests(head, some)) == plain(f"{head}{v}" for v in some)
+
+
+@pytest.mark.parametrize("k, share", [(5, 0.0), (5, 0.1), (3, 0.02)])
+def test_releases_in_arrays_equal_the_published_graph(spark, k, share):
+    """A ring, a triangle and matched pairs (edges inside cells), a hub with twins, its mirror, and a path."""
+    ring, pairs = [(i, (i + 1) % 6) for i in range(6)], [(10 + i, 20 + i) for i in range(4)]
+    hubs = [(h, h + 1 + i) for h in (100, 200) for i in range(7)] + [(100, 300), (200, 300), (300, 301), (301, 302)]
+    g = edges_graph(spark, ring + pairs + hubs + [(400, 401), (401, 402), (400, 402), (10, 300)] + [(302, i) for i in range(6)])
+    w = workload(spark, "")
+    w.once(("graph", "toy"), lambda: g.stored())
+    pub, cells = experiments.released(w, "toy", k, share)
+    p = experiments.published_weights(w, "toy", k, share)
+    want, of = local.pack(pub, cells, p), experiments.releases(w, "toy", [(1, 0.0), (k, share)], bone=True)
+    got = of.graph(1)
+    arcs = lambda x: sorted(zip(*(e.tolist() for e in x.induced(np.arange(len(x.ids))))))
+    both = lambda x: sorted((min(e), max(e)) for e in arcs(x))
+    assert got.ids.tolist() == want.ids.tolist() and both(got) == both(want) == sorted((r.src, r.dst) for r in pub.edges.collect())
+    assert got.names[got.cell].tolist() == want.names[want.cell].tolist() and np.allclose(got.p, want.p, rtol=1e-12)
+    assert len(got.of) == len(want.of)
+    b, own = backbone(pub, cells), of.backbone(1)
+    assert own.ids.tolist() == sorted(r.id for r in b.cells.collect())
+    ends = zip(own.ids[own.a].tolist(), own.ids[own.b].tolist())
+    assert sorted((min(e), max(e)) for e in ends) == sorted((r.src, r.dst) for r in b.graph.edges.collect())
+    slots = sorted((r.cell, r.unit, r.cap) for r in sample.exact_slots(b, p).collect())
+    assert sorted(zip(own.names.tolist(), own.unit.tolist(), own.cap.tolist())) == slots
+    n, order = len(want.ids) // 2, {v: i for i, v in enumerate(want.ids.tolist())}
+    around = [[] for _ in want.ids]
+    for a, c in both(want):
+        around[order[a]].append(order[c])
+        around[order[c]].append(order[a])
+    for s in range(20):
+        rank, quota = want.ranks("sample", s, "hash"), dict(enumerate(want.quota(n, "sample", s).tolist()))
+        plain = plain_walk(dict(enumerate(around)), want.cell.tolist(), quota, want.root("sample", s), n, lambda vs: sorted(vs, key=rank.__getitem__))  # noqa: B023
+        assert got.walk(n, "sample", s).tolist() == plain
+
+
+def test_all_hub_shares_run_together_without_publishing(w, monkeypatch):
+    monkeypatch.setattr(experiments, "released", lambda *a: pytest.fail("a release was made"))
+    rows = experiments.hub_utility_curve(w, T, (5, 10), (0.0, 0.05), samples=2, pairs=20).collect()
+    assert sorted((r.k, r.share, r.samples) for r in rows) == [(k, s, 2) for k in (5, 10) for s in (0.0, 0.05)]
+
+
+def test_long_neighbourhoods_are_taken_many_at_a_time(monkeypatch):
+    """Two hubs that share leaves, and a chain behind every tenth: the walk is the plain one for any look-ahead."""
+    hubs, leaves = 2, 400
+    edges = [(h, hubs + i) for h in range(hubs) for i in range(leaves)] + [(hubs + i, hubs + leaves + i // 10) for i in range(0, leaves, 10)]
+    n = hubs + leaves + leaves // 10
+    cell = np.array([0] * hubs + [1 if i % 10 == 0 else 2 for i in range(leaves)] + [3] * (leaves // 10))
+    a, b = np.array(edges + [e[::-1] for e in edges]).T
+    start = np.concatenate(([0], np.cumsum(np.bincount(a, minlength=n))))
+    near, every = b[np.argsort(a, kind="stable")], np.arange(n)
+    g = local.Packed(every, cell, every, np.arange(4), np.array([0.1, 0.5, 0.2, 0.2]), cell, start, near, np.arange(n + 1), every)
+    around = {v: near[start[v] : start[v + 1]].tolist() for v in range(n)}
+    for ahead, few in ((64, 64), (1, 0), (3, 3)):
+        monkeypatch.setattr(local, "AHEAD", ahead)
+        monkeypatch.setattr(local, "FEW", few)
+        for s in range(10):
+            rank, quota = g.ranks("x", s, "hash"), dict(enumerate(g.quota(n - 60, "x", s).tolist()))
+            plain = plain_walk(around, cell.tolist(), quota, g.root("x", s), n - 60, lambda vs: sorted(vs, key=rank.__getitem__))  # noqa: B023
+            assert g.walk(n - 60, "x", s).tolist() == plain
