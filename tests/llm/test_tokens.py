@@ -138,3 +138,13 @@ def test_order_is_of_the_data_alone_and_raw_files_resume(spark):
         with open(name, "rb") as f:
             assert token_ids.read_raw(f, 32, 2, 0, 100) == want
             assert token_ids.read_raw(f, 32, 2, 3, 2) == want[3:5]  # a reader that goes on at its fourth slot
+
+
+def test_chunks_met_again_are_kept_when_there_are_too_many():
+    encode = tokens.ChunkEncoder(WORD, remembered=3)
+    texts = pa.array(["often seen often seen. alone1 alone2 alone3 alone4 seen.", "often other seen. lonely often"])
+    want = [e.ids for e in tokens.tokenizer(WORD).encode_batch(texts.to_pylist(), add_special_tokens=False)]
+    for _ in range(2):
+        ids, at = encode(texts)
+        assert [ids[a:b].tolist() for a, b in zip(at, at[1:])] == want
+        assert {"often", "seen."} <= set(encode.chunks) and len(encode.chunks) <= 3
