@@ -8,7 +8,7 @@ import pytest
 from orbitguard.functions.digests import digests
 from orbitguard.operators import local, sample
 from orbitguard.operators.backbone import backbone
-from orbitguard.operators.profile import profiles
+from orbitguard.operators.profile import Compact, measured, profiles
 from orbitguard.plans import experiments
 from orbitguard.plans.workload import workload
 from orbitguard.sources.graph import Graph, edges_graph
@@ -169,3 +169,32 @@ def test_long_neighbourhoods_are_taken_many_at_a_time(monkeypatch):
             rank, quota = g.ranks("x", s, "hash"), dict(enumerate(g.quota(n - 60, "x", s).tolist()))
             plain = plain_walk(around, cell.tolist(), quota, g.root("x", s), n - 60, lambda vs: sorted(vs, key=rank.__getitem__))  # noqa: B023
             assert g.walk(n - 60, "x", s).tolist() == plain
+
+
+def test_kinds_are_measured_as_their_members():
+    """Graphs of kinds against the same graphs with every vertex a kind of its own."""
+    rng, every = np.random.default_rng(7), ("degree", "path", "clustering", "resilience")
+    for _ in range(100):
+        kind = np.repeat(np.arange(8), rng.integers(1, 5, 8))
+        rng.shuffle(kind)
+        ids = np.sort(rng.choice(1000, len(kind), replace=False))
+        low, high = np.triu_indices(8, 1)
+        met = rng.random(len(low)) < rng.random()
+        a, b = low[met], high[met]
+        plain = [(i, j) for x, y in zip(a, b) for i in ids[kind == x] for j in ids[kind == y]]
+        src, dst = np.array(plain, np.int64).reshape(-1, 2).T
+        got = [measured(g, 40, "x", [0.0, 0.1, 0.4], every).values.tolist() for g in (Compact.of_kinds(ids, kind, a, b), Compact(ids, src, dst))]
+        assert got[0] == got[1]
+
+
+@pytest.mark.parametrize("how", ["dfs", "exact", "frontier", "random"])
+def test_copies_do_not_count_against_the_bound(spark, monkeypatch, how):
+    """Three hubs that share 200 leaves: a sample has 203 vertices and as many edges or more, but one between kinds, so no sample is made as a table."""
+    g = edges_graph(spark, [(h, 10 + i) for h in range(3) for i in range(200)])
+    w = workload(spark, "")
+    w.once(("graph", "toy"), lambda: g.stored())
+    v, e = experiments.drawn(w, "toy", 5, 2, how)
+    want = sorted(profiles(v, e, 50).collect())
+    monkeypatch.setattr(experiments, "drawn", lambda *a, **k: pytest.fail("samples were made"))
+    assert e.groupBy("sample_id").count().filter("count > 150").count() == 2
+    assert sorted(experiments.sampled_profiles(w, "toy", 5, 2, how, 50, local_rows=220).collect()) == want
