@@ -198,3 +198,23 @@ def test_copies_do_not_count_against_the_bound(spark, monkeypatch, how):
     monkeypatch.setattr(experiments, "drawn", lambda *a, **k: pytest.fail("samples were made"))
     assert e.groupBy("sample_id").count().filter("count > 150").count() == 2
     assert sorted(experiments.sampled_profiles(w, "toy", 5, 2, how, 50, local_rows=220).collect()) == want
+
+
+def test_degrees_of_exact_samples_from_the_original_graph(spark, sf):
+    """The degrees of the published graph's samples, which is not made; slots meet in many pieces."""
+    for name, k in (("trade_network", 5), ("co_ordered_parts", 10)):
+        w = workload(spark, sf)
+        of = experiments.releases(w, name, [(k, 0.0)], bone=True)
+        got = {tuple(r) for r in local.exact_degrees(spark, of, w.size(name), "sample", 3).drop("plan").collect()}
+        experiments.degree_ks_of_exact(w, name, k, 2)
+        assert ("published", name, k) not in w._kept
+        want = sample.exact_degrees(*w.published(name, k), w.size(name), experiments.published_weights(w, name, k), samples=3)
+        assert got == {(r.sample_id, r.value, r.n) for r in want.collect()}
+
+
+def test_a_race_in_pieces_takes_the_same_slots():
+    rng = np.random.default_rng(4)
+    names, cap, unit, p = np.arange(300) * 7, rng.integers(-1, 40, 300), rng.integers(1, 4, 300), rng.random(300) + 0.01
+    for n in (1, 50, 1000, 10**6):
+        whole = local.race(names, unit, cap, p, n, "x", 3)
+        assert all(np.array_equal(whole, local.race(names, unit, cap, p, n, "x", 3, together=t)) for t in (1, 30, 500))
