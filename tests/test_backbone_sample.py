@@ -1,7 +1,10 @@
+import math
+import random
 from collections import Counter
 from itertools import product
 
 import pytest
+from pyspark.sql import functions as F
 from test_partition import BOB, FIVE
 
 from orbitguard.operators import anonymize, backbone, partition, sample, utility
@@ -162,3 +165,29 @@ def test_degrees_of_exact_samples_without_making_them(spark):
     got = {(r.sample_id, r.value): r.n for r in sample.exact_degrees(pub, cells, n, p, samples=3).collect()}
     s = sample.sample_exact(pub, cells, n, p, samples=3)
     assert got == {(r.sample_id, r.value): r.n for r in utility.degree_distribution(*s.flat()).collect()}
+
+
+def test_digits_of_a_space_from_its_logarithm(spark):
+    """A sum over roots of unity tells the digits of numbers that are never made."""
+    rng = random.Random(5)
+    for _ in range(2):
+        rows = [(c, rng.choice((1, 1, 2, 3)), rng.choice((2, 3, 7, 40))) for c in range(rng.randint(20, 90))]
+        stats = spark.createDataFrame(rows, "cell long, b_size long, mu long")
+        least, most = sum(r[1] for r in rows), sum(r[1] * r[2] for r in rows)
+        for n in (least - 1, least, (3 * least + most) // 4, most, most + 1):
+            for capped in (False, True):
+                want = sample.digits(sample.sample_space_size(stats, n, capped))
+                assert sample.space_digits(stats, n, capped, exact_steps=0) == sample.space_digits(stats, n, capped) == want
+    stats = spark.range(400_000).select(F.col("id").alias("cell"), F.lit(1).cast("long").alias("b_size"), F.lit(5).cast("long").alias("mu"))
+    # stars and bars
+    free = (math.lgamma(1_500_000) - math.lgamma(400_000) - math.lgamma(1_100_001)) / math.log(10)
+    assert sample.space_digits(stats, 1_500_000) == int(free) + 1 and sample.space_digits(stats, 1_999_999, True) == 6
+
+
+def test_stats_of_a_released_backbone(spark):
+    edges = [*FIVE, (50, 51), (60, 61), (61, 62), (70, 71), (71, 72)]
+    g, pub, cells = published(spark, edges, 3)
+    own = partition.refine(g)
+    got = backbone.released_stats(backbone.backbone(g, own).stats, anonymize.ksym_instances(own, 3))
+    rows = lambda s: sorted((r.b_size, r.v_size, r.mu) for r in s.collect())
+    assert rows(got) == rows(backbone.backbone(pub, cells).stats)
