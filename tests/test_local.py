@@ -5,6 +5,7 @@ import hashlib
 import numpy as np
 import pytest
 
+from orbitguard import queries
 from orbitguard.functions.digests import digests
 from orbitguard.operators import local, sample
 from orbitguard.operators.backbone import backbone
@@ -218,3 +219,19 @@ def test_a_race_in_pieces_takes_the_same_slots():
     for n in (1, 50, 1000, 10**6):
         whole = local.race(names, unit, cap, p, n, "x", 3)
         assert all(np.array_equal(whole, local.race(names, unit, cap, p, n, "x", 3, together=t)) for t in (1, 30, 500))
+
+
+def test_walks_are_checked_without_the_published_graph(spark, sf, monkeypatch):
+    """The cells and weights of the published graph are those that it has once it is made; the report makes neither it nor its arrays."""
+    w = workload(spark, sf)
+    for name in (T, "co_ordered_parts"):
+        cells, p = experiments.published_cells(w, name, 5)
+        assert sorted(cells.collect()) == sorted(w.published(name, 5)[1].select(cells.columns).collect())
+        want = {r.cell: r.p for r in experiments.published_weights(w, name, 5).collect()}
+        assert {r.cell: pytest.approx(r.p, rel=1e-12) for r in p.collect()} == want
+    w = workload(spark, sf)
+    monkeypatch.setattr(w, "published", lambda *a: pytest.fail("a graph was published"))
+    monkeypatch.setattr(experiments, "packed", lambda *a: pytest.fail("a published graph is in the driver's arrays"))
+    assert queries._walk_report(w, D, 2, experiments.walked(w, D, 5, 2)).select("over_quota", "over_size", "in_pieces", "samples").first() == (0, 0, 0, 2)
+    w.forget(D)
+    assert not [k for k in w._kept if D in k]
