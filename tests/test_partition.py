@@ -109,3 +109,19 @@ def test_twins_are_proved_in_components_of_any_size(spark):
     assert complete and partition.same_partition(cells, partition.refine(g))
     square = edges_graph(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (0, 10), (1, 11), (2, 12), (3, 13)])
     assert not exact_orbits(square, max_component=3)[1] and exact_orbits(square)[1]
+
+
+def test_orbits_of_components_of_any_size(spark):
+    """A hub of 4100 pentagons and of as many paths: 36 901 vertices in one piece, which the hub alone holds together."""
+    edges = []
+    for i in range(1, 4101):
+        edges += [(10 * i + j, 10 * i + (j + 1) % 5) for j in range(5)] + [(0, 10 * i + j) for j in range(5)]
+        edges += [(10 * i + 5 + j, 10 * i + 6 + j) for j in range(3)] + [(0, 10 * i + 5 + j) for j in range(4)]
+    g = edges_graph(spark, edges)
+    cells, complete = exact_orbits(g)
+    assert complete and {r.cell: r["count"] for r in cells.groupBy("cell").count().collect()} == {0: 1, 10: 20500, 15: 8200, 16: 8200}
+    # two triangles and a hexagon below a hub are of one colour, but not one orbit
+    small = edges_graph(spark, [*TRIANGLES_HEXAGON, *((99, v) for v in sorted({v for e in TRIANGLES_HEXAGON for v in e}))])
+    cells, complete = exact_orbits(small)
+    assert complete and as_dict(cells) == {**as_dict(exact_orbits(edges_graph(spark, TRIANGLES_HEXAGON))[0]), 99: 99}
+
